@@ -13,8 +13,9 @@ few non-empty segments for their units take a second unit on the largest; the fe
 The index holds one-deletion keys and empty keys only of those segments that some set looks up so.
 
 Verification. Linking all pairs of a bucket would be quadratic in a group of near copies, and is not needed for groups:
-first every set is compared with one partner, the bucket head that it shares most buckets with; then only pairs of a
-bucket that lie in different groups so far are compared, all of them. A pair's sizes and counts of shingles in 64 bins
+first every set is compared with one partner, the bucket head that it shares most buckets with; where large buckets
+still hold several groups, rounds follow in which each set is compared with the nearest of another group; then all pairs
+of a bucket that lie in different groups so far are compared. A pair's sizes and counts of shingles in 64 bins
 rule out most false pairs (the bins' differences add up to at most the symmetric difference); the rest is compared
 exactly, set against set. Equal sets are one node throughout, named by a 64-bit hash of the set; shingles are 64-bit
 hashes of their words.
@@ -43,6 +44,8 @@ from .textbytes import NONSPACE, Texts, chunks, mix, runs
 SHINGLE, PERCENT = 4, 85
 #: Ratio of a band's largest to its smallest size; bins of the size filter; bytes of text worked on at a time.
 RATIO, BINS, PART = 1.5, 64, 2 << 20
+#: Rows of a bucket that are compared at once; squared bucket sizes that are compared without further rounds; such rounds.
+BLOCK, FEW_PAIRS, ROUNDS = 4096, 2_000_000, 3
 
 SETS = "doc_id long, n long, node long, twin long, bins binary"
 
@@ -267,12 +270,11 @@ def _possible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.mapInArrow(run, "a long, b long")
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
-    """The pairs whose sets, built anew from the texts of one document each, link."""
-    wanted = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-    ids = wanted.join(sets.select("node", "rep"), "node").select(F.col("rep").alias("doc_id")).distinct()
+def _built(nodes: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
+    """node, values: the sets of the nodes, built anew from the text of one document each. The one place where texts move."""
+    ids = nodes.join(sets.select("node", "rep"), "node").select(F.col("rep").alias("wanted")).distinct()
     texts = _texts(docs)
-    texts = texts.join(ids.select(F.col("doc_id").alias("wanted")), texts["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
+    texts = texts.join(ids, texts["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
 
     def build(batches):
         for batch in batches:
@@ -283,8 +285,11 @@ def _verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
                 lead = lead[s.size[lead] > 0]
                 yield pa.RecordBatch.from_arrays([pa.array(node[lead]), pa.array([s.value[s.first[i] : s.first[i + 1]].tobytes() for i in lead], pa.binary())], names=["node", "values"])
 
-    built = texts.mapInArrow(build, "node long, values binary").join(wanted, "node", "left_semi").groupBy("node").agg(F.first("values").alias("values"))
-    built = keep(built)
+    return texts.mapInArrow(build, "node long, values binary").join(nodes, "node", "left_semi").groupBy("node").agg(F.first("values").alias("values"))
+
+
+def _verified(pairs: DataFrame, built: DataFrame) -> DataFrame:
+    """The pairs whose sets link."""
     pairs = pairs.join(built.select(F.col("node").alias("b"), F.col("values").alias("vb")), "b").join(built.select(F.col("node").alias("a"), F.col("values").alias("va")), "a").select("a", "b", "va", "vb")
 
     def compare(batches):
@@ -299,23 +304,115 @@ def _verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
     return pairs.mapInArrow(compare, "a long, b long")
 
 
+_ROW = ["node", "looks", "n", "root", "bins", "side"]
+
+
+def _each_group(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple]:
+    """The rows of each run of equal first columns of sorted batches, as arrays."""
+    held: list[pa.RecordBatch] = []
+
+    def done():
+        t = pa.Table.from_batches(held)
+        get = lambda c: t.column(c).combine_chunks()
+        bins = np.frombuffer(b"".join(get("bins").to_pylist()), np.uint16).reshape(-1, BINS).astype(np.int16)
+        return get("node").to_numpy(), get("looks").to_numpy(zero_copy_only=False), get("n").to_numpy(), get("root").to_numpy(), bins, get("side").to_numpy()
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        cols = [batch.column(i).to_numpy() for i in range(keys)]
+        edge = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0)) + 1
+        at = [0, *edge.tolist(), batch.num_rows]
+        for a, b in zip(at[:-1], at[1:], strict=True):
+            part = batch.slice(a, b - a)
+            if held and any(held[-1].column(i)[0].as_py() != part.column(i)[0].as_py() for i in range(keys)):
+                yield done()
+                held = []
+            held.append(part)
+    if held:
+        yield done()
+
+
+def _differences(node, looks, n, root, bins, side, rows: slice) -> np.ndarray:
+    """Bin differences of some rows of a group to all, very large where sizes, roots, sides or looks rule the pair out."""
+    d = np.abs(bins[rows, None, :] - bins[None, :, :]).sum(2, dtype=np.int32)
+    total = n[rows, None] + n[None, :]
+    ok = (root[rows, None] != root[None, :]) & (looks[rows, None] | looks[None, :]) & (d <= total * (100 - PERCENT) // (100 + PERCENT))
+    ok &= np.minimum(n[rows, None], n[None, :]) * 100 >= np.maximum(n[rows, None], n[None, :]) * PERCENT
+    return np.where(ok & ((side[rows, None] != side[None, :]) | (side[rows, None] == 0)), d, 1 << 30)
+
+
+def _nearest(rows: DataFrame, turn: int) -> DataFrame:
+    """a, b: of every node the row of another group so far that its bins are nearest to, sought in blocks of its buckets."""
+    block = F.pmod(F.xxhash64("node", F.lit(turn)), F.greatest(F.lit(1), F.ceil(F.col("rows") / BLOCK)))
+    sorted_rows = rows.withColumn("block", block.cast("int")).withColumn("side", F.lit(0)).select("key", "block", *_ROW).repartition("key", "block").sortWithinPartitions("key", "block")
+
+    def run(batches):
+        for g in _each_group(batches, 2):
+            node = g[0]
+            for at in range(0, len(node), 256):
+                d = _differences(*g, slice(at, at + 256))
+                best = d.argmin(1)
+                least = d[np.arange(len(d)), best]
+                ok = least < 1 << 30
+                yield pa.RecordBatch.from_arrays([pa.array(node[at : at + 256][ok]), pa.array(node[best[ok]]), pa.array(least[ok])], names=["node", "other", "d"])
+
+    near = sorted_rows.mapInArrow(run, "node long, other long, d int").groupBy("node").agg(F.min(F.struct("d", "other")).alias("m"))
+    return near.select(F.least("node", "m.other").alias("a"), F.greatest("node", "m.other").alias("b")).distinct()
+
+
+def _every_pair(rows: DataFrame) -> DataFrame:
+    """a, b: all pairs of a bucket in different groups so far that sizes and bins leave possible. Buckets of many rows are
+    cut into blocks, and each two blocks meet in a group of their own."""
+    blocks = F.greatest(F.lit(1), F.ceil(F.col("rows") / BLOCK)).cast("int")
+    own = rows.withColumn("block", F.pmod(F.xxhash64("node"), blocks).cast("int")).withColumn("with", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    own = own.select("key", F.least("block", "with").alias("low"), F.greatest("block", "with").alias("high"), *_ROW[:-1], F.when(F.col("block") == F.col("with"), 0).when(F.col("block") < F.col("with"), 1).otherwise(2).alias("side"))
+
+    def run(batches):
+        for g in _each_group(batches, 3):
+            node, seen = g[0], []
+            for at in range(0, len(node), 256):
+                i, j = np.nonzero(_differences(*g, slice(at, at + 256)) < 1 << 30)
+                a, b = node[at : at + 256][i], node[j]
+                seen.append(np.stack([a[a < b], b[a < b]]))
+            both = np.concatenate(seen, 1)
+            yield pa.RecordBatch.from_arrays([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
+
+    return own.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(run, "a long, b long").distinct()
+
+
+def _mixed(found: DataFrame, sets: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The rows of the buckets that hold nodes of different groups so far, with those groups' roots and the bucket's rows."""
+    rows = found.select("key", "node", "looks").join(nodes, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    keys = rows.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.count("*").alias("rows")).filter("low <> high").select("key", "rows")
+    return rows.join(keys, "key").join(sets.select("node", "n", "bins"), "node")
+
+
 def groups(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """doc_id, n, node of every text, and node, root of the nodes that link with another node."""
     every, wide = describe(docs)
     sets = keep(every.filter("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("bins").alias("bins"), F.min("doc_id").alias("rep")))
     found = keep(buckets(signatures(docs, _wide_places(wide))))
+    built = keep(_built(found.select("node").distinct(), sets, docs))
     best = found.filter("head <> node").groupBy("node", "head").agg(F.count("*").alias("shared")).groupBy("node").agg(F.max(F.struct("shared", F.col("head"))).alias("m"))
-    links = keep(_verified(keep(_possible(best.select(F.col("m.head").alias("a"), F.col("node").alias("b")), sets)), sets, docs))
-    first = components(links)
-    sizes = sets.select("node", "n")
-    rows = found.join(sizes, "node").join(first, "node", "left").select("key", "node", "looks", "n", F.coalesce("root", "node").alias("root"))
-    mixed = rows.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).filter("low <> high").select("key")
-    rows = keep(rows.join(mixed, "key", "left_semi"))
-    a, b = (rows.select("key", *[F.col(c).alias(f"{c}_{x}") for c in ("node", "looks", "n", "root")]) for x in "ab")
-    cross = a.join(b, "key").filter("node_a < node_b and root_a <> root_b and (looks_a or looks_b)").filter(F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * PERCENT)
-    pairs = cross.select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
-    more = keep(_verified(keep(_possible(pairs, sets)), sets, docs))
-    nodes = components(links.unionByName(more)) if not more.isEmpty() else first
+    links = keep(_verified(_possible(best.select(F.col("m.head").alias("a"), F.col("node").alias("b")), sets), built))
+    nodes = components(links)
+    mixed = keep(_mixed(found, sets, nodes))
+    for turn in range(ROUNDS):
+        # pairs that comparing all of every bucket would take
+        cost = mixed.select("key", "rows").distinct().agg(F.sum(F.col("rows") * F.col("rows"))).head()[0] or 0
+        if cost <= FEW_PAIRS:
+            break
+        near = keep(_nearest(mixed, turn))
+        more = keep(_verified(near, built))
+        links = links.unionByName(more)
+        nodes = components(links)
+        mixed = keep(_mixed(found, sets, nodes))
+        if 10 * more.count() < near.count():
+            break
+    more = keep(_verified(_every_pair(mixed), built))
+    if not more.isEmpty():
+        nodes = components(links.unionByName(more))
     return every, nodes
 
 
