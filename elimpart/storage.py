@@ -7,13 +7,16 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_own: list[str] = []
+
 
 def shared_folder(spark: SparkSession) -> str:
-    """A new path under spark.checkpoint.dir; under a temporary folder only where that setting is missing (tests)."""
+    """A new path under spark.checkpoint.dir; under a temporary folder of this process only where that setting is missing (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not base:
-        base = tempfile.mkdtemp(prefix="elimpart-")
-        spark.conf.set("spark.checkpoint.dir", base)
+        if not _own:
+            _own.append("file://" + tempfile.mkdtemp(prefix="elimpart-"))
+        base = _own[0]
     return f"{base.rstrip('/')}/elimpart-{uuid.uuid4().hex}"
 
 
@@ -22,4 +25,16 @@ def keep(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = shared_folder(spark)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back._kept_at = path
+    return back
+
+
+def forget(*frames: DataFrame) -> None:
+    """Delete the tables that keep() wrote for these frames; neither they nor anything not yet run that reads them may be used again."""
+    for df in frames:
+        path = getattr(df, "_kept_at", None)
+        if path:
+            spark = df.sparkSession
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
