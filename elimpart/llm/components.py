@@ -2,29 +2,57 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .storage import forget, keep
 
 
+def _stars(batches):
+    """The links of a task, replaced by one from each node to the least node that they reach within the task."""
+    parts = [b for b in batches if b.num_rows]
+    if not parts:
+        return
+    t = pa.Table.from_batches(parts)
+    a, b = t.column("a").to_numpy(), t.column("b").to_numpy()
+    name, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    u, v = at[: len(a)], at[len(a) :]
+    top = np.arange(len(name))
+    while True:  # least label of the neighbours, then labels of labels, until nothing changes
+        new = top.copy()
+        np.minimum.at(new, u, top[v])
+        np.minimum.at(new, v, top[u])
+        new = np.minimum(new, new[new])
+        if (new == top).all():
+            break
+        np.minimum.at(new, top, new)
+        top = new
+    ok = top != np.arange(len(name))
+    yield pa.RecordBatch.from_arrays([pa.array(name[top[ok]]), pa.array(name[ok])], names=["a", "b"])
+
+
 def components(links: DataFrame) -> DataFrame:
     """node and root (the least node of its component) of every node in `links` (columns a, b).
 
-    Each round every node hangs on its least smaller neighbour, links are redrawn between the nodes hung on, and those
-    that became loops go; the depth of what is left halves, so the rounds are about the logarithm of the longest path.
+    Links first shrink to stars within tasks, dealt by either end. Then each round every node hangs on its least smaller
+    neighbour, and links are redrawn between the nodes hung on; the depth of what is left halves, so the rounds are about
+    the logarithm of the longest path. A task holds its share of the links, at most as many as it was dealt.
     """
-    edges = keep(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b").distinct())
+    links = links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b")
+    for end in ("b", "a"):
+        links = links.repartition(end).mapInArrow(_stars, "a long, b long")
+    edges = keep(links.distinct())
     nodes = keep(edges.select(F.col("a").alias("node")).unionByName(edges.select(F.col("b").alias("node"))).distinct().select("node", F.col("node").alias("root")))
     while not edges.isEmpty():
         up = keep(edges.groupBy(F.col("b").alias("child")).agg(F.min("a").alias("up")))
-        moved = lambda df, c: df.join(up.select(F.col("child").alias(c), F.col("up").alias(f"{c}_up")), c, "left").withColumn(c, F.coalesce(f"{c}_up", c)).drop(f"{c}_up")  # noqa: B023, E731
+        tops = up.select(F.col("child").alias("root"), F.col("up").alias("further"))
         # a node's link to the one it hangs on must not vanish with the move: redraw it from there
         tied = edges.join(up, edges["b"] == up["child"]).select(F.col("up").alias("a"), F.col("a").alias("b")).filter("a <> b")
-        hung = up.select(F.col("up").alias("b")).distinct()
-        above = hung.join(up.select(F.col("child").alias("b"), F.col("up").alias("a")), "b").select("a", "b")
-        new = tied.unionByName(above).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        later, nodes_later = keep(new), keep(moved(nodes, "root"))
+        above = up.select(F.col("up").alias("child")).distinct().join(up, "child").select(F.col("up").alias("a"), F.col("child").alias("b"))
+        later = keep(tied.unionByName(above).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+        nodes_later = keep(nodes.join(tops, "root", "left").select("node", F.coalesce("further", "root").alias("root")))
         forget(edges, nodes, up)
         edges, nodes = later, nodes_later
     return nodes

@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .components import components
-from .storage import keep, plus
+from .storage import forget, keep, plus
 from .textbytes import NONSPACE, Texts, chunks, mix, runs
 
 #: Words in a shingle; least percentage of the union that linked sets share.
@@ -333,7 +333,15 @@ def _each_group(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple]
         yield done()
 
 
-def _differences(node, looks, n, root, bins, side, rows: slice) -> np.ndarray:
+def _askers(root: np.ndarray) -> Iterator[np.ndarray]:
+    """The rows that are not of the group's most frequent root, in parts: every pair of two roots has one of them."""
+    name, at = np.unique(root, return_inverse=True)
+    rows = np.flatnonzero(at != np.bincount(at).argmax())
+    for a in range(0, len(rows), 256):
+        yield rows[a : a + 256]
+
+
+def _differences(node, looks, n, root, bins, side, rows: np.ndarray) -> np.ndarray:
     """Bin differences of some rows of a group to all, very large where sizes, roots, sides or looks rule the pair out."""
     d = np.abs(bins[rows, None, :] - bins[None, :, :]).sum(2, dtype=np.int32)
     total = n[rows, None] + n[None, :]
@@ -350,12 +358,12 @@ def _nearest(rows: DataFrame, turn: int) -> DataFrame:
     def run(batches):
         for g in _each_group(batches, 2):
             node = g[0]
-            for at in range(0, len(node), 256):
-                d = _differences(*g, slice(at, at + 256))
+            for rows in _askers(g[3]):
+                d = _differences(*g, rows)
                 best = d.argmin(1)
                 least = d[np.arange(len(d)), best]
                 ok = least < 1 << 30
-                yield pa.RecordBatch.from_arrays([pa.array(node[at : at + 256][ok]), pa.array(node[best[ok]]), pa.array(least[ok])], names=["node", "other", "d"])
+                yield pa.RecordBatch.from_arrays([pa.array(node[rows[ok]]), pa.array(node[best[ok]]), pa.array(least[ok])], names=["node", "other", "d"])
 
     near = sorted_rows.mapInArrow(run, "node long, other long, d int").groupBy("node").agg(F.min(F.struct("d", "other")).alias("m"))
     return near.select(F.least("node", "m.other").alias("a"), F.greatest("node", "m.other").alias("b")).distinct()
@@ -371,11 +379,13 @@ def _every_pair(rows: DataFrame) -> DataFrame:
     def run(batches):
         for g in _each_group(batches, 3):
             node, seen = g[0], []
-            for at in range(0, len(node), 256):
-                i, j = np.nonzero(_differences(*g, slice(at, at + 256)) < 1 << 30)
-                a, b = node[at : at + 256][i], node[j]
-                seen.append(np.stack([a[a < b], b[a < b]]))
-            both = np.concatenate(seen, 1)
+            for rows in _askers(g[3]):
+                i, j = np.nonzero(_differences(*g, rows) < 1 << 30)
+                a, b = node[rows[i]], node[j]
+                seen.append(np.stack([np.minimum(a, b), np.maximum(a, b)]))
+            if not seen:
+                continue
+            both = np.unique(np.concatenate(seen, 1), axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
 
     return own.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(run, "a long, b long").distinct()
@@ -408,11 +418,12 @@ def groups(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         links = links.unionByName(more)
         nodes = components(links)
         mixed = keep(_mixed(found, sets, nodes))
-        if 10 * more.count() < near.count():
+        if 2 * more.count() < near.count():
             break
     more = keep(_verified(_every_pair(mixed), built))
     if not more.isEmpty():
         nodes = components(links.unionByName(more))
+    forget(sets, found, built, mixed, more)
     return every, nodes
 
 

@@ -1,45 +1,13 @@
-"""Tables and files kept in the folder that driver and executors share."""
+"""Shared-folder tables (see elimpart.storage), and columns added to tables that may have columns of the same names."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from ..storage import forget, keep, shared_folder
 
-def shared_folder(spark: SparkSession) -> str:
-    """A new path under spark.checkpoint.dir; under a temporary folder only where that setting is missing (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if not base:
-        base = tempfile.mkdtemp(prefix="elimpart-")
-        spark.conf.set("spark.checkpoint.dir", base)
-    return f"{base.rstrip('/')}/elimpart-{uuid.uuid4().hex}"
-
-
-def keep(df: DataFrame) -> DataFrame:
-    """Write df to the shared folder and read it back: lineage ends there, and a lost executor loses none of it."""
-    spark = df.sparkSession
-    path = shared_folder(spark)
-    df.write.parquet(path)
-    back = spark.read.schema(df.schema).parquet(path)
-    back._kept_at = path
-    return back
-
-
-def forget(*frames: DataFrame) -> None:
-    """Delete the tables that keep() wrote for these frames; they must not be read again."""
-    for df in frames:
-        path = getattr(df, "_kept_at", None)
-        if path:
-            remove(df.sparkSession, path)
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+__all__ = ["forget", "keep", "plus", "shared_folder", "without"]
 
 
 def without(df: DataFrame, *names: str) -> DataFrame:
