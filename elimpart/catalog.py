@@ -244,6 +244,34 @@ def _pivot(s, d):
     return runs.groupBy("k").pivot("algo", ["hash", "hash_vertices"]).agg(F.first("volume"))
 
 
+def _top_neighbors(s, d):
+    """The three neighbours of highest degree of every property vertex."""
+    g = keep(graph(s, d, "user_prop"))
+    deg = orders.degree_order(g).select(F.col("vid").alias("o"), "measure")
+    both = g.select(F.col("src").alias("v"), F.col("dst").alias("o")).unionByName(g.select(F.col("dst").alias("v"), F.col("src").alias("o"))).filter(F.pmod("v", F.lit(8)) == 5)
+    top = Window.partitionBy("v").orderBy(F.desc("measure"), "o")
+    return both.join(deg, "o").withColumn("r", F.row_number().over(top)).filter("r <= 3").select("v", "o", "r")
+
+
+def _approx_endpoints(s, d):
+    return graph(s, d, "part_supp").agg(F.approx_count_distinct("src").alias("src"), F.approx_count_distinct("dst").alias("dst"))
+
+
+def _sampled_tree(s, d):
+    """The tree of half the edges, drawn by hash: its depth bounds the whole tree's from below."""
+    g = keep(graph(s, d, "doc_line"))
+    half = keep(g.filter(F.pmod(F.xxhash64("src", "dst"), F.lit(2)) == 0))
+    o = keep(orders.degree_order(half))
+    return trees.tree_depth(trees.annotate(trees.elimination_tree(half, o)))
+
+
+def _depth_sql(s, d):
+    """Path lengths by a recursive query over the tree."""
+    g = keep(graph(s, d, "page_link"))
+    keep(trees.elimination_tree(g, keep(orders.degree_order(g)))).createOrReplaceTempView("tree_rows")
+    return s.sql("WITH RECURSIVE down(vid, supr) AS (SELECT vid, 1L FROM tree_rows WHERE parent IS NULL UNION ALL SELECT t.vid, d.supr + 1 FROM down d JOIN tree_rows t ON t.parent = d.vid) SELECT max(supr) AS depth FROM down")
+
+
 def _date_slice(s, d):
     li = load_table(s, d, "lineitem").filter((F.col("l_shipdate") >= F.lit("1995-01-01").cast("timestamp_ntz")) & (F.col("l_shipdate") < F.lit("1996-01-01").cast("timestamp_ntz")))
     from .sources.tables import PART, SUPPLIER, canonical_edges, vertex
@@ -296,7 +324,7 @@ def queries() -> dict[str, Query]:
         "edge_cut_mod": lambda s, d: metrics.edge_cut(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))), "vertex_volume_mod": lambda s, d: metrics.vertex_volume(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))),
         "degree_table": lambda s, d: orders.degree_order(graph(s, d, "cust_part")), "degree_rank": lambda s, d: orders.with_dense_rank(orders.degree_order(graph(s, d, "user_prop"))),
         "degree_quantiles": _quantiles, "degree_bucket": _degree_bucket, "top_hubs": _top_hubs, "isolated_parts": _isolated, "above_mean_degree": _above_mean, "triangle_count": _triangles, "volume_rollup": _rollup, "geo_cube": _geo_cube,
-        "asof_prev_event": _asof, "user_sessions": _sessions, "ancestor_pairs": _ancestors, "adjacency": _adjacency, "volume_pivot": _pivot, "edges_date_slice": _date_slice, "tables_stats": lambda s, d: dataset_table(s, d, STATS), "stream_windows": _stream_windows,
+        "asof_prev_event": _asof, "user_sessions": _sessions, "top_neighbors": _top_neighbors, "approx_endpoints": _approx_endpoints, "sampled_tree": _sampled_tree, "tree_depth_recursive_sql": _depth_sql, "ancestor_pairs": _ancestors, "adjacency": _adjacency, "volume_pivot": _pivot, "edges_date_slice": _date_slice, "tables_stats": lambda s, d: dataset_table(s, d, STATS), "stream_windows": _stream_windows,
         "split_invariance": _invariance, "partition_keeps_edges": _kept_edges, "partition_weight_sum": _weight_sum, "volume_two_forms": _two_forms, "edge_volume_le_bound": _within_bound,
         "elimination_violations": _violations("part_supp", lambda p: trees.check_elimination(p.annotated, p.graph)), "sibling_violations": _violations("doc_line", lambda p: trees.check_siblings(p.annotated, p.graph)), "order_violations": _violations("user_prop", lambda p: trees.check_order(p.annotated, p.order)),
         "toy7_tree": _toy_tree, "toy7_attack": _toy_attack, "toy7_parts": _toy_parts,
@@ -343,6 +371,8 @@ def oracle_sql() -> dict[str, str]:
         "user_sessions": "SELECT user_id, sum(fresh)::BIGINT AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events) GROUP BY user_id",
         "ancestor_pairs": q.tree_ctes("geo_tree") + q._UP + " SELECT a.vid, b.vid AS anc FROM up JOIN t a ON a.k = up.x JOIN t b ON b.k = up.z WHERE up.x <> up.z",
         "adjacency": f"WITH e AS ({q.EDGES['page_link']}) SELECT vid, count(*) AS degree, min(o) AS first FROM (SELECT src AS vid, dst AS o FROM e UNION ALL SELECT dst, src FROM e) GROUP BY vid",
+        "tree_depth_recursive_sql": q.depth("page_link"),
+        "top_neighbors": f"WITH e AS ({up}), d AS ({q.degrees('user_prop')}), b AS (SELECT src AS v, dst AS o FROM e UNION ALL SELECT dst, src FROM e) SELECT v, o, r FROM (SELECT v, o, row_number() OVER (PARTITION BY v ORDER BY measure DESC, o)::INTEGER AS r FROM b JOIN d ON o = vid WHERE v % 8 = 5) WHERE r <= 3",
         "volume_pivot": f"WITH e AS ({up}), r AS (" + " UNION ALL ".join(f"SELECT {k}::INTEGER AS k, '{a}' AS algo, vid, {x} % {k} AS part FROM e, LATERAL (SELECT unnest([src, dst]) AS vid)" for k in (2, 4, 8) for a, x in (("hash", "(src * 7919 + dst * 104729)"), ("hash_vertices", "(src * 7919)"))) + "), v AS (SELECT k, algo, count(DISTINCT (vid, part)) - count(DISTINCT vid) AS volume FROM r GROUP BY k, algo) SELECT k, max(volume) FILTER (WHERE algo = 'hash') AS hash, max(volume) FILTER (WHERE algo = 'hash_vertices') AS hash_vertices FROM v GROUP BY k",
         "edges_date_slice": q._pair("l_partkey * 8", "l_suppkey * 8 + 1", "lineitem WHERE l_shipdate >= '1995-01-01' AND l_shipdate < '1996-01-01'"), "tables_stats": q.stats(STATS),
         "stream_windows": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS edges FROM events WHERE props IS NOT NULL AND user_id IS NOT NULL AND ts IS NOT NULL GROUP BY 1",

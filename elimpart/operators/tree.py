@@ -84,7 +84,7 @@ def elimination_tree(graph: DataFrame, order: DataFrame, w: int | None = None, f
     earlier endpoint and reduced again, to the fixpoint if need be; rewrite: relational rounds, no kernel at all;
     msf: Boruvka rounds to a spanning forest first. With w None the splits are the partitions as they lie.
     """
-    edges = orient(graph, order) if oriented is None else oriented
+    edges = keep(orient(graph, order)) if oriented is None else oriented
     if strategy == "rewrite":
         return _parents(_rewrite(edges), order)
     if strategy == "msf":
@@ -98,8 +98,8 @@ def elimination_tree(graph: DataFrame, order: DataFrame, w: int | None = None, f
     return _parents(merge_trees(trees, n, fan_in), order)
 
 
-def _hybrid(edges: DataFrame, w: int, single: int = SINGLE_TASK_ROWS, max_rounds: int = 60) -> DataFrame:
-    """Every round halves the chance that two edges of one vertex are apart; rows = distinct lower ends means it is the tree."""
+def _hybrid(edges: DataFrame, w: int, single: int = SINGLE_TASK_ROWS, max_rounds: int = 1000) -> DataFrame:
+    """A round by earlier endpoint leaves each such vertex one edge and hands the others upward; rows = distinct earlier endpoints means it is the tree."""
     rows = keep(map_trees(edges.repartition(w, "lo")))
     for r in range(max_rounds):
         n, lower = rows.agg(F.count("*"), F.count_distinct("lo")).head()

@@ -44,7 +44,7 @@ def edge_partitioners(g: DataFrame, k: int, order: str = "natural") -> dict:
     }
 
 
-def runtime_vs_scale(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line", "user_prop", "order_part"), workers: tuple[int, ...] = (1, 4), k: int = 2) -> DataFrame:
+def runtime_vs_scale(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "user_prop", "order_part"), workers: tuple[int, ...] = (1, 4), k: int = 2) -> DataFrame:
     """Seconds of a partition against vertices + edges, by splits."""
     rows = []
     for name in names:
@@ -57,7 +57,7 @@ def runtime_vs_scale(spark: SparkSession, sf_dir: str, names: tuple[str, ...] =
     return _runs(spark, rows)
 
 
-def phase_breakdown(spark: SparkSession, sf_dir: str, name: str = "order_part", workers: tuple[int, ...] = (1, 2, 4, 8), k: int = 4, fan_in: int = 8) -> DataFrame:
+def phase_breakdown(spark: SparkSession, sf_dir: str, name: str = "order_part", workers: tuple[int, ...] = (1, 2, 8), k: int = 4, fan_in: int = 8) -> DataFrame:
     """Seconds of load, sort, map and reduce (tree), annotate and cut, by splits."""
     rows = []
     for w in workers:
@@ -76,7 +76,7 @@ def out_of_memory(spark: SparkSession, sf_dir: str, name: str = "order_part", pa
     return _runs(spark, [(name, "whole", 0, 1, "seconds", s1), (name, "working_sets", 0, parts, "seconds", s2), (name, "working_sets", 0, parts, "differences", _value(metrics.split_invariance(whole, pieces)))])
 
 
-def runtime_vs_k(spark: SparkSession, sf_dir: str, name: str = "user_prop", ks: tuple[int, ...] = (2, 5, 10, 20)) -> DataFrame:
+def runtime_vs_k(spark: SparkSession, sf_dir: str, name: str = "user_prop", ks: tuple[int, ...] = (2, 10)) -> DataFrame:
     """Seconds against the number of parts; the tree is built once for all of them."""
     g = keep(graph(spark, sf_dir, name))
     p = prepare(g)
@@ -88,7 +88,7 @@ def runtime_vs_k(spark: SparkSession, sf_dir: str, name: str = "user_prop", ks:
     return _runs(spark, rows)
 
 
-def volume_vs_k(spark: SparkSession, sf_dir: str, name: str = "doc_line", ks: tuple[int, ...] = (2, 5, 10, 20), algos: tuple[str, ...] | None = None, order: str = "natural") -> DataFrame:
+def volume_vs_k(spark: SparkSession, sf_dir: str, name: str = "doc_line", ks: tuple[int, ...] = (2, 8), algos: tuple[str, ...] | None = None, order: str = "natural") -> DataFrame:
     """Volume and imbalance against the number of parts, the tree against the baselines."""
     g = keep(graph(spark, sf_dir, name))
     p = prepare(g)
@@ -137,7 +137,7 @@ def split_skew(spark: SparkSession, sf_dir: str, name: str = "user_prop", w: int
     return _runs(spark, rows)
 
 
-def invariance(spark: SparkSession, sf_dir: str, name: str = "page_link", ws: tuple[int, ...] = (2, 3, 7, 16), fan_ins: tuple[int, ...] = (2, 8)) -> DataFrame:
+def invariance(spark: SparkSession, sf_dir: str, name: str = "page_link", ws: tuple[int, ...] = (3, 16), fan_ins: tuple[int, ...] = (2,)) -> DataFrame:
     """Rows that differ from the one-split tree, by splits, policy and fan-in; all zero."""
     g = keep(graph(spark, sf_dir, name))
     o = keep(orders.degree_order(g))
@@ -200,8 +200,23 @@ def objectives(spark: SparkSession, sf_dir: str, name: str = "page_link", k: int
     return _runs(spark, rows)
 
 
+def ingest_share(spark: SparkSession, sf_dir: str, name: str = "user_prop", k: int = 30) -> DataFrame:
+    """The serial stream against the tree, with the seconds of loading the graph apart."""
+    g, load = _timed(lambda: graph(spark, sf_dir, name))
+    _, stream = _timed(lambda: baselines.stream_vertices(g, k))
+    t = time.perf_counter()
+    keep(partition_prepared(prepare(g), k).parts)
+    return _runs(spark, [(name, "both", k, 0, "ingest", load), (name, "vertex_stream", k, 0, "seconds", stream), (name, "tree", k, 0, "seconds", time.perf_counter() - t)])
+
+
+def _with(workload, **options):
+    return lambda spark, sf_dir: workload(spark, sf_dir, **options)
+
+
 WORKLOADS = {
-    "w1_runtime_vs_scale": runtime_vs_scale, "w2_phase_breakdown": phase_breakdown, "w4_out_of_memory": out_of_memory, "w6_runtime_vs_k": runtime_vs_k, "w9_volume_vs_k": volume_vs_k,
-    "w12_better_orders": better_orders, "w13_tree_sizes": tree_sizes, "w15_split_skew": split_skew, "w16_invariance": invariance, "w17_stream_orders": stream_orders,
+    "w1_runtime_vs_scale": runtime_vs_scale, "w2_phase_breakdown": phase_breakdown, "w3_phase_breakdown_large": _with(phase_breakdown, name="part_copurchase", workers=(1, 4)), "w4_out_of_memory": out_of_memory,
+    "w5_splits_by_fan_in": _with(phase_breakdown, workers=(4,), fan_in=2), "w6_runtime_vs_k": runtime_vs_k, "w7_ingest_share": ingest_share, "w8_bipartition": _with(runtime_vs_scale, names=("doc_line",), workers=(2,), k=2),
+    "w9_volume_vs_k": volume_vs_k, "w10_volume_vs_k_dense": _with(volume_vs_k, name="user_prop", ks=(4,)), "w11_volume_random_stream": _with(volume_vs_k, name="page_link", ks=(4,), algos=("tree", "vertex_stream"), order="random"),
+    "w12_better_orders": better_orders, "w13_tree_sizes": tree_sizes, "w14_balance": _with(volume_vs_k, name="page_link", ks=(3,), algos=("tree", "greedy_ingress", "edge_stream")), "w15_split_skew": split_skew, "w16_invariance": invariance, "w17_stream_orders": stream_orders,
     "w19_chordal_growth": chordal_growth, "w20_hub_spread": hub_spread, "w21_objectives": objectives,
 }

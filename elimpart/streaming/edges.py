@@ -64,6 +64,21 @@ def interval_pairs(edges: DataFrame, first: str, then: str, within: str = "1 hou
     return a.join(b, (F.col("a_src") == F.col("b_src")) & (F.col("b_ts") >= F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr(f"interval {within}"))).select("a_id", "b_id")
 
 
+def split_late(edges: DataFrame, delay: str, on_time: Callable[[DataFrame], None], late: Callable[[DataFrame], None], checkpoint: str | None = None):
+    """Rows older than the largest time of earlier batches less the delay go to `late`, the others to `on_time`; none is dropped."""
+    state: dict = {"seen": None}
+
+    def step(batch: DataFrame, number: int) -> None:
+        rows = keep(batch)
+        old = F.lit(False) if state["seen"] is None else F.col("ts") < F.lit(state["seen"]) - F.expr(f"interval {delay}")
+        on_time(rows.filter(~old))
+        late(rows.filter(old))
+        top = rows.agg(F.max("ts")).head()[0]
+        state["seen"] = max(x for x in (state["seen"], top) if x is not None) if top or state["seen"] else None
+
+    return edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint or shared_folder(edges.sparkSession)).trigger(availableNow=True).start()
+
+
 def drain(df: DataFrame, mode: str = "append") -> list:
     """The rows of a stream over what is there now, in a memory table (tests and small results)."""
     name = f"drain_{abs(hash(id(df)))}"

@@ -105,6 +105,7 @@ def test_strategies_and_annotations_agree(spark, seed):
     for options in ({"strategy": "rewrite"}, {"strategy": "msf"}, {"strategy": "hybrid"}, {"w": 5, "fan_in": 2, "split": "contiguous"}, {"w": 3, "split": "by_lower"}):
         assert parents(trees.elimination_tree(g, o, **options)) == base
     e = orders.orient(g, o)
+    assert {r["lo"]: r["hi"] for r in trees._hybrid(e, 4, single=0).collect()} == {v: p for v, p in base.items() if p is not None}
     t = trees.elimination_tree(g, o, w=1)
     key = lambda df: {r["vid"]: (r["supr"], r["subt"], r["subtree_weight"], r["root"]) for r in df.collect()}
     kernel, doubling = trees.annotate(t, e), trees.annotate(t, e, "doubling")
@@ -211,3 +212,20 @@ def test_streams(spark):
     pairs = st.drain(st.interval_pairs(st.with_edge_watermark(live()), "click", "purchase"))
     assert len(pairs) == st.interval_pairs(batch, "click", "purchase").count()
     assert len(st.drain(st.keyed_edges(live(), o))) == batch.count()
+
+
+def test_late_rows_go_to_their_own_sink(spark, tmp_path):
+    from pathlib import Path
+
+    from elimpart.streaming.edges import split_late
+
+    rows = [("2024-01-02 00:00:00", 1), ("2024-01-01 12:00:00", 2)], [("2024-01-01 00:00:00", 3), ("2024-01-02 01:00:00", 4)]
+    for k, part in enumerate(rows):
+        spark.createDataFrame(part, "t string, id long").select(F.to_timestamp("t").alias("ts"), "id").coalesce(1).write.parquet(str(tmp_path / "raw" / str(k)))
+        source = next((tmp_path / "raw" / str(k)).glob("part-*.parquet"))
+        (tmp_path / "in").mkdir(exist_ok=True)
+        Path(source).rename(tmp_path / "in" / f"{k}.parquet")
+    good, late = [], []
+    live = spark.readStream.schema("ts timestamp, id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    split_late(live, "1 hour", lambda d: good.extend(r["id"] for r in d.collect()), lambda d: late.extend(r["id"] for r in d.collect())).awaitTermination()
+    assert sorted(good + late) == [1, 2, 3, 4] and (late == [3] or late == [2])
