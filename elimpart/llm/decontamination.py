@@ -215,6 +215,8 @@ def _ranges(seg: Segment, q: Phrases) -> dict[int, tuple[list, list, list]]:
 def search(index: DataFrame, queries: list[Phrases]) -> DataFrame:
     """Hit stretches of every document of the index, documents without hits included."""
     spark = index.sparkSession
+    if len(queries) > 1 and not hasattr(index, "_kept_at"):
+        index = keep(index)  # segments must have the same names in every pass
     parts = []
     for q in queries:
         shared = spark.sparkContext.broadcast(q)

@@ -32,7 +32,7 @@ def op2_quality_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     field = quality_crf.fit(docs, _table(spark, sf_dir, "labels"), fold(5) != 0)
     out = quality_crf.score(docs, field)
-    return out.select("doc_id", (fold(5) == 0).alias("held_out"), "score", (F.col("score") >= quality_crf.THRESHOLD).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(fold(5) == 0, F.lit(False)).alias("held_out"), "score", (F.col("score") >= quality_crf.THRESHOLD).cast("int").alias("predicted"))
 
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -45,7 +45,7 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     out = language_id.predict(docs, language_id.fit(docs, fold(3) != 1))
-    return out.select("doc_id", (fold(3) == 1).alias("held_out"), "lang_pred", "score")
+    return out.select("doc_id", F.coalesce(fold(3) == 1, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -56,7 +56,7 @@ def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     model = toxicity.fit(docs, _table(spark, sf_dir, "labels"), fold(5) != 0)
-    return toxicity.grade(docs.select("doc_id", "text"), model).select("doc_id", (fold(5) == 0).alias("held_out"), "severity", "grade", "rejected")
+    return toxicity.grade(docs.select("doc_id", "text"), model).select("doc_id", F.coalesce(fold(5) == 0, F.lit(False)).alias("held_out"), "severity", "grade", "rejected")
 
 
 def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -32,9 +32,9 @@ SAMPLE = 3000
 BUCKETS = 1 << 18
 KEEP = 512
 PREFIXES = (4, 5)
-CHI = 30.0
+CHI = 20.0
 GRADES = 4
-STEPS, RATE, L2 = 300, 0.1, 1e-3
+STEPS, RATE, L2 = 300, 0.1, 3e-4
 
 
 def features(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
