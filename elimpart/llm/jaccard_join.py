@@ -42,8 +42,8 @@ from .textbytes import NONSPACE, Texts, chunks, mix, runs
 
 #: Words in a shingle; least percentage of the union that linked sets share.
 SHINGLE, PERCENT = 4, 85
-#: Ratio of a band's largest to its smallest size; bins of the size filter; bytes of text worked on at a time.
-RATIO, BINS, PART = 1.5, 64, 2 << 20
+#: Ratio of a band's largest to its smallest size; bins of the filter, and how many they are summed to for a first look; bytes of text worked on at a time.
+RATIO, BINS, COARSE, PART = 1.5, 256, 64, 2 << 20
 #: Rows of a bucket that are compared at once; squared bucket sizes that are compared without further rounds; such rounds.
 BLOCK, FEW_PAIRS, ROUNDS = 4096, 2_000_000, 3
 
@@ -109,9 +109,9 @@ class Sets:
         return node.view(np.int64), mix(self.sums(mix(self.value ^ np.uint64(0xA5A5A5A5DEADBEEF))) + size).view(np.int64)
 
     def bins(self) -> np.ndarray:
-        """Counts of shingles by bin, a row a set."""
-        at = self.text * BINS + (self.value >> np.uint64(58)).astype(np.int64)
-        return np.bincount(at, minlength=len(self.size) * BINS).reshape(-1, BINS).astype(np.uint32)
+        """Counts of shingles by bin, a row a set; counts over 255 stay there, which only lessens differences."""
+        at = self.text * BINS + (self.value >> np.uint64(56)).astype(np.int64)
+        return np.minimum(np.bincount(at, minlength=len(self.size) * BINS), 255).reshape(-1, BINS).astype(np.uint8)
 
     def members(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Sets and the bands they take part in (a set is in its own band, and in those of the smaller partners it may have), with the units each needs."""
@@ -203,8 +203,7 @@ def describe(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
                 sets = Sets(texts)
                 node, twin = sets.names()
                 wide = Allocation(sets).wide()
-                bins = sets.bins()
-                small = np.minimum(bins, 65535).astype(np.uint16)
+                small = sets.bins()
                 yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(sets.size, pa.int64()), pa.array(node), pa.array(twin), pa.array([b.tobytes() for b in small], pa.binary()), pa.array([wide.tobytes()] + [None] * (texts.n - 1), pa.binary())], names=["doc_id", "n", "node", "twin", "bins", "wide"])
 
     all_rows = keep(_texts(docs).mapInArrow(run, f"{SETS}, wide binary"))
@@ -263,7 +262,7 @@ def _possible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             if not batch.num_rows:
                 continue
             na, nb = (batch.column(i).to_numpy() for i in (2, 3))
-            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint16).reshape(-1, BINS).astype(np.int32) for i in (4, 5))
+            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, BINS).astype(np.int16) for i in (4, 5))
             ok = np.abs(x - y).sum(1) <= (na + nb) * (100 - PERCENT) // (100 + PERCENT)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
 
@@ -274,7 +273,7 @@ def _built(nodes: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
     """node, values: the sets of the nodes, built anew from the text of one document each. The one place where texts move."""
     ids = nodes.join(sets.select("node", "rep"), "node").select(F.col("rep").alias("wanted")).distinct()
     texts = _texts(docs)
-    texts = texts.join(ids, texts["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
+    texts = texts.join(ids.hint("merge"), texts["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
 
     def build(batches):
         for batch in batches:
@@ -314,7 +313,7 @@ def _each_group(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple]
     def done():
         t = pa.Table.from_batches(held)
         get = lambda c: t.column(c).combine_chunks()
-        bins = np.frombuffer(b"".join(get("bins").to_pylist()), np.uint16).reshape(-1, BINS).astype(np.int16)
+        bins = np.frombuffer(b"".join(get("bins").to_pylist()), np.uint8).reshape(-1, BINS).astype(np.int16)
         return get("node").to_numpy(), get("looks").to_numpy(zero_copy_only=False), get("n").to_numpy(), get("root").to_numpy(), bins, get("side").to_numpy()
 
     for batch in batches:
@@ -343,11 +342,20 @@ def _askers(root: np.ndarray) -> Iterator[np.ndarray]:
 
 def _differences(node, looks, n, root, bins, side, rows: np.ndarray) -> np.ndarray:
     """Bin differences of some rows of a group to all, very large where sizes, roots, sides or looks rule the pair out."""
-    d = np.abs(bins[rows, None, :] - bins[None, :, :]).sum(2, dtype=np.int32)
-    total = n[rows, None] + n[None, :]
-    ok = (root[rows, None] != root[None, :]) & (looks[rows, None] | looks[None, :]) & (d <= total * (100 - PERCENT) // (100 + PERCENT))
+    most = (n[rows, None] + n[None, :]) * (100 - PERCENT) // (100 + PERCENT)
+    ok = (root[rows, None] != root[None, :]) & (looks[rows, None] | looks[None, :]) & ((side[rows, None] != side[None, :]) | (side[rows, None] == 0))
     ok &= np.minimum(n[rows, None], n[None, :]) * 100 >= np.maximum(n[rows, None], n[None, :]) * PERCENT
-    return np.where(ok & ((side[rows, None] != side[None, :]) | (side[rows, None] == 0)), d, 1 << 30)
+    few = bins.reshape(len(bins), COARSE, -1).sum(2, dtype=np.int16)
+    d = np.full(ok.shape, 1 << 30, np.int32)
+    i, j = np.nonzero(ok)
+    for at in range(0, len(i), 1 << 15):
+        x, y = i[at : at + (1 << 15)], j[at : at + (1 << 15)]
+        near = np.abs(few[rows[x]] - few[y]).sum(1, dtype=np.int32) <= most[x, y]
+        x, y = x[near], y[near]
+        exact = np.abs(bins[rows[x]] - bins[y]).sum(1, dtype=np.int32)
+        near = exact <= most[x, y]
+        d[x[near], y[near]] = exact[near]
+    return d
 
 
 def _nearest(rows: DataFrame, turn: int) -> DataFrame:
@@ -455,7 +463,7 @@ def one_of_each(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*rows.columns, node], names=[*rows.schema.names, "__node"])
 
     tagged = docs.mapInArrow(tag, plus(docs, __node=T.LongType()))
-    both = tagged.join(doubled, "__node", "left")
+    both = tagged.join(doubled.hint("merge"), "__node", "left")
     alone = both.filter("__root is null").select(*[f"`{c}`" for c in names])
     heads = both.filter(F.col("__root").isNotNull() & F.col("doc_id").cast("long").eqNullSafe(F.col("__least")))
     kept = heads.groupBy("__root").agg(F.min(F.struct(*[F.col(f"`{c}`") for c in names])).alias("row")).select(*[F.col("row").getField(c).alias(c) for c in names])

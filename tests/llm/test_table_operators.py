@@ -331,4 +331,4 @@ def test_pipeline_stages(spark):
     d = corpus_pipeline.mask_personal_data(spark, docs, DATA)
     assert d.count() == docs.count() and pii.digest(pii.find(d)).agg(F.sum(F.col("n_email") + F.col("n_card"))).head()[0] == 0
     e = corpus_pipeline.run(spark, DATA)
-    assert {"doc_id", "text", "taken"} <= set(e.columns) and 0 < e.count() < docs.count()
+    assert {"doc_id", "source", "taken"} <= set(e.columns) and 0 < e.count() < docs.count()
