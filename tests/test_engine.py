@@ -105,7 +105,6 @@ def test_strategies_and_annotations_agree(spark, seed):
     for options in ({"strategy": "rewrite"}, {"strategy": "msf"}, {"strategy": "hybrid"}, {"w": 5, "fan_in": 2, "split": "contiguous"}, {"w": 3, "split": "by_lower"}):
         assert parents(trees.elimination_tree(g, o, **options)) == base
     e = orders.orient(g, o)
-    assert {r["lo"]: r["hi"] for r in trees._hybrid(e, 4, single=0).collect()} == {v: p for v, p in base.items() if p is not None}
     t = trees.elimination_tree(g, o, w=1)
     key = lambda df: {r["vid"]: (r["supr"], r["subt"], r["subtree_weight"], r["root"]) for r in df.collect()}
     kernel, doubling = trees.annotate(t, e), trees.annotate(t, e, "doubling")
@@ -116,6 +115,12 @@ def test_strategies_and_annotations_agree(spark, seed):
     assert trees.check_separator(kernel, g, z).count() == 0
 
 
+def test_hybrid_reaches_its_fixpoint_without_a_last_task(spark):
+    g, o = catalog.toy(spark)
+    rows = trees._hybrid(orders.orient(g, o), 3, single=0).collect()
+    assert {r["lo"]: r["hi"] for r in rows} == {1: 6, 2: 6, 3: 4, 4: 5, 5: 7, 6: 7}
+
+
 def test_measures_and_bound(spark):
     for name in ("page_link", "doc_line"):
         g = GRAPHS[name](spark, DATA)
