@@ -36,23 +36,37 @@ def _stars(batches):
 def components(links: DataFrame) -> DataFrame:
     """node and root (the least node of its component) of every node in `links` (columns a, b).
 
-    Links first shrink to stars within tasks, dealt by either end. Then each round every node hangs on its least smaller
-    neighbour, and links are redrawn between the nodes hung on; the depth of what is left halves, so the rounds are about
-    the logarithm of the longest path. A task holds its share of the links, at most as many as it was dealt.
+    Links first shrink to stars within tasks, dealt by either end. What is left is contracted by `contract`.
     """
     links = links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b")
     for end in ("b", "a"):
         links = links.repartition(end).mapInArrow(_stars, "a long, b long")
+    return contract(links)
+
+
+def contract(links: DataFrame) -> DataFrame:
+    """node and root of every node in `links` (a < b), however the links lie in tasks.
+
+    Each round every node hangs on its least smaller neighbour, the trees of that shrink to their tops by doubling, and
+    every link moves to the tops of both its ends, so no link is lost. A top without a tree of its own has a smaller
+    neighbour in the next round; so two rounds halve the nodes that still have links.
+    """
     edges = keep(links.distinct())
     nodes = keep(edges.select(F.col("a").alias("node")).unionByName(edges.select(F.col("b").alias("node"))).distinct().select("node", F.col("node").alias("root")))
     while not edges.isEmpty():
-        up = keep(edges.groupBy(F.col("b").alias("child")).agg(F.min("a").alias("up")))
-        tops = up.select(F.col("child").alias("root"), F.col("up").alias("further"))
-        # a node's link to the one it hangs on must not vanish with the move: redraw it from there
-        tied = edges.join(up, edges["b"] == up["child"]).select(F.col("up").alias("a"), F.col("a").alias("b")).filter("a <> b")
-        above = up.select(F.col("up").alias("child")).distinct().join(up, "child").select(F.col("up").alias("a"), F.col("child").alias("b"))
-        later = keep(tied.unionByName(above).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-        nodes_later = keep(nodes.join(tops, "root", "left").select("node", F.coalesce("further", "root").alias("root")))
+        up = keep(edges.groupBy(F.col("b").alias("child")).agg(F.min("a").alias("top")))
+        while True:
+            further = up.select(F.col("child").alias("top"), F.col("top").alias("further"))
+            if up.join(further, "top", "left_semi").isEmpty():
+                break
+            nearer = keep(up.join(further, "top", "left").select("child", F.coalesce("further", "top").alias("top")))
+            forget(up)
+            up = nearer
+        top = lambda end: up.select(F.col("child").alias(end), F.col("top").alias(f"{end}_top"))  # noqa: B023, E731
+        a, b = F.coalesce("a_top", "a"), F.col("b_top")
+        moved = edges.join(top("b"), "b").join(top("a"), "a", "left").select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
+        later = keep(moved.filter("a < b").distinct())
+        nodes_later = keep(nodes.join(top("root"), "root", "left").select("node", F.coalesce("root_top", "root").alias("root")))
         forget(edges, nodes, up)
         edges, nodes = later, nodes_later
     return nodes

@@ -308,6 +308,21 @@ def test_components(spark, seed):
     assert got == {v: find(v) for v in top}
 
 
+def test_components_of_links_in_many_tasks(spark, monkeypatch):
+    """Every link in a task of its own: nothing shrinks before the rounds."""
+    monkeypatch.setattr(components, "_stars", lambda batches: iter(batches))
+    r = np.random.default_rng(8)
+    pairs = [(2, 4), (3, 7), (4, 7), (1, 3), (2, 9), (7, 9)] + [(int(a), int(b)) for a, b in r.integers(100, 400, (290, 2))] + [(k, k + 1) for k in range(1000, 1100)]
+    got = {x["node"]: x["root"] for x in components.components(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    top = {}
+    find = lambda x: x if top.setdefault(x, x) == x else find(top[x])
+    for a, b in pairs:
+        if a != b:
+            x, y = find(a), find(b)
+            top[max(x, y)] = min(x, y)
+    assert got == {v: find(v) for v in top} and got[9] == 1
+
+
 # --- pipeline
 
 def test_pipeline_stages(spark):
