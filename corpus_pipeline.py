@@ -32,8 +32,8 @@ def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document's size, source and target, and the words that the mix takes of it. Texts stay where they are."""
-    return mixing.mix(docs)
+    """Every document with its text, size, source and target, and the words that the mix takes of it."""
+    return mixing.mix(docs, carry=("text",))
 
 
 STAGES = [

@@ -112,22 +112,23 @@ def draw(spark, plan: DataFrame, slots: int, shard: int = SHARD, seed: int = SEE
     return rows.select("shard", "slot", "src", block.alias("block"), turn.alias("pass"))
 
 
-def _prepared(docs: DataFrame, extra: list[str]) -> tuple[DataFrame, DataFrame, int]:
-    """Documents with src and place in the stream, the plan by source, and the number of slots."""
+def _prepared(docs: DataFrame, extra: list[str]) -> tuple[DataFrame, DataFrame, int, DataFrame]:
+    """Documents with row and src, the plan by source, the number of slots, and row and the extra columns."""
     key = F.xxhash64(F.col("doc_id").cast("string"), F.xxhash64(F.col("text").cast("string")))
-    small = keep(sized(docs).select("doc_id", F.col("source").cast("string").alias("source"), "size", key.alias("h"), *extra))
+    whole = keep(sized(docs).select("doc_id", F.col("source").cast("string").alias("source"), "size", key.alias("h"), F.monotonically_increasing_id().alias("row"), *extra))
+    small = whole.drop(*extra)
     goal = targets(small.groupBy("source").agg(F.sum("size").alias("source_size")))
     goal = goal.withColumn("src", F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())))
-    whole = Window.orderBy("src").rowsBetween(Window.unboundedPreceding, 0)
+    upto = Window.orderBy("src").rowsBetween(Window.unboundedPreceding, 0)
     every = Window.partitionBy().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     total = F.sum("target").over(every)
-    goal = goal.withColumn("high", F.when(F.col("src") == F.max("src").over(every), F.lit(2.0)).otherwise(F.sum("target").over(whole) / total))
+    goal = goal.withColumn("high", F.when(F.col("src") == F.max("src").over(every), F.lit(2.0)).otherwise(F.sum("target").over(upto) / total))
     goal = goal.withColumn("low", F.coalesce(F.lag("high").over(Window.orderBy("src")), F.lit(-1.0))).withColumn("blocks", F.ceil(F.col("source_size") / F.lit(BLOCK)).cast("long"))
     goal = keep(goal)
     n, words = goal.agg(F.count("*"), F.coalesce(F.sum("source_size"), F.lit(0))).head()
     goal = _few(goal, n)
     here = small.join(goal.select("source", "src", "source_size", "target"), small["source"].eqNullSafe(goal["source"])).drop(goal["source"])
-    return here, goal, -(-words // BLOCK)
+    return here, goal, -(-words // BLOCK), whole.select("row", *extra)
 
 
 def _pieces(streams: DataFrame) -> DataFrame:
@@ -140,18 +141,24 @@ def _pieces(streams: DataFrame) -> DataFrame:
 
 
 def mix(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, size, source, source_size, target and taken (words that the mix takes, repeats counted) of every row."""
-    here, goal, slots = _prepared(docs, list(carry))
-    streams = keep(_streams(here.withColumn("row", F.monotonically_increasing_id())))
+    """doc_id, size, source, source_size, target and taken (words that the mix takes, repeats counted) of every row.
+
+    Columns of docs named in `carry` follow, such as the text. They move once, in the last join.
+    """
+    here, goal, slots, carried = _prepared(docs, list(carry))
+    streams = keep(_streams(here))
     times = draw(docs.sparkSession, goal.filter(F.col("blocks") > 0).select("src", "low", "high", "blocks"), slots).groupBy("src", "block").agg(F.count("*").alias("times"))
     taken = _pieces(streams.select("row", "src", "first", "size")).join(times, ["src", "block"]).groupBy("row").agg(F.sum(F.col("words") * F.col("times")).alias("taken"))
-    return streams.join(taken, "row", "left").select("doc_id", "size", "source", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), *carry)
+    out = streams.join(taken, "row", "left")
+    if carry:
+        out = out.join(carried, "row")
+    return out.select("doc_id", "size", "source", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), *carry)
 
 
 def mixed_blocks(docs: DataFrame) -> DataFrame:
     """The mix itself: shard, slot, source and the words of the block as text, a row a filled slot."""
-    here, goal, slots = _prepared(docs, ["text"])
-    streams = _streams(here)
+    here, goal, slots, texts = _prepared(docs, ["text"])
+    streams = _streams(here).join(texts, "row")
     pieces = _pieces(streams)
     words = F.regexp_extract_all(F.col("text"), F.lit(WORD), 0)
     part = F.array_join(F.slice(words, (F.col("start") - F.col("first") + 1).cast("int"), F.col("words").cast("int")), " ")

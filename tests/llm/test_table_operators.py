@@ -164,6 +164,13 @@ def test_mixed_blocks_hold_the_words_taken(spark):
     assert words == mixing.mix(docs).agg(F.sum("taken")).head()[0]
 
 
+def test_mix_carries_every_row_its_own_text(spark):
+    rows = [(1, None, "a"), (2, "", "a"), (3, "w " * 500, None), (3, "w " * 500, None), (3, "v " * 400, None), (None, "z " * 300, "b")]
+    out = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string"), carry=("text",)).collect()
+    assert Counter((r["doc_id"], r["text"], r["source"]) for r in out) == Counter(rows)
+    assert all(r["size"] == len((r["text"] or "").split()) for r in out)
+
+
 # --- tool calls
 
 def test_linking_order_and_validation(spark):
@@ -347,3 +354,13 @@ def test_pipeline_stages(spark):
     assert d.count() == docs.count() and pii.digest(pii.find(d)).agg(F.sum(F.col("n_email") + F.col("n_card"))).head()[0] == 0
     e = corpus_pipeline.run(spark, DATA)
     assert {"doc_id", "source", "taken"} <= set(e.columns) and 0 < e.count() < docs.count()
+
+
+def test_pipeline_returns_masked_texts(spark):
+    import corpus_pipeline
+
+    out = corpus_pipeline.run(spark, DATA)
+    given = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{DATA}/documents.parquet").collect()}
+    got = {r["doc_id"]: r["text"] for r in out.collect()}
+    assert all(t for t in got.values()) and any(t != given[d] for d, t in got.items())
+    assert pii.digest(pii.find(out.select("doc_id", "text"))).agg(F.sum(F.col("n_email") + F.col("n_card"))).head()[0] == 0
