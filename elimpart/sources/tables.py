@@ -7,6 +7,8 @@ KINDS * key + kind, so that deriving a graph needs no dictionary; vertices named
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -134,19 +136,45 @@ def edges_conv_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return canonical_edges(one.join(c, ["conv_id", "turn"]), F.col("a"), F.col("conv_id") * 1024 + F.col("turn"))
 
 
-def edges_embedding_knn(spark: SparkSession, sf_dir: str, k: int = 3, cells: int = 64, probes: int = 4) -> DataFrame:
-    """Pairs of vectors one of which has the other among its k nearest by cosine, within the cells that it probes.
-
-    Cells are the vectors of least id, a number of them; each vector is stored in its nearest cell and looks into `probes` of them.
+def _nearest_in_blocks(k: int):
+    """For two blocks of vectors, the k nearest in the other block (in its own, for a block with itself) of every vector."""
+
+    def run(t: pa.Table) -> pa.Table:
+        t = t.sort_by("vec_id")  # argmax then takes the least id of equal ones
+        ids, block, side = t.column("vec_id").to_numpy(), t.column("block").to_numpy(), t.column("low").to_numpy()
+        e = np.stack(t.column("e").to_numpy())
+        low = np.flatnonzero(block == side)
+        high = np.flatnonzero(block != side)
+        out = []
+        for x, y in ((low, high), (high, low)) if t.column("high")[0].as_py() != side[0] else ((low, low),):
+            if not len(x) or not len(y):
+                continue
+            s = np.round(e[x] @ e[y].T, 6)
+            s[ids[x][:, None] == ids[y][None, :]] = -np.inf
+            for _ in range(min(k, len(y))):
+                best = s.argmax(1)
+                value = s[np.arange(len(x)), best]
+                ok = value > -np.inf
+                out.append((ids[x][ok], ids[y][best[ok]], value[ok]))
+                s[np.arange(len(x)), best] = -np.inf
+        a, b, v = (np.concatenate(c) for c in zip(*out, strict=True)) if out else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
+        return pa.table({"vec_id": pa.array(a, pa.int64()), "other": pa.array(b, pa.int64()), "s": pa.array(v, pa.float64())})
+
+    return run
+
+
+def edges_embedding_knn(spark: SparkSession, sf_dir: str, k: int = 3, block: int = 2000) -> DataFrame:
+    """Pairs of vectors one of which has the other among its k nearest by cosine (rounded to 6 places, then by id).
+
+    Exact: vectors are dealt into blocks of about `block`, and every two blocks meet in a group of their own.
     """
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x)
-    raw = load_table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    raw = load_table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
     v = raw.withColumn("norm", F.sqrt(dot(F.col("embedding"), F.col("embedding")))).filter("norm > 0").select("vec_id", F.transform("embedding", lambda x: x.cast("double") / F.col("norm")).alias("e"))
-    centre = v.orderBy("vec_id").limit(cells).select(F.col("vec_id").alias("cell"), F.col("e").alias("c"))
-    near = v.join(F.broadcast(centre), F.lit(True)).withColumn("s", dot(F.col("e"), F.col("c"))).groupBy("vec_id").agg(F.first("e").alias("e"), F.slice(F.sort_array(F.collect_list(F.struct("s", "cell")), False), 1, probes).alias("cells"))
-    stored = near.select(F.col("cells")[0]["cell"].alias("cell"), F.col("vec_id").alias("other"), F.col("e").alias("o"))
-    asked = near.select("vec_id", "e", F.explode(F.transform("cells", lambda x: x["cell"])).alias("cell"))
-    pairs = asked.join(stored, "cell").filter("vec_id <> other").select("vec_id", "other", F.round(dot(F.col("e"), F.col("o")), 6).alias("s"))
+    blocks = max(1, -(-v.count() // block))
+    own = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")).withColumn("with", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    own = own.select("vec_id", "e", "block", F.least("block", "with").alias("low"), F.greatest("block", "with").alias("high"))
+    pairs = own.groupBy("low", "high").applyInArrow(_nearest_in_blocks(k), "vec_id long, other long, s double")
     best = Window.partitionBy("vec_id").orderBy(F.desc("s"), "other")
     return canonical_edges(pairs.withColumn("r", F.row_number().over(best)).filter(F.col("r") <= k), F.col("vec_id"), F.col("other"))
 

@@ -234,3 +234,18 @@ def test_late_rows_go_to_their_own_sink(spark, tmp_path):
     live = spark.readStream.schema("ts timestamp, id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     split_late(live, "1 hour", lambda d: good.extend(r["id"] for r in d.collect()), lambda d: late.extend(r["id"] for r in d.collect())).awaitTermination()
     assert sorted(good + late) == [1, 2, 3, 4] and (late == [3] or late == [2])
+
+
+@pytest.mark.parametrize("block", [2000, 90])
+def test_knn_graph_equals_brute_force(spark, block):
+    from elimpart.sources.tables import edges_embedding_knn
+
+    at = "/root/testdata/sf0.01"
+    rows = spark.read.parquet(f"{at}/embeddings.parquet").orderBy("vec_id").collect()
+    ids = np.array([r["vec_id"] for r in rows])
+    e = np.array([r["embedding"] for r in rows], float)
+    e /= np.linalg.norm(e, axis=1)[:, None]
+    s = np.round(e @ e.T, 6)
+    np.fill_diagonal(s, -np.inf)
+    want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(len(ids)) for j in np.argsort(-s[i], kind="stable")[:3]}
+    assert {(r["src"], r["dst"]) for r in edges_embedding_knn(spark, at, block=block).collect()} == want
