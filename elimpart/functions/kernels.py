@@ -249,6 +249,26 @@ def adjacency(u: np.ndarray, v: np.ndarray, n: int) -> tuple[np.ndarray, np.ndar
     return np.concatenate([[0], np.cumsum(np.bincount(a, minlength=n))]).astype(np.int64), b[order]
 
 
+def core_numbers(offsets: np.ndarray, near: np.ndarray) -> np.ndarray:
+    """Core number of every vertex: the vertex of least remaining degree goes first, its neighbours above that degree lose one."""
+    degree = np.diff(offsets).tolist()
+    at, near = offsets.tolist(), near.tolist()
+    waiting: list[list[int]] = [[] for _ in range(max(degree, default=0) + 1)]
+    for v, d in enumerate(degree):
+        waiting[d].append(v)
+    gone = [False] * len(degree)
+    for d, here in enumerate(waiting):
+        for v in here:  # grows while it is read
+            if gone[v] or degree[v] != d:
+                continue
+            gone[v] = True
+            for w in near[at[v] : at[v + 1]]:
+                if not gone[w] and degree[w] > d:
+                    degree[w] -= 1
+                    waiting[degree[w]].append(w)
+    return np.array(degree, np.int64)
+
+
 def betweenness(offsets: np.ndarray, near: np.ndarray, sources: Iterable[int]) -> np.ndarray:
     """Sum over the sources of each vertex's dependency: shortest paths that pass through it (breadth first, then back)."""
     n = len(offsets) - 1

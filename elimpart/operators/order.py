@@ -5,16 +5,21 @@ An order is a key that later steps compare by, never a physical sort of the grap
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import kernels
-from ..storage import keep
+from ..storage import forget, keep
 
 #: Vertices up to which the orders that need the whole graph in a task (betweenness, minimum degree) are computed exactly.
 SMALL_GRAPH = 5000
+#: Edges up to which a task peels what is left of a graph.
+KERNEL_EDGES = 1_000_000
 
 
 def ranked(df: DataFrame, by: list[str], name: str) -> DataFrame:
@@ -162,27 +167,46 @@ def sequential_betweenness_order(graph: DataFrame, batch: int = 1) -> DataFrame:
     return _measured(graph, ids, place)
 
 
-def kcore_order(graph: DataFrame, max_rounds: int = 200) -> DataFrame:
-    """By core number, then degree: peel all vertices under the present core until none is, raise the core."""
+def _core_in_task(edges: DataFrame, core: int) -> DataFrame:
+    """vid and core of what is left of a graph when all vertices of a core number under `core` are gone, in one task."""
+
+    def run(batches):
+        parts = [b for b in batches if b.num_rows]
+        if not parts:
+            return
+        t = pa.Table.from_batches(parts)
+        a, b = t.column("src").to_numpy(), t.column("dst").to_numpy()
+        ids, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+        got = kernels.core_numbers(*kernels.adjacency(at[: len(a)], at[len(a) :], len(ids)))
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.maximum(got, core).astype(np.int32))], names=["vid", "core"])
+
+    return edges.coalesce(1).mapInArrow(run, "vid long, core int")
+
+
+def kcore_order(graph: DataFrame, kernel_edges: int = KERNEL_EDGES) -> DataFrame:
+    """By core number, then degree: peel all vertices under the present core until none is, raise the core.
+
+    Rounds go on until no edge is left; once at most `kernel_edges` are, a task does the rest.
+    """
     edges = keep(graph.select("src", "dst"))
     degree = keep(degree_order(edges).withColumnRenamed("measure", "degree"))
     left, core, done = edges, 1, []
-    for _ in range(max_rounds):
-        here = keep(degree_order(left))
-        low = here.agg(F.min("measure")).head()[0]
-        if low is None:
+    while True:
+        n = left.count()
+        if n <= kernel_edges:
+            done.append(_core_in_task(left, core))
             break
-        core = max(core, low)
+        here = keep(degree_order(left))
+        core = max(core, here.agg(F.min("measure")).head()[0])
         peel = keep(here.filter(F.col("measure") <= core).select("vid"))
-        done.append(peel.withColumn("core", F.lit(core)))
-        left = keep(left.join(peel.withColumnRenamed("vid", "src"), "src", "left_anti").join(peel.withColumnRenamed("vid", "dst"), "dst", "left_anti").select("src", "dst"))
-    else:
-        done.append(degree_order(left).select("vid", F.lit(core + 1).alias("core")))
-    cores = done[0]
-    for d in done[1:]:
-        cores = cores.unionByName(d)
-    cores = cores.groupBy("vid").agg(F.min("core").alias("core"))
-    return degree.join(cores, "vid", "left").select("vid", (F.coalesce("core", F.lit(core)).cast("long") * (1 << 32) + F.col("degree")).alias("measure"))
+        later = keep(left.join(peel.withColumnRenamed("vid", "src"), "src", "left_anti").join(peel.withColumnRenamed("vid", "dst"), "dst", "left_anti").select("src", "dst"))
+        # vertices without an edge left, peeled or with all neighbours peeled, are of this core
+        done.append(keep(here.join(endpoints(later).distinct(), "vid", "left_anti").select("vid", F.lit(core).alias("core"))))
+        if len(done) == 20:
+            done = [keep(reduce(DataFrame.unionByName, done))]
+        forget(here, peel, *([left] if left is not edges else []))
+        left = later
+    return degree.join(reduce(DataFrame.unionByName, done), "vid").select("vid", (F.col("core").cast("long") * (1 << 32) + F.col("degree")).alias("measure"))
 
 
 def order_from_partition(graph: DataFrame, parts: DataFrame) -> DataFrame:

@@ -249,3 +249,16 @@ def test_knn_graph_equals_brute_force(spark, block):
     np.fill_diagonal(s, -np.inf)
     want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(len(ids)) for j in np.argsort(-s[i], kind="stable")[:3]}
     assert {(r["src"], r["dst"]) for r in edges_embedding_knn(spark, at, block=block).collect()} == want
+
+
+def test_core_numbers(spark):
+    cores = lambda rows, **o: {r["vid"]: r["measure"] >> 32 for r in orders.kcore_order(graph_of(spark, rows), **o).collect()}
+    path = [(i, i + 1) for i in range(1000)]
+    assert set(cores(path).values()) == {1} and len(cores(path)) == 1001
+    star = [(0, i) for i in range(1, 9)]
+    clique = [(i, j) for i in range(20, 26) for j in range(i + 1, 26)]
+    tail = [(25, 30), (30, 31), (31, 32), (30, 32)]
+    want = dict.fromkeys(range(9), 1) | dict.fromkeys(range(20, 26), 5) | dict.fromkeys((30, 31, 32), 2)
+    assert cores(star + clique + tail) == want
+    assert cores(star + clique + tail, kernel_edges=0) == want
+    assert cores(path[:50], kernel_edges=10) == dict.fromkeys(range(51), 1)
