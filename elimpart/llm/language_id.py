@@ -2,7 +2,8 @@
 
 Bytes are embedded, filters of several widths slide over fixed-length windows, each filter keeps its maximum, and a
 softmax over the maxima gives the language. The windows tile the whole text; their log-probabilities, weighted by
-length, are averaged. Training takes a bounded sample of labelled texts (SAMPLE), prediction reads all bytes of all.
+length, are averaged. Training takes a bounded sample of labelled texts (SAMPLE, shared evenly by all languages of the
+labelled rows), whole; prediction reads all bytes of all texts.
 
 Defined cases: a null text and a text without a letter give `und` with score 0; ties go to the language first in
 alphabetical order; repeated rows are answered each; without labelled texts everything is `und`; an empty table gives
@@ -19,12 +20,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .sampling import unit
 from .storage import plus
 from .textbytes import Texts, chunks
 
-#: Labelled texts that training reads, those of least hashed doc_id, and the bytes that it takes of each.
-SAMPLE = 3000
-TRAIN_BYTES = 1024
+#: Labelled texts that training reads, of all languages together (LEAST of a language at least).
+SAMPLE, LEAST = 3000, 20
 #: Bytes in a window, dimensions of a byte, filter widths, filters of each width.
 LENGTH, DIM, WIDTHS, FILTERS = 256, 8, (2, 3, 4), 12
 EPOCHS, BATCH, RATE = 4, 64, 0.01
@@ -121,17 +122,21 @@ def lettered(texts: Texts) -> np.ndarray:
 
 
 def fit(docs: DataFrame, learn: Column, sample: int = SAMPLE) -> ByteNet | None:
-    """A network for the languages of the `sample` rows of least hashed doc_id among those where `learn` holds."""
-    rows = (
-        docs.filter(learn & F.col("lang").isNotNull() & F.col("text").isNotNull())
-        .select(F.xxhash64(F.col("doc_id").cast("string"), F.lit(3)).alias("h"), F.col("lang").cast("string").alias("lang"), F.substring(F.col("text").cast("string"), 1, TRAIN_BYTES).alias("text"))
-        .orderBy("h", "text").limit(sample).collect()
-    )
-    labels = sorted({r["lang"] for r in rows})
-    if not labels:
+    """A network for all languages of the rows where `learn` holds, from about sample / languages whole texts of each.
+
+    The texts are those whose hashed doc_id and text lie under the language's share; equal rows count once.
+    """
+    rows = docs.filter(learn & F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("string").alias("doc_id"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
+    many = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    if not many:
         return None
-    windows, owner, held = tile(Texts(pa.array([r["text"] for r in rows], pa.string())))
-    y = np.array([labels.index(r["lang"]) for r in rows], np.int64)[owner]
+    labels = sorted(many)
+    quota = max(LEAST, sample // len(labels))
+    shares = docs.sparkSession.createDataFrame([(k, quota / n) for k, n in many.items()], "lang string, share double")
+    picked = rows.join(F.broadcast(shares), "lang").filter(unit(F.col("doc_id"), F.octet_length("text"), F.lit(3)) < F.col("share")).select("doc_id", "lang", "text").distinct()
+    got = sorted(map(tuple, picked.collect()), key=lambda r: (r[0] or "", r[1], r[2]))
+    windows, owner, held = tile(Texts(pa.array([r[2] for r in got], pa.string())))
+    y = np.array([labels.index(r[1]) for r in got], np.int64)[owner]
     return ByteNet(labels).train(windows[held >= 16], y[held >= 16])
 
 

@@ -7,7 +7,9 @@ good text, which a logistic curve fitted on the training documents turns into th
 Labels exist for documents only. Lines first take their document's label; after each round, lines of bad documents that
 the model holds for good are relabelled (at least one line of a bad document stays bad).
 
-Training takes a bounded sample of labelled documents (SAMPLE), of which only line features reach the driver.
+Training takes a bounded sample of labelled documents (SAMPLE), all lines of each; only line features reach the driver.
+There, chains of more than PIECE lines are cut into several (every line counts, with its neighbours' features); scores
+always come from whole chains.
 
 Defined cases: a null or empty text is one empty line and gets that line's score; repeated rows are scored each; with no
 labels of both kinds every score is 0.5; an empty table gives no rows. Other columns are not read.
@@ -23,12 +25,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .sampling import labelled
 from .storage import plus
 from .textbytes import NONSPACE, Texts, chunks
 
-#: Labelled documents of each label that training reads, those of least hashed doc_id, and the lines it takes of each.
+#: Labelled documents of each label that training reads; lines of a chain in training.
 SAMPLE = 2000
-TRAIN_LINES = 200
+PIECE = 256
 ROUNDS, STEPS, RATE, L2 = 2, 60, 0.1, 1e-3
 #: From here on a score means label 1.
 THRESHOLD = 0.3
@@ -123,12 +126,13 @@ class LineField:
         owner = np.repeat(np.arange(len(good)), np.diff(first))
         y = 1 - good[owner]
         n = np.diff(first)
+        chains = np.unique(np.concatenate([first, np.concatenate([np.arange(a, b, PIECE) for a, b in zip(first[:-1], first[1:], strict=True)])]))
         for k in range(ROUNDS):
             state = {"n": 0, "a": np.zeros(len(self.w) + 4), "b": np.zeros(len(self.w) + 4)}
             weight = np.ones(len(y))
             weight /= np.sqrt(n)[owner]
             for _ in range(STEPS):
-                self._step(x, y, weight, first, state)
+                self._step(x, y, weight, chains, state)
             if k + 1 < ROUNDS:
                 p = marginals(x @ self.w, self.trans, first)
                 worst = np.maximum.reduceat(p, first[:-1])
@@ -138,7 +142,7 @@ class LineField:
         return self
 
     def _calibrate(self, z: np.ndarray, good: np.ndarray) -> None:
-        """A logistic curve that meets THRESHOLD at the cut with the fewest errors, both labels weighing the same."""
+        """The likeliest logistic curve of those that meet THRESHOLD at the cut with the fewest errors, both labels weighing the same."""
         order = np.argsort(z, kind="stable")
         zs, g = z[order], good[order]
         lost = np.concatenate([[0], np.cumsum(g)]) / max(1, g.sum())
@@ -147,8 +151,14 @@ class LineField:
         best = np.flatnonzero(err <= err.min() + 1e-12)
         k = int(best[len(best) // 2])
         cut = zs[0] - 1 if k == 0 else zs[-1] + 1 if k == len(zs) else (zs[k - 1] + zs[k]) / 2
-        self.slope = 1.0
-        self.shift = float(np.log(THRESHOLD / (1 - THRESHOLD)) - cut)
+        level, weight = np.log(THRESHOLD / (1 - THRESHOLD)), np.where(good == 1, 0.5 / max(1, good.sum()), 0.5 / max(1, (1 - good).sum()))
+        slope = 1.0
+        for _ in range(50):  # Newton's method on the slope, its logarithm drawn towards 0
+            p = 1 / (1 + np.exp(-np.clip(slope * (z - cut) + level, -40, 40)))
+            g = (weight * (good - p) * (z - cut)).sum() - 0.01 * np.log(slope) / slope
+            h = (weight * p * (1 - p) * (z - cut) ** 2).sum() + 0.01 / slope**2
+            slope = float(np.clip(slope + g / h, slope / 2, slope * 2))
+        self.slope, self.shift = slope, float(level - slope * cut)
 
     def share(self, x, size, first) -> np.ndarray:
         """Length-weighted probability of good lines; the plain mean where all lines are empty."""
@@ -164,24 +174,18 @@ class LineField:
         return 1 / (1 + np.exp(-(self.slope * np.log(q / (1 - q)) + self.shift)))
 
 
-def _sampled(docs: DataFrame, labels: DataFrame, learn: Column, sample: int) -> DataFrame:
-    """Texts and labels of the `sample` documents of each label with the least hashed doc_id."""
-    marked = labels.filter(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull()).select("doc_id", F.col("quality").cast("int").alias("y")).filter(learn).withColumn("h", F.xxhash64(F.col("doc_id").cast("string"), F.lit(5)))
-    picked = [marked.filter(F.col("y") == k).orderBy("h", "doc_id").limit(sample) for k in (0, 1)]
-    return docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked[0].unionByName(picked[1])), "doc_id").select("h", "y", "text")
-
-
-def fit(docs: DataFrame, labels: DataFrame, learn: Column, sample: int = SAMPLE) -> LineField | None:
+def fit(docs: DataFrame, labels: DataFrame, learn: Column | None, sample: int = SAMPLE) -> LineField | None:
     """A field for the labelled documents among which `learn` holds."""
 
     def gather(batches):
         for batch in batches:
             for rows, texts in chunks(batch, "text"):
                 x, size, first = line_features(texts)
-                part = [slice(a, min(b, a + TRAIN_LINES)) for a, b in zip(first[:-1], first[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array([x[p].tobytes() for p in part], pa.binary()), pa.array([size[p].tobytes() for p in part], pa.binary())], names=["h", "y", "x", "size"])
+                part = [slice(a, b) for a, b in zip(first[:-1], first[1:], strict=True)]
+                yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array([x[p].tobytes() for p in part], pa.binary()), pa.array([size[p].tobytes() for p in part], pa.binary())], names=["doc_id", "y", "x", "size"])
 
-    rows = sorted(_sampled(docs, labels, learn, sample).mapInArrow(gather, "h long, y int, x binary, size binary").collect(), key=lambda r: (r["h"], r["x"]))
+    texts = labelled(docs, labels.filter(F.col("quality") < 2), "quality", sample, 5, learn).select(F.col("doc_id").cast("string").alias("doc_id"), "y", "text")
+    rows = sorted(texts.mapInArrow(gather, "doc_id string, y int, x binary, size binary").collect(), key=lambda r: r["doc_id"])
     if len({r["y"] for r in rows}) < 2:
         return None
     width = line_features(Texts(pa.array(["a"])))[0].shape[1]

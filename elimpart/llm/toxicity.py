@@ -3,13 +3,13 @@
 P(grade > k) = 1 / (1 + exp(-(w x - t_k))) for ascending thresholds t_0 < t_1 < ...: one weight vector serves them all.
 The severity is the expected grade, the sum of these probabilities; a document is rejected when P(grade > 0) >= 0.5.
 
-labels.toxic has two values. Grade 0 is toxic = 0; toxic documents get grades 1 to GRADES - 1 by which quantile of a
-first two-grade fit's w x they fall in, and the field of all grades is then fitted anew.
+Labels are grades from 0 (clean) up. Where they have only the values 0 and 1, as labels.toxic does, toxic documents are
+first graded 1 to GRADES - 1 by which quantile of a two-grade fit's w x they fall in, and all grades are fitted anew.
 
 Features are the words and the word beginnings of PREFIXES bytes present in the whole text (hashed to BUCKETS; the
 beginnings let inflected forms that training never saw count), those kept being the KEEP of largest chi-square
-against the label on the sample, if over CHI (chance gives less in so many buckets). The sample is bounded (SAMPLE
-documents of each label, of least hashed doc_id).
+against the label on the sample, if over CHI (chance gives less in so many buckets). The sample is bounded (about SAMPLE
+documents of each label).
 
 Defined cases: a null or empty text has no features and gets the intercept's severity; repeated rows are graded each;
 without labels of both kinds nothing is rejected and the severity is 0; an empty table gives no rows.
@@ -25,6 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .sampling import labelled
 from .storage import plus, without
 from .textbytes import ALNUM, Texts, chunks
 
@@ -56,7 +57,8 @@ class OrdinalModel:
     def __init__(self):
         self.weights, self.thresholds = np.zeros(BUCKETS), np.zeros(1)
 
-    def fit(self, row: np.ndarray, bucket: np.ndarray, toxic: np.ndarray, grades: int = GRADES) -> "OrdinalModel":
+    def fit(self, row: np.ndarray, bucket: np.ndarray, labels: np.ndarray, grades: int = GRADES) -> "OrdinalModel":
+        toxic = (labels > 0).astype(np.int64)
         n = len(toxic)
         both = np.bincount(bucket, minlength=BUCKETS).astype(np.float64)
         hits = np.bincount(bucket, weights=toxic[row].astype(np.float64), minlength=BUCKETS)
@@ -69,12 +71,14 @@ class OrdinalModel:
         place[kept] = np.arange(len(kept))
         ok = place[bucket] >= 0
         row, col = row[ok], place[bucket[ok]]
-        w, t = self._descend(row, col, toxic.astype(np.int64), len(kept), 1)
-        z = np.bincount(row, weights=w[col], minlength=n)
-        grade = np.zeros(n, np.int64)
-        cuts = np.quantile(z[toxic == 1], np.arange(1, grades - 1) / (grades - 1))
-        grade[toxic == 1] = 1 + np.searchsorted(cuts, z[toxic == 1], "right")
-        w, t = self._descend(row, col, grade, len(kept), grades - 1)
+        grade = np.unique(labels, return_inverse=True)[1]
+        if grade.max() == 1:
+            w, t = self._descend(row, col, toxic, len(kept), 1)
+            z = np.bincount(row, weights=w[col], minlength=n)
+            cuts = np.quantile(z[toxic == 1], np.arange(1, grades - 1) / (grades - 1))
+            grade[toxic == 1] = 1 + np.searchsorted(cuts, z[toxic == 1], "right")
+            grade = np.unique(grade, return_inverse=True)[1]
+        w, t = self._descend(row, col, grade, len(kept), int(grade.max()))
         self.weights[kept] = w
         self.thresholds = t
         return self
@@ -114,21 +118,18 @@ class OrdinalModel:
 
 
 def fit(docs: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> OrdinalModel | None:
-    marked = labels.filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("y")).withColumn("h", F.xxhash64(F.col("doc_id").cast("string"), F.lit(9)))
-    if learn is not None:
-        marked = marked.filter(learn)
-    picked = [marked.filter(F.col("y") == k).orderBy("h", "doc_id").limit(sample) for k in (0, 1)]
-    texts = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked[0].unionByName(picked[1])), "doc_id").select("h", "y", "text")
+    """A model of the grades in labels.toxic, from the documents among which `learn` holds."""
+    texts = labelled(docs, labels, "toxic", sample, 9, learn).select(F.col("doc_id").cast("string").alias("doc_id"), "y", "text")
 
     def gather(batches):
         for batch in batches:
             for rows, t in chunks(batch, "text"):
                 row, bucket = features(t)
                 at = np.searchsorted(row, np.arange(t.n + 1))
-                yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array([bucket[a:b].astype(np.int32).tobytes() for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())], names=["h", "y", "x"])
+                yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array([bucket[a:b].astype(np.int32).tobytes() for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())], names=["doc_id", "y", "x"])
 
-    rows = sorted(texts.mapInArrow(gather, "h long, y int, x binary").collect(), key=lambda r: (r["h"], r["x"]))
-    if len({r["y"] for r in rows}) < 2:
+    rows = sorted(texts.mapInArrow(gather, "doc_id string, y int, x binary").collect(), key=lambda r: r["doc_id"])
+    if len({r["y"] for r in rows}) < 2 or all(r["y"] > 0 for r in rows):
         return None
     xs = [np.frombuffer(r["x"], np.int32) for r in rows]
     return OrdinalModel().fit(np.repeat(np.arange(len(xs)), [len(x) for x in xs]), np.concatenate(xs).astype(np.int64), np.array([r["y"] for r in rows]))
