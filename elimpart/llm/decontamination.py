@@ -5,6 +5,9 @@ documents and, for each term, the ascending word positions where it stands. A se
 segment the positions of a phrase's rarest term, less its offset in the phrase, are the candidate starts, and each
 further term, rarest first, keeps the candidates for which its own position list holds start + offset.
 
+The windows of the benchmark are cut into blocks of about BLOCK bytes of text. A task builds the table of a block; one
+table at a time travels to the executors and is searched for, so neither driver nor executors hold a whole large benchmark.
+
 Terms are 64-bit hashes of the lower-cased (A-Z) words. A false phrase needs a collision of a given term with the very
 word that stands in a place where all other terms agree.
 
@@ -15,11 +18,12 @@ table are not read.
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .storage import keep
@@ -29,8 +33,8 @@ from .textbytes import ALNUM, Texts, chunks, within
 WINDOW = 10
 #: Bytes of text in a segment.
 SEGMENT = 4 << 20
-#: Bytes of benchmark text that are searched for at once; a larger benchmark is searched for in several blocks.
-BLOCK = 64 << 20
+#: Bytes of benchmark text that are searched for at once, about: its windows take some 60 bytes for each of its bytes' words.
+BLOCK = 8 << 20
 
 INDEX = "segment string, doc_ids binary, first binary, terms binary, lists binary, positions binary"
 FOUND = "segment string, doc_ix int, doc_id long, n_words long, items array<long>, starts array<int>, stops array<int>"
@@ -58,29 +62,31 @@ class Segment:
             return none
         at = within(self.terms, q.terms)
         size = np.where(at >= 0, self.lists[at + 1] - self.lists[at], 0)
-        count = np.where(q.inside, size[q.term_of], np.iinfo(np.int64).max)
-        rare = np.argsort(count, axis=1, kind="stable")
-        alive = np.flatnonzero(count[np.arange(q.n), rare[:, 0]] > 0)
+        here = size > 0
+        alive = np.flatnonzero(here[q.term_of[:, 0]])  # windows all of whose terms the segment has
+        for j in range(1, q.width):
+            alive = alive[here[q.term_of[alive, j]] | (j >= q.length[alive])]
         if not len(alive):
             return none
-        lead = rare[alive, 0]
+        inside = np.arange(q.width) < q.length[alive, None]
+        rare = np.argsort(np.where(inside, size[q.term_of[alive]], np.iinfo(np.int64).max), axis=1, kind="stable")
+        lead = rare[:, 0]
         term = at[q.term_of[alive, lead]]
         n = self.lists[term + 1] - self.lists[term]
-        phrase = np.repeat(alive, n)
+        phrase, which = np.repeat(alive, n), np.repeat(np.arange(len(alive)), n)
         reach = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(self.lists[term], n)
         start = self.positions[reach].astype(np.int64) - np.repeat(lead, n)
         ok = (start >= 0) & (start + q.length[phrase] <= len(self.positions))
-        phrase, start = phrase[ok], start[ok]
+        phrase, which, start = phrase[ok], which[ok], start[ok]
         flat = self._flat()
         for j in range(1, q.width):
             if not len(phrase):
                 return none
-            here = rare[phrase, j]
-            wanted = q.inside[phrase, here]
-            t = at[q.term_of[phrase, here]]
-            found = within(flat, (t.astype(np.uint64) << np.uint64(32)) | (start + here).astype(np.uint64)) >= 0
-            ok = ~wanted | (found & (t >= 0))
-            phrase, start = phrase[ok], start[ok]
+            place = rare[which, j]
+            t = at[q.term_of[phrase, place]]
+            found = within(flat, (t.astype(np.uint64) << np.uint64(32)) | (start + place).astype(np.uint64)) >= 0
+            ok = found | (place >= q.length[phrase])
+            phrase, which, start = phrase[ok], which[ok], start[ok]
         doc = np.searchsorted(self.first, start, "right") - 1
         ok = start + q.length[phrase] <= self.first[doc + 1]
         return phrase[ok], start[ok]
@@ -127,29 +133,33 @@ class Segment:
 
 
 class Phrases:
-    """The windows of some items, equal ones once: term numbers by window and place, and the items of each window."""
-
-    def __init__(self, items: list[tuple[int, np.ndarray]], window: int = WINDOW):
-        seen: dict[bytes, int] = {}
-        rows, length, self.items = [], [], []
-        for item, h in items:
-            for s in range(max(1, len(h) - window + 1) if len(h) else 0):
-                part = h[s : s + window]
-                k = seen.setdefault(part.tobytes(), len(rows))
-                if k == len(rows):
-                    rows.append(part)
-                    length.append(len(part))
-                    self.items.append([])
-                if item not in self.items[k][-1:]:
-                    self.items[k].append(item)
-        self.n, self.length = len(rows), np.array(length, np.int64)
-        self.width = int(self.length.max()) if rows else 0
-        self.inside = np.arange(self.width) < self.length[:, None] if rows else np.zeros((0, 0), bool)
-        table = np.zeros((self.n, self.width), np.uint64)
-        for k, part in enumerate(rows):
-            table[k, : len(part)] = part
-        self.terms, flat = np.unique(table, return_inverse=True)
-        self.term_of = flat.reshape(table.shape)
+    """Windows of items, equal ones once: term numbers by window and place, and the items of window i in items[first[i]:first[i + 1]]."""
+
+    def __init__(self, ids: np.ndarray, hashes: list[np.ndarray], window: int = WINDOW):
+        """The windows of items with these ids and word hashes."""
+        size = np.array([len(h) for h in hashes], np.int64)
+        start = np.cumsum(size) - size
+        many = np.where(size > 0, np.maximum(1, size - window + 1), 0)
+        owner = np.repeat(np.arange(len(size)), many)
+        at = start[owner] + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+        length = np.minimum(size, window)[owner]
+        self.width = int(length.max()) if len(length) else 0
+        words = np.concatenate([*hashes, np.zeros(window, np.uint64)]) if len(hashes) else np.zeros(window, np.uint64)
+        self.terms, of = np.unique(words, return_inverse=True)
+        of = of.astype(np.int32)
+        table = np.zeros((len(at), self.width + 1), np.int32)
+        for j in range(self.width):
+            table[:, j] = np.where(j < length, of[at + j], 0)
+        table[:, -1] = length
+        rows = np.ascontiguousarray(table).view(np.dtype((np.void, table.dtype.itemsize * (self.width + 1)))).ravel()
+        _, lead, group = np.unique(rows, return_index=True, return_inverse=True)
+        self.term_of, self.length, self.n = table[lead, :-1], length[lead], len(lead)
+        pair = np.unique(np.stack([group.ravel(), owner]), axis=1) if len(owner) else np.zeros((2, 0), np.int64)
+        self.items = np.asarray(ids, np.int64)[pair[1]]
+        self.first = np.searchsorted(pair[0], np.arange(self.n + 1))
+
+    def pack(self) -> bytes:
+        return pickle.dumps(self, protocol=5)
 
 
 def build_index(docs: DataFrame, segment: int = SEGMENT) -> DataFrame:
@@ -178,14 +188,28 @@ def item_words(items: DataFrame) -> DataFrame:
     return items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).mapInArrow(words, "item_id long, words binary")
 
 
-def query_blocks(items: DataFrame, window: int = WINDOW, block: int = BLOCK) -> Iterator[Phrases]:
-    """The windows of all items, in blocks whose text stays under `block` bytes on average, one block at a time."""
-    total = items.agg(F.sum(F.octet_length("text"))).head()[0] or 0
+def query_blocks(items: DataFrame, window: int = WINDOW, block: int = BLOCK) -> tuple[int, Iterator[Phrases]]:
+    """The number of blocks of the items' windows, about `block` bytes of text each, and one block after another, each built in a task."""
+    rows = items.filter(F.col("item_id").isNotNull() & F.col("text").isNotNull()).select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).distinct()
+    total = rows.agg(F.sum(F.octet_length("text"))).head()[0] or 0
     n = int(total // block) + 1
-    items = item_words(items.filter(F.col("item_id").isNotNull()))
-    for k in range(n):
-        part = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == k) if n > 1 else items
-        yield Phrases([(r[0], np.frombuffer(r[1], np.uint64)) for r in part.collect()], window)
+    dealt = item_words(rows).withColumn("block", F.pmod(F.xxhash64("item_id", "words"), F.lit(n)).cast("int"))
+    if n > 1:
+        dealt = keep(dealt)
+
+    def build(batches):
+        whole = [b for b in batches if b.num_rows]
+        if whole:
+            t = pa.Table.from_batches(whole)
+            hashes = [np.frombuffer(x, np.uint64) for x in t.column("words").to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array([Phrases(t.column("item_id").to_numpy(), hashes, window).pack()], pa.binary())], names=["phrases"])
+
+    def blocks() -> Iterator[Phrases]:
+        for k in range(n):
+            for row in dealt.filter(F.col("block") == k).coalesce(1).mapInArrow(build, "phrases binary").collect():
+                yield pickle.loads(row[0])
+
+    return n, blocks()
 
 
 def _ranges(seg: Segment, q: Phrases) -> dict[int, tuple[list, list, list]]:
@@ -193,10 +217,10 @@ def _ranges(seg: Segment, q: Phrases) -> dict[int, tuple[list, list, list]]:
     phrase, start = seg.phrases(q)
     if not len(phrase):
         return {}
-    many = np.array([len(x) for x in q.items])
-    item = np.concatenate([q.items[p] for p in phrase]).astype(np.int64)
-    start = np.repeat(start, many[phrase])
-    stop = start + np.repeat(q.length[phrase], many[phrase])
+    many = np.diff(q.first)[phrase]
+    item = q.items[np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(q.first[phrase], many)]
+    start = np.repeat(start, many)
+    stop = start + np.repeat(q.length[phrase], many)
     doc = np.searchsorted(seg.first, start, "right") - 1
     order = np.lexsort((start, item, doc))
     item, start, stop, doc = item[order], start[order], stop[order], doc[order]
@@ -212,33 +236,34 @@ def _ranges(seg: Segment, q: Phrases) -> dict[int, tuple[list, list, list]]:
     return out
 
 
-def search(index: DataFrame, queries: list[Phrases]) -> DataFrame:
-    """Hit stretches of every document of the index, documents without hits included."""
-    spark = index.sparkSession
-    if len(queries) > 1 and not hasattr(index, "_kept_at"):
-        index = keep(index)  # segments must have the same names in every pass
-    parts = []
-    for q in queries:
-        shared = spark.sparkContext.broadcast(q)
+def _found(index: DataFrame, q: Phrases | None, hits_only: bool) -> DataFrame:
+    """Stretches of the windows of one block in every document of the index, or only in those that have some."""
+    shared = index.sparkSession.sparkContext.broadcast(q)
 
-        def find(batches, shared=shared):
-            for batch in batches:
-                for k in range(batch.num_rows):
-                    row = {n: batch.column(i)[k].as_py() for i, n in enumerate(batch.schema.names)}
-                    seg, ids = Segment.read(row)
-                    hit = _ranges(seg, shared.value)
-                    n = len(ids)
-                    got = [hit.get(d, ([], [], [])) for d in range(n)]
-                    arrays = [pa.array([row["segment"]] * n, pa.string()), pa.array(np.arange(n, dtype=np.int32)), pa.array(ids, mask=ids == np.iinfo(np.int64).min), pa.array(np.diff(seg.first))]
-                    arrays += [pa.array([g[j] for g in got], pa.list_(pa.int64() if j == 0 else pa.int32())) for j in range(3)]
-                    yield pa.RecordBatch.from_arrays(arrays, names=["segment", "doc_ix", "doc_id", "n_words", "items", "starts", "stops"])
-
-        parts.append(index.mapInArrow(find, FOUND))
-    if len(parts) == 1:
-        return parts[0]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
+    def find(batches):
+        for batch in batches:
+            for k in range(batch.num_rows):
+                row = {n: batch.column(i)[k].as_py() for i, n in enumerate(batch.schema.names)}
+                seg, ids = Segment.read(row)
+                hit = {} if shared.value is None else _ranges(seg, shared.value)
+                at = np.array(sorted(hit) if hits_only else range(len(ids)), np.int64)
+                got = [hit.get(d, ([], [], [])) for d in at.tolist()]
+                arrays = [pa.array([row["segment"]] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(ids[at], mask=ids[at] == np.iinfo(np.int64).min), pa.array(np.diff(seg.first)[at])]
+                arrays += [pa.array([g[j] for g in got], pa.list_(pa.int64() if j == 0 else pa.int32())) for j in range(3)]
+                yield pa.RecordBatch.from_arrays(arrays, names=["segment", "doc_ix", "doc_id", "n_words", "items", "starts", "stops"])
+
+    return index.mapInArrow(find, FOUND)
+
+
+def search(index: DataFrame, n: int, blocks: Iterator[Phrases]) -> DataFrame:
+    """Hit stretches of every document of the index, documents without hits included. Each of several blocks is a pass whose hits are kept."""
+    if n == 1:
+        return _found(index, next(blocks, None), False)
+    if not hasattr(index, "_kept_at"):
+        index = keep(index)  # segments must have the same names in every pass
+    out = _found(index, None, False)
+    for q in blocks:
+        out = out.unionByName(keep(_found(index, q, True)))
     join = lambda c: F.flatten(F.collect_list(c)).alias(c)
     return out.groupBy("segment", "doc_ix").agg(F.first("doc_id").alias("doc_id"), F.first("n_words").alias("n_words"), join("items"), join("starts"), join("stops"))
 
@@ -254,7 +279,7 @@ def report(found: DataFrame) -> DataFrame:
 
 def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """Index all documents in the shared folder, search it for all windows, and report on every document."""
-    return report(search(keep(build_index(docs)), list(query_blocks(items, window)) or [Phrases([])]))
+    return report(search(keep(build_index(docs)), *query_blocks(items, window)))
 
 
 def proximity(index: DataFrame, words: list[str], span: int) -> DataFrame:
@@ -275,18 +300,26 @@ def proximity(index: DataFrame, words: list[str], span: int) -> DataFrame:
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
-    """docs less the rows that hold a window of an item, all columns unchanged. Each chunk's segment lives in memory only."""
-    spark: SparkSession = docs.sparkSession
-    shared = [spark.sparkContext.broadcast(q) for q in query_blocks(items, window)]
+    """docs less the rows that hold a window of an item, all columns unchanged. Each chunk's segment lives in memory only.
 
-    def clean(batches):
-        for batch in batches:
-            for rows, texts in chunks(batch, "text", SEGMENT):
-                seg = Segment.of(texts)
-                hit = np.zeros(texts.n, bool)
-                for q in shared:
-                    _, start = seg.phrases(q.value)
+    Several query blocks take a pass each over what the passes before it left.
+    """
+    n, blocks = query_blocks(items, window)
+
+    def cleaned(rows: DataFrame, q: Phrases) -> DataFrame:
+        shared = rows.sparkSession.sparkContext.broadcast(q)
+
+        def clean(batches):
+            for batch in batches:
+                for part, texts in chunks(batch, "text", SEGMENT):
+                    seg = Segment.of(texts)
+                    hit = np.zeros(texts.n, bool)
+                    _, start = seg.phrases(shared.value)
                     hit[np.searchsorted(seg.first, start, "right") - 1] = True
-                yield rows.filter(pa.array(~hit))
+                    yield part.filter(pa.array(~hit))
+
+        return rows.mapInArrow(clean, rows.schema)
 
-    return docs.mapInArrow(clean, docs.schema)
+    for q in blocks:
+        docs = cleaned(docs, q) if n == 1 else keep(cleaned(docs, q))
+    return docs

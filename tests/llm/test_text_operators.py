@@ -65,18 +65,20 @@ def brute_hits(docs, items, window=10):
     return out
 
 
-def test_decontamination_equals_brute_force(spark):
+def test_decontamination_equals_brute_force(spark, monkeypatch):
     docs = spark.read.parquet(f"{DATA}/documents.parquet").select("doc_id", "text").unionByName(odd(spark).select("doc_id", "text"))
     items = spark.read.parquet(f"{DATA}/benchmark.parquet").unionByName(spark.createDataFrame([(900, "x"), (901, ""), (902, None), (903, "Lone WORDS"), (903, "Lone WORDS")], "item_id long, text string"))
     got = Counter(map(tuple, decontamination.contamination(docs, items).collect()))
     want = brute_hits([tuple(r) for r in docs.collect()], [tuple(r) for r in items.collect()])
     assert got == want and sum(k[5] for k in want) > 3
-    blocks = list(decontamination.query_blocks(items, block=4000))
-    assert len(blocks) > 2
+    n, blocks = decontamination.query_blocks(items, block=4000)
+    assert n > 2
     index = decontamination.build_index(docs, 20_000)
-    assert Counter(map(tuple, decontamination.report(decontamination.search(index, blocks)).collect())) == want
-    clean = decontamination.decontaminate(docs, items)
-    assert Counter(map(tuple, clean.collect())) == Counter(tuple(r) for r in docs.collect() if not next(iter(brute_hits([tuple(r)], [tuple(x) for x in items.collect()])))[5])
+    assert Counter(map(tuple, decontamination.report(decontamination.search(index, n, blocks)).collect())) == want
+    left = Counter(tuple(r) for r in docs.collect() if not next(iter(brute_hits([tuple(r)], [tuple(x) for x in items.collect()])))[5])
+    assert Counter(map(tuple, decontamination.decontaminate(docs, items).collect())) == left
+    monkeypatch.setattr(decontamination.query_blocks, "__defaults__", (10, 4000))
+    assert Counter(map(tuple, decontamination.decontaminate(docs, items).collect())) == left
 
 
 def test_decontamination_of_empty_tables(spark):
