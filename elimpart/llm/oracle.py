@@ -8,12 +8,12 @@ g AS (SELECT r, i, word || chr(10) || lead(word, 1) OVER p || chr(10) || lead(wo
 t AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY r, g) AS n FROM g WHERE g IS NOT NULL) WHERE n > 1),
 p AS (SELECT r, count(DISTINCT i + k) AS n_repeat_words FROM t, (VALUES (0), (1), (2)) AS o(k) GROUP BY r),
 l AS (SELECT r, unnest(string_split(text, chr(10))) AS line FROM d),
-u AS (SELECT r, count(*) - count(DISTINCT line) AS n_dup_lines FROM l WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY r),
+u AS (SELECT r, count(*) AS n_lines, count(*) - count(DISTINCT line) AS n_dup_lines FROM l WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY r),
 f AS (SELECT d.doc_id, coalesce(c.n_words, 0) AS n_words, coalesce(c.word_chars, 0)::BIGINT AS word_chars, len(regexp_extract_all(d.text, '[#*$%&|<>]'))::BIGINT AS n_symbols,
-  coalesce(u.n_dup_lines, 0) AS n_dup_lines, coalesce(p.n_repeat_words, 0) AS n_repeat_words
+  coalesce(u.n_dup_lines, 0) AS n_dup_lines, coalesce(u.n_lines, 0) AS n_lines, coalesce(p.n_repeat_words, 0) AS n_repeat_words
   FROM d LEFT JOIN c USING (r) LEFT JOIN u USING (r) LEFT JOIN p USING (r))
-SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
-  NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words OR 100 * n_symbols > 10 * word_chars OR 4 * n_dup_lines > n_words OR word_chars > 20 * n_words OR word_chars < 2 * n_words) AS kept
+SELECT * EXCLUDE (n_lines), n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
+  NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words OR 100 * n_symbols > 10 * word_chars OR 100 * n_dup_lines > 30 * n_lines OR word_chars > 20 * n_words OR word_chars < 2 * n_words) AS kept
 FROM f
 """
 

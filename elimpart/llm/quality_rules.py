@@ -2,11 +2,12 @@
 
 Rules are conjunctive: a text is kept when none rejects it, so the verdict does not depend on the order, but the cost
 does. `plan` times every rule on a sample and counts what it rejects; rules then run by rejection per second, highest
-first, and each only on the texts that no earlier rule has rejected.
+first, and each only on the texts that no earlier rule has rejected. The sample is drawn row by row (a Bernoulli draw of
+SAMPLE rows on average, whole texts) and measured where it lies: each task sends one row a rule, however large the corpus.
 
 Defined cases: a null text counts as an empty one (no words, so the length rule rejects it); ties in the order are
 broken by rule name; repeated rows are judged each; an empty sample keeps the rules as given; an empty table gives no
-rows.
+rows; columns of docs that have the names of new ones are replaced.
 """
 
 from __future__ import annotations
@@ -24,8 +25,9 @@ from pyspark.sql import types as T
 from .storage import plus, without
 from .textbytes import LEAD, NONSPACE, Texts, chunks, mix, runs
 
-#: Rows of the sample on which `plan` times the rules.
-SAMPLE = 400
+#: Rows of the sample on which `plan` times the rules, on average; share of the texts left that a rule must reject
+#: before the rest is cut out anew (cutting costs a copy and the facts found so far).
+SAMPLE, WORTH = 400, 0.25
 
 _SYMBOL = np.isin(np.arange(256), np.frombuffer(b"#*$%&|<>", np.uint8))
 
@@ -70,12 +72,20 @@ class Facts:
         t = self.texts
         return t.total(_SYMBOL[t.bytes], t.off[:-1], t.off[1:])
 
-    def _n_dup_lines(self):
+    def _full_lines(self):
+        """Start, end and text of every line that holds a word."""
         t = self.texts
         starts, ends, first = t.lines()
         owner = np.repeat(np.arange(t.n), np.diff(first))
         full = t.total(NONSPACE[t.bytes], starts, ends) > 0
-        starts, ends, owner = starts[full], ends[full], owner[full]
+        return starts[full], ends[full], owner[full]
+
+    def _n_lines(self):
+        return np.bincount(self.full_lines[2], minlength=self.texts.n).astype(np.int64)
+
+    def _n_dup_lines(self):
+        t = self.texts
+        starts, ends, owner = self.full_lines
         code = repeated(owner, t.hashes(starts, ends, 0, True), t.hashes(starts, ends, 1, True))
         return np.bincount(owner[code == 2], minlength=t.n).astype(np.int64)
 
@@ -106,7 +116,7 @@ RULES = (
     Rule("few_words", lambda f: f.n_words < 50),
     Rule("repeated_windows", lambda f: 100 * f.n_repeat_words > 50 * f.n_words),
     Rule("many_symbols", lambda f: 100 * f.n_symbols > 10 * f.word_chars),
-    Rule("repeated_lines", lambda f: 4 * f.n_dup_lines > f.n_words),
+    Rule("repeated_lines", lambda f: 100 * f.n_dup_lines > 30 * f.n_lines),
     Rule("odd_word_length", lambda f: (f.word_chars > 20 * f.n_words) | (f.word_chars < 2 * f.n_words)),
 )
 
@@ -114,32 +124,38 @@ RULES = (
 def judge(texts: Texts, column: pa.Array, rules: tuple[Rule, ...]) -> np.ndarray:
     """Number of the first rule that rejects each text, -1 where all pass; later rules see only the rest."""
     out = np.full(texts.n, -1, np.int32)
-    left = np.arange(texts.n)
+    left, open_ = np.arange(texts.n), np.ones(texts.n, bool)
     facts = Facts(texts)
     for k, rule in enumerate(rules):
-        if not len(left):
+        if not open_.any():
             break
-        bad = np.broadcast_to(rule.test(facts), len(left))
+        bad = np.broadcast_to(rule.test(facts), len(left)) & open_
         out[left[bad]] = k
-        if bad.any():
-            left = left[~bad]
+        open_ &= ~bad
+        if open_.mean() <= 1 - WORTH and open_.any():
+            left, open_ = left[open_], np.ones(int(open_.sum()), bool)
             facts = Facts(Texts(column.take(pa.array(left))))
     return out
 
 
 def plan(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample: int = SAMPLE) -> list[dict]:
-    """Seconds a text and share rejected of every rule on the `sample` texts of least hashed doc_id, in the order to run."""
-    take = docs.select(F.xxhash64(F.col("doc_id").cast("string"), F.lit(7)).alias("h"), F.col("text").cast("string").alias("text"), F.octet_length("text").alias("n")).filter(F.coalesce("n", F.lit(0)) <= 1 << 20).orderBy("h", "n").limit(sample)
+    """Seconds a text and share rejected of every rule on about `sample` texts, in the order to run."""
+    total = docs.count()
+    take = docs.select(F.col("text").cast("string").alias("text"))
+    if total > sample:
+        take = take.sample(False, sample / total, 7)
 
     def measure(batches):
+        took, bad, n = np.zeros(len(rules)), np.zeros(len(rules), np.int64), 0
         for batch in batches:
-            texts = Texts(batch.column(batch.schema.get_field_index("text")))
-            took, bad = [], []
-            for rule in rules:
-                t = time.perf_counter()
-                bad.append(int(np.broadcast_to(rule.test(Facts(texts)), texts.n).sum()))
-                took.append(time.perf_counter() - t)
-            yield pa.RecordBatch.from_arrays([pa.array([r.name for r in rules]), pa.array(took), pa.array(bad, pa.int64()), pa.array([texts.n] * len(rules), pa.int64())], names=["rule", "s", "bad", "n"])
+            for _, texts in chunks(batch, "text"):
+                n += texts.n
+                for k, rule in enumerate(rules):
+                    t = time.perf_counter()
+                    bad[k] += int(np.broadcast_to(rule.test(Facts(texts)), texts.n).sum())
+                    took[k] += time.perf_counter() - t
+        if n:
+            yield pa.RecordBatch.from_arrays([pa.array([r.name for r in rules]), pa.array(took), pa.array(bad), pa.array([n] * len(rules), pa.int64())], names=["rule", "s", "bad", "n"])
 
     got = take.mapInArrow(measure, "rule string, s double, bad long, n long").groupBy("rule").agg(F.sum("s").alias("s"), F.sum("bad").alias("bad"), F.sum("n").alias("n")).collect()
     seen = {r["rule"]: r for r in got}
