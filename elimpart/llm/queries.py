@@ -64,11 +64,12 @@ def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix(_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "source")
+    return mixing.mix(_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "source", "slots")
 
 
 def op9_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return chat_tools.link(*chat_tools.turns_as_calls(_table(spark, sf_dir, "conversations")))
+    turns = _table(spark, sf_dir, "conversations")
+    return chat_tools.link(*chat_tools.turns_as_calls(turns)).unionByName(chat_tools.other_turns(turns))
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
