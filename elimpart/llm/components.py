@@ -10,12 +10,25 @@ from pyspark.sql import functions as F
 from .storage import forget, keep
 
 
+#: Links that a task holds at once; tasks that share the links of one node.
+HELD, SHARED = 1 << 21, 64
+
+
 def _stars(batches):
-    """The links of a task, replaced by one from each node to the least node that they reach within the task."""
-    parts = [b for b in batches if b.num_rows]
-    if not parts:
-        return
-    t = pa.Table.from_batches(parts)
+    """The links of a task, HELD at a time, replaced by one from each node to the least node that they reach among them."""
+    held, n = [], 0
+    for b in batches:
+        if b.num_rows:
+            held.append(b)
+            n += b.num_rows
+        if n >= HELD:
+            yield _star(pa.Table.from_batches(held))
+            held, n = [], 0
+    if held:
+        yield _star(pa.Table.from_batches(held))
+
+
+def _star(t: pa.Table) -> pa.RecordBatch:
     a, b = t.column("a").to_numpy(), t.column("b").to_numpy()
     name, at = np.unique(np.concatenate([a, b]), return_inverse=True)
     u, v = at[: len(a)], at[len(a) :]
@@ -30,17 +43,18 @@ def _stars(batches):
         np.minimum.at(new, top, new)
         top = new
     ok = top != np.arange(len(name))
-    yield pa.RecordBatch.from_arrays([pa.array(name[top[ok]]), pa.array(name[ok])], names=["a", "b"])
+    return pa.RecordBatch.from_arrays([pa.array(name[top[ok]]), pa.array(name[ok])], names=["a", "b"])
 
 
 def components(links: DataFrame) -> DataFrame:
     """node and root (the least node of its component) of every node in `links` (columns a, b).
 
-    Links first shrink to stars within tasks, dealt by either end. What is left is contracted by `contract`.
+    Links first shrink to stars within tasks, dealt by either end; the links of one node go to up to SHARED tasks. What
+    is left is contracted by `contract`.
     """
     links = links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b")
-    for end in ("b", "a"):
-        links = links.repartition(end).mapInArrow(_stars, "a long, b long")
+    for end, other in (("b", "a"), ("a", "b")):
+        links = links.repartition(F.col(end), F.pmod(F.xxhash64(other), F.lit(SHARED))).mapInArrow(_stars, "a long, b long")
     return contract(links)
 
 

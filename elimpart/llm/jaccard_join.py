@@ -22,7 +22,8 @@ hashes of their words.
 
 Defined cases: null, empty and wordless texts have an empty set and link with nothing; with fewer than 4 words the whole
 sequence is the one shingle; equal texts link; of repeated rows each is answered; a null doc_id takes part but never
-names a component unless all its documents have none; an empty table gives no rows. Other columns are not read.
+names a component unless all its documents have none; an empty table gives no rows. Other columns are not read by `join`
+and may be of any type and name in `one_of_each`.
 """
 
 from __future__ import annotations
@@ -46,6 +47,8 @@ SHINGLE, PERCENT = 4, 85
 RATIO, BINS, COARSE, PART = 1.5, 256, 64, 2 << 20
 #: Rows of a bucket that are compared at once; squared bucket sizes that are compared without further rounds; such rounds.
 BLOCK, FEW_PAIRS, ROUNDS = 4096, 2_000_000, 3
+#: Pairs of rows looked at in one step of a task.
+PAIRS = 1 << 18
 
 SETS = "doc_id long, n long, node long, twin long, bins binary"
 
@@ -222,18 +225,22 @@ def _wide_places(rows: DataFrame) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, wide: np.ndarray) -> DataFrame:
-    """key, node and looks (whether the set looks the key up) of every text; equal sets of a chunk give one row."""
+    """key, node and looks (whether the set looks the key up) of every text; equal sets of a task give their rows once."""
     shared = docs.sparkSession.sparkContext.broadcast(wide)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()  # a node a text of the task at most
         for batch in batches:
             for _, texts in chunks(batch, "text", PART):
                 sets = Sets(texts)
                 node, _ = sets.names()
-                _, lead = np.unique(node, return_index=True)
-                key, who, looks = Allocation(sets).rows(shared.value)
                 one = np.zeros(len(node), bool)
-                one[lead] = True
+                for i in np.unique(node, return_index=True)[1].tolist():
+                    one[i] = int(node[i]) not in seen
+                seen.update(node[one].tolist())
+                if not one.any():
+                    continue
+                key, who, looks = Allocation(sets).rows(shared.value)
                 ok = one[who]
                 yield pa.RecordBatch.from_arrays([pa.array(key[ok]), pa.array(node[who[ok]]), pa.array(looks[ok])], names=["key", "node", "looks"])
 
@@ -306,56 +313,80 @@ def _verified(pairs: DataFrame, built: DataFrame) -> DataFrame:
 _ROW = ["node", "looks", "n", "root", "bins", "side"]
 
 
-def _each_group(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple]:
-    """The rows of each run of equal first columns of sorted batches, as arrays."""
-    held: list[pa.RecordBatch] = []
+class _Rows:
+    """Rows of some whole buckets: those of bucket g are first[g]:first[g + 1]."""
 
-    def done():
-        t = pa.Table.from_batches(held)
+    def __init__(self, t: pa.Table, keys: int):
         get = lambda c: t.column(c).combine_chunks()
-        bins = np.frombuffer(b"".join(get("bins").to_pylist()), np.uint8).reshape(-1, BINS).astype(np.int16)
-        return get("node").to_numpy(), get("looks").to_numpy(zero_copy_only=False), get("n").to_numpy(), get("root").to_numpy(), bins, get("side").to_numpy()
-
+        cols = [t.column(i).to_numpy() for i in range(keys)]
+        edge = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0)) + 1
+        self.first = np.concatenate([[0], edge, [t.num_rows]])
+        self.group = np.repeat(np.arange(len(self.first) - 1), np.diff(self.first))
+        self.node, self.n, self.root = (get(c).to_numpy() for c in ("node", "n", "root"))
+        self.looks, self.side = get("looks").to_numpy(zero_copy_only=False), get("side").to_numpy()
+        bins = get("bins")
+        self.bins = np.frombuffer(bins.buffers()[2], np.uint8)[bins.offset * BINS : (bins.offset + len(bins)) * BINS].reshape(-1, BINS)
+        self.few = self.bins.reshape(len(self.bins), COARSE, -1).sum(2, dtype=np.int16)
+        # of two rows of different roots, one at least is not of its bucket's most frequent root
+        order = np.lexsort((self.root, self.group))
+        g, r = self.group[order], self.root[order]
+        lead = np.flatnonzero(np.concatenate([[True], (g[1:] != g[:-1]) | (r[1:] != r[:-1])]))
+        size = np.diff(np.append(lead, len(g)))
+        top = np.lexsort((-size, g[lead]))
+        top = top[np.concatenate([[True], np.diff(g[lead][top]) > 0])]
+        self.asks = self.root != r[lead[top]][self.group]
+
+    def pairs(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Asking rows, other rows of their buckets, and the bins' differences of the pairs that sizes, roots, sides, looks and bins leave possible."""
+        rows = np.flatnonzero(self.asks)
+        many = np.diff(self.first)[self.group[rows]]
+        upto = np.cumsum(many)
+        at = 0
+        while at < len(rows):
+            to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + PAIRS, "right")))
+            x = np.repeat(rows[at:to], many[at:to])
+            start = np.concatenate([[0], np.cumsum(many[at:to])[:-1]])
+            y = np.arange(len(x)) - np.repeat(start, many[at:to]) + self.first[self.group[x]]
+            yield self._possible(x, y)
+            at = to
+
+    def _possible(self, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        ok = (self.root[x] != self.root[y]) & (~self.asks[y] | (x < y))
+        x, y = x[ok], y[ok]
+        nx, ny = self.n[x], self.n[y]
+        ok = (self.looks[x] | self.looks[y]) & ((self.side[x] != self.side[y]) | (self.side[x] == 0)) & (np.minimum(nx, ny) * 100 >= np.maximum(nx, ny) * PERCENT)
+        x, y = x[ok], y[ok]
+        most = (self.n[x] + self.n[y]) * (100 - PERCENT) // (100 + PERCENT)
+        got = []
+        for a in range(0, len(x), 1 << 13):
+            u, v, w = (c[a : a + (1 << 13)] for c in (x, y, most))
+            near = np.abs(self.few[u] - self.few[v]).sum(1, dtype=np.int32) <= w
+            u, v, w = u[near], v[near], w[near]
+            p, q = self.bins[u], self.bins[v]
+            d = (np.maximum(p, q) - np.minimum(p, q)).sum(1, dtype=np.int32)
+            near = d <= w
+            got.append((u[near], v[near], d[near]))
+        return tuple(np.concatenate(c) for c in zip(*got)) if got else (x, y, np.zeros(0, np.int32))
+
+
+def _whole_buckets(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[_Rows]:
+    """Sorted batches as rows of whole buckets, named by the first `keys` columns."""
+    held: list[pa.RecordBatch] = []
     for batch in batches:
         if not batch.num_rows:
             continue
         cols = [batch.column(i).to_numpy() for i in range(keys)]
         edge = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0)) + 1
-        at = [0, *edge.tolist(), batch.num_rows]
-        for a, b in zip(at[:-1], at[1:], strict=True):
-            part = batch.slice(a, b - a)
-            if held and any(held[-1].column(i)[0].as_py() != part.column(i)[0].as_py() for i in range(keys)):
-                yield done()
-                held = []
-            held.append(part)
+        if held and any(held[-1].column(i)[0].as_py() != cols[i][0] for i in range(keys)):
+            yield _Rows(pa.Table.from_batches(held), keys)
+            held = []
+        if len(edge):
+            yield _Rows(pa.Table.from_batches([*held, batch.slice(0, int(edge[-1]))]), keys)
+            held = [batch.slice(int(edge[-1]))]
+        else:
+            held.append(batch)
     if held:
-        yield done()
-
-
-def _askers(root: np.ndarray) -> Iterator[np.ndarray]:
-    """The rows that are not of the group's most frequent root, in parts: every pair of two roots has one of them."""
-    name, at = np.unique(root, return_inverse=True)
-    rows = np.flatnonzero(at != np.bincount(at).argmax())
-    for a in range(0, len(rows), 256):
-        yield rows[a : a + 256]
-
-
-def _differences(node, looks, n, root, bins, side, rows: np.ndarray) -> np.ndarray:
-    """Bin differences of some rows of a group to all, very large where sizes, roots, sides or looks rule the pair out."""
-    most = (n[rows, None] + n[None, :]) * (100 - PERCENT) // (100 + PERCENT)
-    ok = (root[rows, None] != root[None, :]) & (looks[rows, None] | looks[None, :]) & ((side[rows, None] != side[None, :]) | (side[rows, None] == 0))
-    ok &= np.minimum(n[rows, None], n[None, :]) * 100 >= np.maximum(n[rows, None], n[None, :]) * PERCENT
-    few = bins.reshape(len(bins), COARSE, -1).sum(2, dtype=np.int16)
-    d = np.full(ok.shape, 1 << 30, np.int32)
-    i, j = np.nonzero(ok)
-    for at in range(0, len(i), 1 << 15):
-        x, y = i[at : at + (1 << 15)], j[at : at + (1 << 15)]
-        near = np.abs(few[rows[x]] - few[y]).sum(1, dtype=np.int32) <= most[x, y]
-        x, y = x[near], y[near]
-        exact = np.abs(bins[rows[x]] - bins[y]).sum(1, dtype=np.int32)
-        near = exact <= most[x, y]
-        d[x[near], y[near]] = exact[near]
-    return d
+        yield _Rows(pa.Table.from_batches(held), keys)
 
 
 def _nearest(rows: DataFrame, turn: int) -> DataFrame:
@@ -364,14 +395,14 @@ def _nearest(rows: DataFrame, turn: int) -> DataFrame:
     sorted_rows = rows.withColumn("block", block.cast("int")).withColumn("side", F.lit(0)).select("key", "block", *_ROW).repartition("key", "block").sortWithinPartitions("key", "block")
 
     def run(batches):
-        for g in _each_group(batches, 2):
-            node = g[0]
-            for rows in _askers(g[3]):
-                d = _differences(*g, rows)
-                best = d.argmin(1)
-                least = d[np.arange(len(d)), best]
-                ok = least < 1 << 30
-                yield pa.RecordBatch.from_arrays([pa.array(node[rows[ok]]), pa.array(node[best[ok]]), pa.array(least[ok])], names=["node", "other", "d"])
+        for g in _whole_buckets(batches, 2):
+            for x, y, d in g.pairs():
+                both = g.asks[y]
+                node, other, far = np.concatenate([g.node[x], g.node[y[both]]]), np.concatenate([g.node[y], g.node[x[both]]]), np.concatenate([d, d[both]])
+                order = np.lexsort((other, far, node))
+                node, other, far = node[order], other[order], far[order]
+                lead = np.concatenate([[True], node[1:] != node[:-1]]) if len(node) else np.zeros(0, bool)
+                yield pa.RecordBatch.from_arrays([pa.array(node[lead]), pa.array(other[lead]), pa.array(far[lead], pa.int32())], names=["node", "other", "d"])
 
     near = sorted_rows.mapInArrow(run, "node long, other long, d int").groupBy("node").agg(F.min(F.struct("d", "other")).alias("m"))
     return near.select(F.least("node", "m.other").alias("a"), F.greatest("node", "m.other").alias("b")).distinct()
@@ -385,16 +416,11 @@ def _every_pair(rows: DataFrame) -> DataFrame:
     own = own.select("key", F.least("block", "with").alias("low"), F.greatest("block", "with").alias("high"), *_ROW[:-1], F.when(F.col("block") == F.col("with"), 0).when(F.col("block") < F.col("with"), 1).otherwise(2).alias("side"))
 
     def run(batches):
-        for g in _each_group(batches, 3):
-            node, seen = g[0], []
-            for rows in _askers(g[3]):
-                i, j = np.nonzero(_differences(*g, rows) < 1 << 30)
-                a, b = node[rows[i]], node[j]
-                seen.append(np.stack([np.minimum(a, b), np.maximum(a, b)]))
-            if not seen:
-                continue
-            both = np.unique(np.concatenate(seen, 1), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
+        for g in _whole_buckets(batches, 3):
+            for x, y, _ in g.pairs():
+                a, b = g.node[x], g.node[y]
+                pair = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+                yield pa.RecordBatch.from_arrays([pa.array(pair[0]), pa.array(pair[1])], names=["a", "b"])
 
     return own.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(run, "a long, b long").distinct()
 
@@ -445,26 +471,33 @@ def join(docs: DataFrame) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """docs with one document of each component (that of least doc_id; of rows with one doc_id the least row), all columns unchanged.
+    """docs with one document of each component (that of least doc_id), all columns unchanged.
 
-    Null doc_ids come last. Only rows in groups are moved; documents of their own pass in the same join.
+    Null doc_ids come last; of rows with one doc_id the one of least text stays, and any one of those with equal texts.
+    Rows without a set pass by themselves; only rows in groups are gathered, in partial aggregates.
     """
     every, nodes = groups(docs)
     rooted = every.filter("n > 0").join(nodes, "node", "left").select("doc_id", "node", F.coalesce("root", "node").alias("root"))
     sizes = rooted.groupBy("root").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).filter("rows > 1")
-    doubled = keep(rooted.select("node", "root").distinct().join(sizes.select("root", "least"), "root").select(F.col("node").alias("__node"), F.col("root").alias("__root"), F.col("least").alias("__least")))
     names = docs.columns
+    taken = {c.lower() for c in names}
+    node, root, least, spread = (next(n for n in (f"{base}_{k}" for k in range(len(names) + 1)) if n not in taken) for base in ("node", "root", "least", "spread"))
+    doubled = keep(rooted.select("node", "root").distinct().join(sizes.select("root", "least"), "root").select(F.col("node").alias(node), F.col("root").alias(root), F.col("least").alias(least), F.lit(-1).alias(spread)))
 
     def tag(batches):
+        at = 0
         for batch in batches:
             for rows, texts in chunks(batch, "text", PART):
                 s = Sets(texts)
-                node = pa.array(s.names()[0], mask=s.size == 0)
-                yield pa.RecordBatch.from_arrays([*rows.columns, node], names=[*rows.schema.names, "__node"])
-
-    tagged = docs.mapInArrow(tag, plus(docs, __node=T.LongType()))
-    both = tagged.join(doubled.hint("merge"), "__node", "left")
-    alone = both.filter("__root is null").select(*[f"`{c}`" for c in names])
-    heads = both.filter(F.col("__root").isNotNull() & F.col("doc_id").cast("long").eqNullSafe(F.col("__least")))
-    kept = heads.groupBy("__root").agg(F.min(F.struct(*[F.col(f"`{c}`") for c in names])).alias("row")).select(*[F.col("row").getField(c).alias(c) for c in names])
+                none = s.size == 0  # rows without a set meet no group, and do not all share one key
+                name, where = np.where(none, 0, s.names()[0]), np.where(none, at + np.arange(texts.n), -1).astype(np.int32)
+                at = (at + texts.n) % (1 << 30)
+                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(name), pa.array(where)], names=[*rows.schema.names, node, spread])
+
+    tagged = docs.mapInArrow(tag, plus(docs, **{node: T.LongType(), spread: T.IntegerType()}))
+    both = tagged.join(doubled.hint("merge"), [node, spread], "left")
+    whole = [F.col(f"`{c}`") for c in names]
+    alone = both.filter(F.col(root).isNull()).select(*whole)
+    heads = both.filter(F.col(root).isNotNull() & F.col("doc_id").cast("long").eqNullSafe(F.col(least)))
+    kept = heads.groupBy(root).agg(F.min_by(F.struct(*whole), F.struct(F.col("text").cast("string"))).alias("row")).select(*[F.col("row").getField(c).alias(c) for c in names])
     return alone.unionByName(kept)
