@@ -120,8 +120,15 @@ def min_degree(lo: np.ndarray, hi: np.ndarray, n: int) -> np.ndarray:
     return np.array(out, np.int64)
 
 
+def ascending(parent: np.ndarray) -> None:
+    """Raises unless every parent comes after its children, so that all walks to a root end."""
+    if (parent >= len(parent)).any() or ((parent >= 0) & (parent <= np.arange(len(parent)))).any():
+        raise ValueError("a parent comes before its child in the order: no elimination forest")
+
+
 def root_paths(parent: np.ndarray) -> np.ndarray:
     """Vertices on the path from each vertex to its root, itself counted."""
+    ascending(parent)
     depth, up = np.ones(len(parent), np.int64), parent.copy()
     while True:  # doubling: depth counts the steps to `up`
         live = np.flatnonzero(up >= 0)
@@ -145,6 +152,7 @@ def subtree_sums(parent: np.ndarray, value: np.ndarray) -> np.ndarray:
 
 
 def roots(parent: np.ndarray) -> np.ndarray:
+    ascending(parent)
     up = np.where(parent >= 0, parent, np.arange(len(parent)))
     while True:
         more = up[up]
@@ -155,6 +163,7 @@ def roots(parent: np.ndarray) -> np.ndarray:
 
 def preorder(parent: np.ndarray, subt: np.ndarray) -> np.ndarray:
     """Number of each vertex in a walk that visits a vertex before its subtree, children by ascending rank."""
+    ascending(parent)
     n = len(parent)
     order = np.lexsort((np.arange(n), parent))
     size = subt[order]
@@ -223,25 +232,64 @@ def pack(weights: np.ndarray, k: int, limit: float, method: str = "ffd") -> np.n
     """Bin of each piece. Pieces come in a fixed order (heavier first, then by place); a piece that fits no bin goes to the lightest."""
     load = [0] * k
     out = np.zeros(len(weights), np.int64)
-    order = range(len(weights)) if method == "tree_order" else np.lexsort((np.arange(len(weights)), -weights)).tolist()
+    lightest = lambda: min(range(k), key=lambda j: (load[j], j))
+    order = np.arange(len(weights)) if method == "tree_order" else np.lexsort((np.arange(len(weights)), -weights))
+    if method != "tree_order":  # pieces of weight 0 come last and change no load
+        none = order[weights[order] == 0]
+        order = order[: len(order) - len(none)]
     at = 0
-    for i in order:
-        w = int(weights[i])
+    for i, w in zip(order.tolist(), weights[order].tolist(), strict=True):
         if method == "lpt":
-            b = min(range(k), key=lambda j: (load[j], j))
+            b = lightest()
         elif method == "tree_order":
             if load[at] + w > limit and load[at] and at + 1 < k:
                 at += 1
-            b = at if load[at] + w <= limit else min(range(k), key=lambda j: (load[j], j))
+            b = at if load[at] + w <= limit else lightest()
         else:
             b = next((j for j in range(k) if load[j] + w <= limit), None)
             if b is None:
-                b = min(range(k), key=lambda j: (load[j], j))
+                b = lightest()
         load[b] += w
         out[i] = b
+    if method != "tree_order" and len(none):
+        out[none] = next((j for j in range(k) if load[j] <= limit), lightest()) if method == "ffd" else lightest()
     return out
 
 
+def cut_and_pack(vid: np.ndarray, parent: np.ndarray, weight: np.ndarray, k: int, b: float, grain: int = 4, method: str = "ffd", finer: int = 7) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
+    """Top vertex of each vertex's piece, the pieces' tops by id, their parts, and the largest piece that was allowed.
+
+    The grain is doubled, `finer` times at most, until the parts weigh (1 + b) times their share at most; if they never
+    do, the grain with the lightest heaviest part counts.
+    """
+    share = weight.sum() / k
+    best = None
+    for turn in range(finer if k > 1 else 1):
+        limit = (1 + b) * share / (grain << turn if k > 1 else 1)
+        top = cut_forest(parent, weight, limit)
+        tops = np.flatnonzero(top == np.arange(len(parent)))
+        tops = tops[np.argsort(vid[tops], kind="stable")]
+        heavy = np.bincount(top, weights=weight, minlength=len(parent)).astype(np.int64)[tops]
+        part = pack(heavy, k, (1 + b) * share, method)
+        load = np.bincount(part, weights=heavy, minlength=k).max() if len(tops) else 0
+        if best is None or load < best[0]:
+            best = load, top, tops, part, limit
+        if load <= (1 + b) * share:
+            break
+    return best[1:]
+
+
+def pieces_of(parent: np.ndarray, part: np.ndarray) -> np.ndarray:
+    """Top vertex of the piece of each vertex: the tree falls apart where a vertex's part is not its parent's."""
+    ascending(parent)
+    up = np.where((parent < 0) | (part[parent] != part), np.arange(len(parent)), parent)
+    while True:
+        more = up[up]
+        if (more == up).all():
+            return up
+        up = more
+
+
 def adjacency(u: np.ndarray, v: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """Compressed rows of an undirected graph: offsets and neighbours, ascending within a row."""
     a, b = np.concatenate([u, v]), np.concatenate([v, u])
@@ -300,12 +348,13 @@ def betweenness(offsets: np.ndarray, near: np.ndarray, sources: Iterable[int]) -
     return out
 
 
-def tree_knapsack(parent: np.ndarray, cost: np.ndarray, limit: int) -> tuple[float, np.ndarray]:
-    """Cheapest cut of a forest into pieces of at most `limit` vertices for any edge costs: exact, for small trees.
+def tree_knapsack(parent: np.ndarray, cost: np.ndarray, limit: int, weight: np.ndarray | None = None) -> tuple[float, np.ndarray]:
+    """Cheapest cut of a forest into pieces of weight `limit` at most (1 a vertex if not given) for any edge costs: exact, for small trees.
 
-    best[v][s]: least cost below v with v's own piece of s vertices.
+    best[v][s]: least cost below v with v's own piece of weight s. A vertex heavier than the limit counts as the limit.
     """
     n = len(parent)
+    own = np.ones(n, np.int64) if weight is None else np.minimum(weight, limit).astype(np.int64)
     kids: list[list[int]] = [[] for _ in range(n)]
     for v in range(n):
         if parent[v] >= 0:
@@ -314,16 +363,15 @@ def tree_knapsack(parent: np.ndarray, cost: np.ndarray, limit: int) -> tuple[flo
     choice: list[list[np.ndarray]] = [[] for _ in range(n)]
     for v in range(n):
         table = np.full(limit + 1, np.inf)
-        table[1] = 0
+        table[own[v]] = 0
         for c in kids[v]:
             closed = best[c].min() + cost[c]
-            new, how = table + closed, np.zeros(limit + 1, np.int64)
-            for s in range(1, limit + 1):
-                if np.isfinite(best[c][s]):
-                    joined = np.full(limit + 1, np.inf)
-                    joined[s:] = table[: limit + 1 - s] + best[c][s]
-                    better = joined < new
-                    new[better], how[better] = joined[better], s
+            new, how = table + closed, np.full(limit + 1, -1, np.int64)
+            for s in np.flatnonzero(np.isfinite(best[c])).tolist():
+                joined = np.full(limit + 1, np.inf)
+                joined[s:] = table[: limit + 1 - s] + best[c][s]
+                better = joined < new
+                new[better], how[better] = joined[better], s
             table = new
             choice[v].append(how)
         best[v] = table
@@ -335,7 +383,7 @@ def tree_knapsack(parent: np.ndarray, cost: np.ndarray, limit: int) -> tuple[flo
         top[v] = piece
         for c, how in zip(reversed(kids[v]), reversed(choice[v]), strict=True):
             took = int(how[s])
-            if took:
+            if took >= 0:
                 stack.append((c, took, piece))
                 s -= took
             else:

@@ -2,18 +2,26 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import baselines as kernels
 from ..functions.kernels import adjacency
-from .order import ORDERS
-from .tree import _whole
+from ..storage import keep
+from .order import ORDERS, running_before
 
 EDGE_PARTS = "src long, dst long, part int"
+#: Edges of graphs that the serial baselines take: one task holds them.
+ONE_TASK_EDGES = 100_000_000
+
+
+def _whole(batches: Iterator[pd.DataFrame]) -> pd.DataFrame | None:
+    parts = [p for p in batches if len(p)]
+    return pd.concat(parts, ignore_index=True) if parts else None
 
 
 def hash_edges(graph: DataFrame, k: int, seed: int | None = None) -> DataFrame:
@@ -35,15 +43,10 @@ def hub_split(oriented: DataFrame, k: int, threshold: int) -> DataFrame:
 
 def sorted_chunks(oriented: DataFrame, order: DataFrame, k: int) -> DataFrame:
     """Vertices in order, cut where the running number of their edges to later ones passes a k-th: what a tree is on dense graphs."""
-    w = order.join(oriented.groupBy(F.col("lo").alias("vid")).agg(F.count("*").alias("w")), "vid").withColumn("block", F.col("measure"))
-    sums = w.groupBy("block").agg(F.sum("w").alias("s"))
-    every = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
-    total = sums.agg(F.sum("s").alias("total"))
-    before = sums.select("block", F.coalesce(F.sum("s").over(every), F.lit(0)).alias("before"))
-    inside = F.coalesce(F.sum("w").over(Window.partitionBy("block").orderBy("vid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    start = w.withColumn("inside", inside).join(before, "block").join(F.broadcast(total), F.lit(True))
-    part = F.floor((F.col("before") + F.col("inside")) * k / F.col("total")).cast("int")
-    parts = start.select(F.col("vid").alias("lo"), part.alias("part"))
+    w = keep(order.join(oriented.groupBy(F.col("lo").alias("vid")).agg(F.count("*").alias("w")), "vid"))
+    total = w.agg(F.coalesce(F.sum("w"), F.lit(0))).head()[0]
+    running = running_before(w, [], ["measure", "vid"], "w", "before")
+    parts = running.select(F.col("vid").alias("lo"), F.floor(F.col("before") * k / F.lit(max(total, 1))).cast("int").alias("part"))
     return oriented.join(parts, "lo").select(F.least("lo", "hi").alias("src"), F.greatest("lo", "hi").alias("dst"), "part")
 
 
@@ -109,18 +112,25 @@ def greedy_ingress(graph: DataFrame, k: int, streams: int = 1, order: str = "nat
 
 
 def multilevel(graph: DataFrame, k: int, b: float = 0.03, objective: str = "cut", seed: int = 3, weights: DataFrame | None = None) -> DataFrame:
-    """vid, part by coarsening, partitioning the core and refining; one task holds the graph. weights: vid, weight."""
-    spark = graph.sparkSession
-    named = None if weights is None else spark.sparkContext.broadcast(dict(weights.select("vid", "weight").toPandas().itertuples(index=False)))
+    """vid, part by coarsening, partitioning the core and refining; one task holds the graph. weights: vid, weight (1 if missing)."""
+    rows = graph.select("src", "dst", F.lit(None).cast("long").alias("weight"))
+    if weights is not None:  # the weights travel as rows of their own
+        rows = rows.unionByName(weights.select(F.col("vid").alias("src"), F.col("vid").alias("dst"), F.col("weight").cast("long")))
 
     def run(batches):
         pdf = _whole(batches)
         if pdf is None:
             return
+        heavy, pdf = pdf[pdf["weight"].notna()], pdf[pdf["weight"].isna()]
+        if not len(pdf):
+            return
         ids, u, v = _local(pdf)
-        w = None if named is None else np.array([named.value.get(int(x), 1) for x in ids])
+        w = np.ones(len(ids), np.int64)
+        at = np.searchsorted(ids, heavy["src"].to_numpy(np.int64))
+        known = np.flatnonzero(at < len(ids))
+        known = known[ids[at[known]] == heavy["src"].to_numpy(np.int64)[known]]
+        w[at[known]] = heavy["weight"].to_numpy(np.int64)[known]
         part = kernels.multilevel(u, v, len(ids), k, b, objective, w, seed)
         yield pd.DataFrame({"vid": ids, "part": part.astype(np.int32)})
 
-    assert TaskContext.get() is None
-    return graph.select("src", "dst").coalesce(1).sortWithinPartitions("src", "dst").mapInPandas(run, "vid long, part int")
+    return rows.coalesce(1).sortWithinPartitions("src", "dst").mapInPandas(run, "vid long, part int")

@@ -31,6 +31,23 @@ def ranked(df: DataFrame, by: list[str], name: str) -> DataFrame:
     return part.withColumn("__in", inside).join(F.broadcast(offsets), "__part").withColumn(name, (F.col("__offset") + F.col("__in")).cast("long")).drop("__part", "__in", "__offset")
 
 
+def running_before(df: DataFrame, by: list[str], order: list[str], value: str, name: str) -> DataFrame:
+    """df with the sum of `value` over the rows of the same group `by` that come earlier in the order (distinct within a group).
+
+    Ranges of (by, order), sums within each, and the sums of a group's earlier ranges: a group may span any number of them.
+    """
+    part = keep(df.repartitionByRange(*by, *order).withColumn("__range", F.spark_partition_id()))
+    before = Window.partitionBy(*by).orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
+    sums = part.groupBy(*by, "__range").agg(F.sum(value).alias("__sum"))
+    names = [f"__by{i}" for i in range(len(by))]
+    spans = sums.select(F.col("__range").alias("__of"), *[F.col(c).alias(n) for c, n in zip(by, names, strict=True)], F.sum("__sum").over(before).alias("__offset")).filter("__offset is not null")
+    inside = F.coalesce(F.sum(value).over(Window.partitionBy("__range", *by).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    match = F.col("__range") == F.col("__of")
+    for c, n in zip(by, names, strict=True):
+        match = match & F.col(c).eqNullSafe(F.col(n))
+    return part.withColumn("__inside", inside).join(spans, match, "left").withColumn(name, F.col("__inside") + F.coalesce("__offset", F.lit(0))).drop("__range", "__of", "__inside", "__offset", *names)
+
+
 def endpoints(graph: DataFrame) -> DataFrame:
     return graph.select(F.explode(F.array("src", "dst")).alias("vid"))
 
@@ -52,9 +69,14 @@ def natural_order(graph: DataFrame, vertices: DataFrame | None = None) -> DataFr
     return _all(endpoints(graph).distinct().select("vid", F.lit(0).cast("long").alias("measure")), vertices)
 
 
+def arithmetic_hash(text: Column) -> Column:
+    """60 bits of a text's md5 as a number: a hash that any SQL engine has."""
+    return F.conv(F.substring(F.md5(text.cast("binary")), 1, 15), 16, 10).cast("long")
+
+
 def random_order(graph: DataFrame, seed: int = 1, vertices: DataFrame | None = None) -> DataFrame:
     every = vertices.select("vid").distinct() if vertices is not None else endpoints(graph).distinct()
-    return every.select("vid", F.xxhash64("vid", F.lit(seed)).alias("measure"))
+    return every.select("vid", arithmetic_hash(F.concat_ws(":", F.lit(seed), "vid")).alias("measure"))
 
 
 def reverse(order: DataFrame) -> DataFrame:
@@ -81,12 +103,20 @@ def external_order(df: DataFrame, vid: str, measure: str) -> DataFrame:
     return out
 
 
+def total_report(order: DataFrame, vertices: DataFrame | None = None) -> DataFrame:
+    """One row: rows and distinct vertices of an order, rows with nulls, and how many of `vertices` it lacks."""
+    counts = order.agg(F.count("*").alias("rows"), F.count_distinct("vid").alias("vertices"), F.count_if(F.col("vid").isNull() | F.col("measure").isNull()).alias("nulls"))
+    if vertices is None:
+        return counts.withColumn("missing", F.lit(0).cast("long"))
+    return counts.join(F.broadcast(vertices.select("vid").distinct().join(order.select("vid"), "vid", "left_anti").agg(F.count("*").alias("missing"))), F.lit(True))
+
+
 def assert_total(order: DataFrame, vertices: DataFrame | None = None) -> None:
     """Raises unless every vertex has one place."""
-    n, distinct, nulls = order.agg(F.count("*"), F.count_distinct("vid"), F.count_if(F.col("vid").isNull() | F.col("measure").isNull())).head()
-    if n != distinct or nulls:
-        raise ValueError(f"{n} rows for {distinct} vertices, {nulls} of them null: no total order")
-    if vertices is not None and not vertices.select("vid").join(order, "vid", "left_anti").isEmpty():
+    r = total_report(order, vertices).head()
+    if r["rows"] != r["vertices"] or r["nulls"]:
+        raise ValueError(f"{r['rows']} rows for {r['vertices']} vertices, {r['nulls']} of them null: no total order")
+    if r["missing"]:
         raise ValueError("vertices are missing from the order")
 
 
@@ -133,17 +163,22 @@ def _measured(graph: DataFrame, ids: np.ndarray, measure: np.ndarray) -> DataFra
     return graph.sparkSession.createDataFrame(pd.DataFrame({"vid": ids.astype(np.int64), "measure": measure.astype(np.int64)}))
 
 
+def _thousandths(score: np.ndarray) -> np.ndarray:
+    """Whole thousandths, so that sums that differ in their last bits only give equal measures."""
+    return np.floor(score * 1e3 + 1e-3)
+
+
 def betweenness_order(graph: DataFrame) -> DataFrame:
     """Few shortest paths through a vertex first. Exact: a breadth-first search from every vertex."""
     ids, u, v = _small(graph)
-    return _measured(graph, ids, np.round(_by_source(graph, ids, u, v, np.arange(len(ids))) * 1e3))
+    return _measured(graph, ids, _thousandths(_by_source(graph, ids, u, v, np.arange(len(ids)))))
 
 
 def approx_betweenness_order(graph: DataFrame, pivots: int = 64, seed: int = 1, limit: int = 1_000_000) -> DataFrame:
     """As betweenness_order, from a seeded sample of sources."""
     ids, u, v = _small(graph, limit)
     pick = np.random.default_rng(seed).choice(len(ids), min(pivots, len(ids)), replace=False)
-    return _measured(graph, ids, np.round(_by_source(graph, ids, u, v, np.sort(pick)) * 1e3))
+    return _measured(graph, ids, _thousandths(_by_source(graph, ids, u, v, np.sort(pick))))
 
 
 def sequential_betweenness_order(graph: DataFrame, batch: int = 1) -> DataFrame:

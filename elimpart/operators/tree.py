@@ -8,57 +8,71 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import kernels
-from ..storage import keep
-from .order import orient
+from ..storage import forget, keep
+from .order import orient, running_before
 
-#: Edges in one task's memory; rows that one last task may merge; vertices that one task may annotate and cut.
+#: Edges in a task's memory at once; rows that one last task may merge; vertices that one task may annotate and cut;
+#: vertices of graphs that the construction with fill takes.
 MAX_EDGES_PER_TASK = 4_000_000
 SINGLE_TASK_ROWS = 20_000_000
 SINGLE_TASK_VERTICES = 20_000_000
+GAME_VERTICES = 20_000
 
 EDGES = "split int, lo long, lo_m long, hi long, hi_m long"
 _NAMES = ["split", "lo", "lo_m", "hi", "hi_m"]
 
 
-def _forest(table: pa.Table, split: int) -> Iterator[pa.RecordBatch]:
-    """The forest of one task's edges, as edges from child to parent with their measures."""
-    if not table.num_rows:
-        return
+def _forest(table: pa.Table) -> pa.Table:
+    """The forest of some edges, as edges from child to parent with their measures."""
     lo, lo_m, hi, hi_m = (table.column(c).to_numpy() for c in _NAMES[1:])
     n = len(lo)
     vid, m, rank = kernels.local_ranks(np.concatenate([lo, hi]), np.concatenate([lo_m, hi_m]))
     parent = kernels.eliminate(rank[:n], rank[n:], len(vid))
     child = np.flatnonzero(parent >= 0)
     up = parent[child]
-    for a in range(0, len(child), 1 << 16):
-        c, p = child[a : a + (1 << 16)], up[a : a + (1 << 16)]
-        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(c), split, np.int32)), pa.array(vid[c]), pa.array(m[c]), pa.array(vid[p]), pa.array(m[p])], names=_NAMES)
-
+    return pa.table([pa.array(vid[child]), pa.array(m[child]), pa.array(vid[up]), pa.array(m[up])], names=_NAMES[1:])
+
+
+def _reducer(limit: int):
+    """One forest of a task's edges. Working sets of `limit` edges are reduced one after another, each with the forest so far."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n, most = [], 0, limit
+        for batch in batches:
+            if batch.num_rows:
+                held.append(pa.Table.from_batches([batch]).select(_NAMES[1:]))
+                n += batch.num_rows
+            if n >= most:
+                held = [_forest(pa.concat_tables(held))]
+                n = held[0].num_rows
+                most = max(limit, 2 * n)
+        if not n:
+            return
+        out = _forest(pa.concat_tables(held))
+        split = TaskContext.get().partitionId()
+        for batch in out.to_batches(1 << 16):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(batch.num_rows, split, np.int32)), *batch.columns], names=_NAMES)
 
-def _reduce(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    parts = [b for b in batches if b.num_rows]
-    if parts:
-        yield from _forest(pa.Table.from_batches(parts).select(_NAMES[1:]), TaskContext.get().partitionId())
+    return run
 
 
-def map_trees(edges: DataFrame) -> DataFrame:
-    """One forest a partition of oriented edges; the partitions are the splits of the graph."""
-    return edges.select(F.lit(0).alias("split"), *_NAMES[1:]).mapInArrow(_reduce, EDGES)
+def map_trees(edges: DataFrame, max_edges_per_task: int = MAX_EDGES_PER_TASK) -> DataFrame:
+    """One forest a partition of oriented edges; the partitions are the splits of the graph, however large they are."""
+    return edges.select(F.lit(0).alias("split"), *_NAMES[1:]).mapInArrow(_reducer(max_edges_per_task), EDGES)
 
 
-def merge_trees(trees: DataFrame, splits: int, fan_in: int = 8) -> DataFrame:
-    """Rounds of joint reduction of `fan_in` splits each, down to one. Which forests meet does not matter for the result."""
+def merge_trees(trees: DataFrame, splits: int, fan_in: int = 8, max_edges_per_task: int = MAX_EDGES_PER_TASK) -> DataFrame:
+    """Rounds of joint reduction of `fan_in` splits each, down to one: block b of a round is its partition b."""
     while splits > 1:
         block = F.floor(F.col("split") / fan_in).cast("int")
         splits = -(-splits // fan_in)
-        trees = trees.repartition(splits, block).mapInArrow(_reduce, EDGES)
+        trees = trees.repartitionById(splits, block).mapInArrow(_reducer(max_edges_per_task), EDGES)
     return trees
 
 
@@ -77,37 +91,47 @@ def _parents(rows: DataFrame, order: DataFrame) -> DataFrame:
     return order.select("vid", "measure").join(rows.select(F.col("lo").alias("vid"), F.col("hi").alias("parent")), "vid", "left")
 
 
-def elimination_tree(graph: DataFrame, order: DataFrame, w: int | None = None, fan_in: int = 8, strategy: str = "kernel", split: str | None = None, max_edges_per_task: int = MAX_EDGES_PER_TASK, oriented: DataFrame | None = None) -> DataFrame:
+def elimination_tree(
+    graph: DataFrame, order: DataFrame, w: int | None = None, fan_in: int = 8, strategy: str = "auto", split: str | None = None, max_edges_per_task: int = MAX_EDGES_PER_TASK,
+    oriented: DataFrame | None = None, vertices: int | None = None, single: int = SINGLE_TASK_ROWS,
+) -> DataFrame:
     """The elimination tree of graph in the order, by one of four ways to the same tree.
 
-    kernel: a forest a split, merged in rounds to one task; hybrid: as long as the rows are too many for that, hashed by
-    earlier endpoint and reduced again, to the fixpoint if need be; rewrite: relational rounds, no kernel at all;
-    msf: Boruvka rounds to a spanning forest first. With w None the splits are the partitions as they lie.
+    kernel: a forest a split, merged in rounds to one task; hybrid: hashed by earlier endpoint and reduced again, to the
+    fixpoint if need be; rewrite: relational rounds, no kernel at all; msf: Boruvka rounds to a spanning forest first.
+    auto: kernel where the last merge has `single` rows at most, which the number of vertices bounds, else hybrid.
+    With w None the splits are the partitions as they lie; a task holds about max_edges_per_task edges at once.
     """
     edges = keep(orient(graph, order)) if oriented is None else oriented
     if strategy == "rewrite":
         return _parents(_rewrite(edges), order)
     if strategy == "msf":
         edges = spanning_edges(edges)
+    if strategy == "auto":
+        n = order.count() if vertices is None else vertices
+        strategy = "kernel" if fan_in * n <= single else "hybrid"
     if strategy == "hybrid":
-        return _parents(_hybrid(edges, w or 8), order)
+        return _parents(_hybrid(edges, w, single, max_edges_per_task), order)
     if split or w:
         edges = split_edges(edges, w or max(1, -(-edges.count() // max_edges_per_task)), split or "random")
-    trees = map_trees(edges)
+    trees = map_trees(edges, max_edges_per_task)
     n = w or max(1, trees.rdd.getNumPartitions())
-    return _parents(merge_trees(trees, n, fan_in), order)
+    return _parents(merge_trees(trees, n, fan_in, max_edges_per_task), order)
 
 
-def _hybrid(edges: DataFrame, w: int, single: int = SINGLE_TASK_ROWS, max_rounds: int = 1000) -> DataFrame:
+def _hybrid(edges: DataFrame, w: int | None, single: int = SINGLE_TASK_ROWS, max_edges_per_task: int = MAX_EDGES_PER_TASK, max_rounds: int = 1000) -> DataFrame:
     """A round by earlier endpoint leaves each such vertex one edge and hands the others upward; rows = distinct earlier endpoints means it is the tree."""
-    rows = keep(map_trees(edges.repartition(w, "lo")))
+    w = w or max(8, -(-edges.count() // max_edges_per_task))
+    rows = keep(map_trees(edges.repartition(w, "lo"), max_edges_per_task))
     for r in range(max_rounds):
         n, lower = rows.agg(F.count("*"), F.count_distinct("lo")).head()
         if n == lower:
             return rows
         if n <= single:
-            return merge_trees(rows, w)
-        rows = keep(rows.repartition(w, "lo" if r % 2 == 0 else "hi").mapInArrow(_reduce, EDGES))
+            return merge_trees(rows, w, max_edges_per_task=max_edges_per_task)
+        later = keep(rows.repartition(w, "lo" if r % 2 == 0 else "hi").mapInArrow(_reducer(max_edges_per_task), EDGES))
+        forget(rows)
+        rows = later
     raise RuntimeError("the reduction did not reach its fixpoint")
 
 
@@ -121,7 +145,9 @@ def _rewrite(edges: DataFrame, max_rounds: int = 100_000) -> DataFrame:
             return e
         both = e.join(least.select("lo", "p"), "lo")
         stay = (F.col("hi") == F.col("p.hi")) & (F.col("hi_m") == F.col("p.hi_m"))
-        e = keep(both.select(F.when(stay, F.col("lo")).otherwise(F.col("p.hi")).alias("lo"), F.when(stay, F.col("lo_m")).otherwise(F.col("p.hi_m")).alias("lo_m"), "hi", "hi_m").distinct())
+        later = keep(both.select(F.when(stay, F.col("lo")).otherwise(F.col("p.hi")).alias("lo"), F.when(stay, F.col("lo_m")).otherwise(F.col("p.hi_m")).alias("lo_m"), "hi", "hi_m").distinct())
+        forget(e)
+        e = later
     raise RuntimeError("the rewriting did not end")
 
 
@@ -154,8 +180,11 @@ def extend_tree(tree: DataFrame, new_edges: DataFrame, order: DataFrame, **optio
 
 
 def elimination_game(graph: DataFrame, order: DataFrame) -> tuple[DataFrame, DataFrame, int]:
-    """Tree, filled graph (src, dst, is_fill) and largest later neighbourhood, by the construction with fill; small graphs."""
+    """Tree, filled graph (src, dst, is_fill) and largest later neighbourhood, by the construction with fill; up to GAME_VERTICES."""
     spark = graph.sparkSession
+    n = order.count()
+    if n > GAME_VERTICES:
+        raise ValueError(f"{n} vertices are too many for the construction with fill")
     pdf = orient(graph, order).toPandas()
     o = order.toPandas()
     vid, m, rank = kernels.local_ranks(o["vid"].to_numpy(np.int64), o["measure"].to_numpy(np.int64))
@@ -172,68 +201,91 @@ def elimination_game(graph: DataFrame, order: DataFrame) -> tuple[DataFrame, Dat
 ANNOTATED = "vid long, measure long, parent long, weight long, supr long, subt long, subtree_weight long, root long, pre long"
 
 
-def edge_weights(tree: DataFrame, oriented: DataFrame) -> DataFrame:
-    """tree with weight, a vertex's number of edges to later vertices; the sum is the number of edges."""
-    return tree.join(oriented.groupBy(F.col("lo").alias("vid")).agg(F.count("*").alias("weight")), "vid", "left").withColumn("weight", F.coalesce("weight", F.lit(0)).cast("long"))
+def edge_weights(tree: DataFrame, oriented: DataFrame, end: str = "lo") -> DataFrame:
+    """tree with weight, a vertex's number of edges to later vertices (with end "hi": to earlier ones); the sum is the number of edges."""
+    return tree.join(oriented.groupBy(F.col(end).alias("vid")).agg(F.count("*").alias("weight")), "vid", "left").withColumn("weight", F.coalesce("weight", F.lit(0)).cast("long"))
 
 
-def _arrays(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """vid, measure, parent ranks and weight in rank order."""
-    order = np.lexsort((pdf["vid"], pdf["measure"]))
-    pdf = pdf.iloc[order]
-    vid = pdf["vid"].to_numpy(np.int64)
+def arrays(table: pa.Table, *more: str) -> tuple[np.ndarray, ...]:
+    """vid, parent ranks (-1 at roots) and further columns in rank order. Ids stay 64-bit integers throughout."""
+    vid, m = (table.column(c).to_numpy() for c in ("vid", "measure"))
+    order = np.lexsort((vid, m))
+    vid = vid[order]
+    up = table.column("parent").combine_chunks().take(pa.array(order))
+    none, up = up.is_null().to_numpy(zero_copy_only=False), up.fill_null(0).to_numpy()
     by = np.argsort(vid)
-    up = pdf["parent"]
-    at = np.searchsorted(vid[by], up.fillna(-1).to_numpy(np.int64))
-    parent = np.where(up.isna().to_numpy(), -1, by[np.minimum(at, len(vid) - 1)])
-    return vid, pdf["measure"].to_numpy(np.int64), parent, pdf["weight"].to_numpy(np.int64)
+    parent = by[np.minimum(np.searchsorted(vid[by], up), len(vid) - 1)] if len(vid) else np.zeros(0, np.int64)
+    if (vid[parent] != up)[~none].any():
+        raise ValueError("a parent is no vertex of the tree")
+    parent[none] = -1
+    kernels.ascending(parent)
+    return (vid, parent, *[table.column(c).to_numpy()[order] for c in more])
+
 
+def in_one_task(df: DataFrame, work, schema: str) -> DataFrame:
+    """work(table) -> table over all rows of df in one task; no rows give none."""
 
-def _whole(batches: Iterator[pd.DataFrame]) -> pd.DataFrame | None:
-    parts = [p for p in batches if len(p)]
-    return pd.concat(parts, ignore_index=True) if parts else None
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [b for b in batches if b.num_rows]
+        if parts:
+            yield from work(pa.Table.from_batches(parts)).to_batches(1 << 16)
 
+    return df.repartition(1).mapInArrow(run, schema)
 
-def annotate(tree: DataFrame, oriented: DataFrame | None = None, strategy: str = "kernel") -> DataFrame:
+
+def annotate(tree: DataFrame, oriented: DataFrame | None = None, strategy: str = "auto", vertices: int | None = None, single: int = SINGLE_TASK_VERTICES) -> DataFrame:
     """weight, supr (vertices to the root), subt (vertices below), subtree_weight, root and pre (walk number) of every vertex.
 
-    kernel: one pass over parent arrays in one task, up to SINGLE_TASK_VERTICES; doubling: about log(depth) joins, any size.
+    kernel: one pass over parent arrays in one task; doubling: about log(depth) joins, any size; auto: kernel for up to
+    `single` vertices.
     """
+    if strategy == "auto":
+        strategy = "kernel" if (tree.count() if vertices is None else vertices) <= single else "doubling"
     t = edge_weights(tree, oriented) if oriented is not None else tree.withColumn("weight", F.lit(0).cast("long"))
     if strategy == "doubling":
         return _doubling(t)
 
-    def run(batches):
-        pdf = _whole(batches)
-        if pdf is None:
-            return
-        vid, m, parent, weight = _arrays(pdf)
+    def work(table: pa.Table) -> pa.Table:
+        vid, parent, m, weight = arrays(table, "measure", "weight")
         subt = kernels.subtree_sums(parent, np.ones(len(vid), np.int64))
-        out = pd.DataFrame({"vid": vid, "measure": m, "parent": pd.array(np.where(parent >= 0, vid[parent], 0), "Int64"), "weight": weight, "supr": kernels.root_paths(parent), "subt": subt, "subtree_weight": kernels.subtree_sums(parent, weight), "root": vid[kernels.roots(parent)], "pre": kernels.preorder(parent, subt)})
-        out.loc[parent < 0, "parent"] = pd.NA
-        for a in range(0, len(out), 1 << 16):
-            yield out.iloc[a : a + (1 << 16)]
+        up = pa.array(vid[parent], mask=parent < 0)
+        return pa.table([vid, m, up, weight, kernels.root_paths(parent), subt, kernels.subtree_sums(parent, weight), vid[kernels.roots(parent)], kernels.preorder(parent, subt)], names=_ANNOTATED)
 
-    return t.repartition(1).mapInPandas(run, ANNOTATED)
+    return in_one_task(t.select("vid", "measure", "parent", "weight"), work, ANNOTATED)
+
+
+_ANNOTATED = [c.split()[0] for c in ANNOTATED.split(", ")]
 
 
 def _doubling(tree: DataFrame) -> DataFrame:
-    """Pointers jump twice as far each round; sums travel along to the ancestors they reach."""
-    jump = keep(tree.select("vid", "parent", F.col("parent").alias("up"), F.lit(1).cast("long").alias("supr"), F.col("vid").alias("root")))
+    """Pointers jump twice as far each round; sums travel along to the ancestors they reach. Vertices that have arrived move no more."""
+    jump = keep(tree.select("vid", F.col("parent").alias("up"), F.lit(1).cast("long").alias("supr"), F.col("vid").alias("root")))
     sums = keep(tree.select("vid", F.lit(1).cast("long").alias("subt"), F.col("weight").alias("subtree_weight")))
-    while not jump.filter("up is not null").isEmpty():
-        lift = jump.filter("up is not null").select("vid", F.col("up").alias("to")).join(sums, "vid").groupBy("to").agg(F.sum("subt").alias("s"), F.sum("subtree_weight").alias("w"))
-        sums = keep(sums.join(lift, sums["vid"] == lift["to"], "left").select("vid", (F.col("subt") + F.coalesce("s", F.lit(0))).alias("subt"), (F.col("subtree_weight") + F.coalesce("w", F.lit(0))).alias("subtree_weight")))
+    while True:
+        live = jump.filter("up is not null")
+        if live.isEmpty():
+            break
+        lift = live.select("vid", F.col("up").alias("to")).join(sums, "vid").groupBy("to").agg(F.sum("subt").alias("s"), F.sum("subtree_weight").alias("w"))
+        more = keep(sums.join(lift, sums["vid"] == lift["to"], "left").select("vid", (F.col("subt") + F.coalesce("s", F.lit(0))).alias("subt"), (F.col("subtree_weight") + F.coalesce("w", F.lit(0))).alias("subtree_weight")))
         far = jump.select(F.col("vid").alias("up"), F.col("up").alias("further"), F.col("supr").alias("more"), F.col("root").alias("top"))
-        jump = keep(jump.join(far, "up", "left").select("vid", "parent", F.col("further").alias("up"), (F.col("supr") + F.coalesce("more", F.lit(0))).alias("supr"), F.coalesce("top", "root").alias("root")))
+        moved = live.join(far, "up").select("vid", F.col("further").alias("up"), (F.col("supr") + F.col("more")).alias("supr"), F.col("top").alias("root"))
+        later = keep(jump.filter("up is null").unionByName(moved))
+        forget(sums, jump)
+        sums, jump = more, later
     both = keep(tree.join(jump.select("vid", "supr", "root"), "vid").join(sums, "vid"))
-    before = Window.partitionBy("parent").orderBy("measure", "vid").rowsBetween(Window.unboundedPreceding, -1)
-    step = both.filter("parent is not null").select("vid", "parent", (F.coalesce(F.sum("subt").over(before), F.lit(0)) + 1).alias("pre"))
-    tops = both.filter("parent is null").select("vid", "parent", F.coalesce(F.sum("subt").over(Window.orderBy("measure", "vid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("pre"))
-    walk = keep(step.unionByName(tops).withColumnRenamed("parent", "up"))
-    while not walk.filter("up is not null").isEmpty():
-        walk = keep(walk.join(walk.select(F.col("vid").alias("up"), F.col("up").alias("further"), F.col("pre").alias("more")), "up", "left").select("vid", F.col("further").alias("up"), (F.col("pre") + F.coalesce("more", F.lit(0))).alias("pre")))
-    return both.join(walk.select("vid", "pre"), "vid").select("vid", "measure", "parent", "weight", "supr", "subt", "subtree_weight", "root", "pre")
+    forget(sums, jump)
+    # a vertex's walk number is its parent's, one more, and the sizes of the siblings before it
+    steps = running_before(both.select("vid", F.col("parent").alias("up"), "measure", "subt"), ["up"], ["measure", "vid"], "subt", "earlier")
+    walk = keep(steps.select("vid", "up", (F.col("earlier") + F.when(F.col("up").isNull(), 0).otherwise(1)).alias("pre")))
+    while True:
+        live = walk.filter("up is not null")
+        if live.isEmpty():
+            break
+        far = walk.select(F.col("vid").alias("up"), F.col("up").alias("further"), F.col("pre").alias("more"))
+        later = keep(walk.filter("up is null").unionByName(live.join(far, "up").select("vid", F.col("further").alias("up"), (F.col("pre") + F.col("more")).alias("pre"))))
+        forget(walk)
+        walk = later
+    return both.join(walk.select("vid", "pre"), "vid").select(*_ANNOTATED)
 
 
 def tree_depth(annotated: DataFrame) -> DataFrame:
@@ -271,8 +323,13 @@ def check_elimination(annotated: DataFrame, graph: DataFrame) -> DataFrame:
 
 
 def check_siblings(annotated: DataFrame, graph: DataFrame) -> DataFrame:
-    """Edges between the subtrees of two children of one vertex: those are the edges that check_elimination reports."""
-    return check_elimination(annotated, graph)
+    """src, dst, z of the edges that join the subtrees of two children of one vertex z, the lowest that both ends hang on."""
+    bad = check_elimination(annotated, graph)
+    t = annotated.select("vid", "pre", "root")
+    ends = bad.join(t.select(F.col("vid").alias("src"), F.col("pre").alias("a"), F.col("root").alias("ra")), "src").join(t.select(F.col("vid").alias("dst"), F.col("pre").alias("b"), F.col("root").alias("rb")), "dst").filter("ra = rb")
+    over = annotated.select(F.col("vid").alias("z"), F.col("root").alias("ra"), F.col("pre").alias("from"), (F.col("pre") + F.col("subt")).alias("to"), "supr")
+    both = (F.col("a") >= F.col("from")) & (F.col("a") < F.col("to")) & (F.col("b") >= F.col("from")) & (F.col("b") < F.col("to"))
+    return ends.join(over, "ra").filter(both).groupBy("src", "dst").agg(F.max_by("z", "supr").alias("z"))
 
 
 def check_order(tree: DataFrame, order: DataFrame) -> DataFrame:

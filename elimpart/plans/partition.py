@@ -8,8 +8,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import baselines, cut, metrics, order as orders, tree as trees
-from ..storage import keep
+from ..operators import cut, metrics, order as orders, tree as trees
+from ..storage import forget, keep
 
 #: Pieces a part, on average: finer pieces pack within the balance.
 GRAIN = 4
@@ -30,15 +30,16 @@ class Prepared:
 
 @dataclass
 class Partition:
-    """parts: src, dst, part (or vid, part); pieces: piece, weight, vertices, cost, oversized."""
+    """parts: src, dst, part (or vid, part); pieces: piece, weight, vertices, cost, oversized; vertices: vid, piece, part."""
 
     parts: DataFrame
     pieces: DataFrame
     prepared: Prepared
+    vertices: DataFrame
     seconds: dict = field(default_factory=dict)
 
 
-def prepare(graph: DataFrame, order: str | DataFrame = "degree", vertices: DataFrame | None = None, strategy: str = "kernel", w: int | None = None, annotation: str = "kernel", **options) -> Prepared:
+def prepare(graph: DataFrame, order: str | DataFrame = "degree", vertices: DataFrame | None = None, strategy: str = "auto", w: int | None = None, annotation: str = "auto", **options) -> Prepared:
     """The part of the work that does not depend on the number of parts. Phases are cut by tables in the shared folder, and timed."""
     seconds, at = {}, time.perf_counter()
 
@@ -51,27 +52,65 @@ def prepare(graph: DataFrame, order: str | DataFrame = "degree", vertices: DataF
     o = keep(orders.degree_order(g, vertices) if order == "degree" else orders.ORDERS[order](g) if isinstance(order, str) else order)
     lap("sort")
     e = keep(orders.orient(g, o))
+    n, m = o.count(), e.count()
     lap("orient")
-    t = keep(trees.elimination_tree(g, o, w=w, strategy=strategy, oriented=e, **options))
+    t = keep(trees.elimination_tree(g, o, w=w, strategy=strategy, oriented=e, vertices=n, **options))
     lap("tree")
-    a = keep(trees.annotate(t, e, annotation))
+    a = keep(trees.annotate(t, e, annotation, vertices=n))
+    forget(t)
     lap("annotate")
-    return Prepared(g, o, e, a, e.count(), a.count(), seconds)
+    return Prepared(g, o, e, a, m, n, seconds)
 
 
-def partition_prepared(p: Prepared, k: int, b: float = 0.03, grain: int = GRAIN, method: str = "ffd", mode: str = "lower", cut_strategy: str = "kernel") -> Partition:
-    """Edge partition in k parts from a prepared tree."""
+def partition_prepared(p: Prepared, k: int, b: float = 0.03, grain: int = GRAIN, method: str = "ffd", mode: str = "lower", cut_strategy: str = "auto", cut_weight: str = "edges") -> Partition:
+    """Edge partition in k parts from a prepared tree.
+
+    mode "lower": an edge goes with its earlier end, pieces are cut as late as their weight allows; "higher": with its later end,
+    which needs cuts for costs that rise toward the root. cut_strategy auto: the whole tree in a task for up to
+    SINGLE_TASK_VERTICES, else its skeleton; either makes pieces finer until the parts keep within (1 + b) times their share.
+    """
     at = time.perf_counter()
-    limit = cut.max_piece_weight(p.edges, k, b, grain if k > 1 else 1)
-    pieces = keep(cut.cut_tree(p.annotated, limit, strategy=cut_strategy))
-    table = keep(cut.piece_table(pieces, p.annotated, limit))
-    parts = cut.translate_edges(p.oriented, cut.vertex_parts(pieces, cut.pack(table, k, b, method)), mode)
-    return Partition(parts, table, p, {"cut": time.perf_counter() - at})
+    if cut_strategy == "auto":
+        cut_strategy = "kernel" if p.vertices <= trees.SINGLE_TASK_VERTICES else "skeleton"
+    if mode == "higher":
+        later = trees.edge_weights(p.annotated.drop("weight"), p.oriented, "hi")
+        done = keep(cut.objective_cut(later, k, b, "higher", method if method in ("knapsack", "multilevel") else "auto", grain, p.vertices))
+    elif cut_strategy == "kernel":
+        done = keep(cut.cut_and_pack(p.annotated, k, b, grain, method, cut_weight))
+    else:
+        done = _by_skeleton(p, k, b, grain, method, cut_weight)
+    parts = cut.translate_edges(p.oriented, done.select("vid", "part"), mode)
+    return Partition(parts, cut.pieces_from_cut(done), p, done.select("vid", "piece", "part"), {"cut": time.perf_counter() - at})
+
+
+def _by_skeleton(p: Prepared, k: int, b: float, grain: int, method: str, weight: str, finer: int = 7) -> DataFrame:
+    """As cut_and_pack, for trees that no task holds: cut by skeleton, pieces packed by the driver."""
+    total, best = p.edges if weight == "edges" else p.vertices, None
+    a = p.annotated if weight == "edges" else p.annotated.withColumn("weight", F.lit(1).cast("long"))
+    for turn in range(finer if k > 1 else 1):
+        limit = cut.max_piece_weight(total, k, b, grain << turn if k > 1 else 1)
+        pieces = keep(cut.cut_tree(p.annotated, limit, weight, "skeleton"))
+        table = keep(cut.piece_table(pieces, a, limit))
+        packed = keep(cut.pack(table, k, b, method))
+        load = table.join(packed, "piece").groupBy("part").agg(F.sum("weight").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0))).head()[0]
+        if best is None or load < best[0]:
+            forget(*(best[1:] if best else ()))
+            best = load, pieces, table, packed
+        else:
+            forget(pieces, table, packed)
+        if load <= (1 + b) * total / k:
+            break
+    _, pieces, table, packed = best
+    tops = table.join(packed, "piece").select(F.col("piece").alias("vid"), "part", "weight", "vertices", "cost", "oversized")
+    parts = cut.vertex_parts(pieces, packed).withColumnRenamed("part", "of")
+    done = keep(pieces.join(parts, "vid").join(tops.drop("part"), "vid", "left").select("vid", "piece", F.col("of").alias("part"), "weight", "vertices", "cost", "oversized"))
+    forget(pieces, table, packed)
+    return done
 
 
 def partition_edges(graph: DataFrame, k: int, b: float = 0.03, order: str | DataFrame = "degree", **options) -> Partition:
-    """The flagship: every edge to one of k parts of at most (1 + b) times their share."""
-    own = {n: options.pop(n) for n in ("grain", "method", "mode", "cut_strategy") if n in options}
+    """The flagship: every edge to one of k parts of at most (1 + b) times their share, unless one vertex's edges weigh more."""
+    own = {n: options.pop(n) for n in ("grain", "method", "mode", "cut_strategy", "cut_weight") if n in options}
     return partition_prepared(prepare(graph, order, **options), k, b, **own)
 
 
@@ -81,18 +120,11 @@ def partition_many(graph: DataFrame, ks: list[int], **options) -> dict[int, Part
     return {k: partition_prepared(p, k) for k in ks}
 
 
-def partition_vertices(graph: DataFrame, k: int, b: float = 0.03, order: str | DataFrame = "degree", method: str = "multilevel", **options) -> Partition:
-    """Every vertex to one of k parts, by a multilevel partition of the tree or by its cheapest exact cut (small trees)."""
+def partition_vertices(graph: DataFrame, k: int, b: float = 0.03, order: str | DataFrame = "degree", method: str = "auto", **options) -> Partition:
+    """Every vertex to one of k parts: the tree cut at the least cost of |subt| + |supr| a cut, exactly or by levels."""
     p = prepare(graph, order, **options)
-    if method == "knapsack":
-        pieces, _ = cut.knapsack_cut(p.annotated, max(1, int((1 + b) * p.vertices / k)))
-        table = keep(cut.piece_table(pieces, p.annotated))
-        return Partition(cut.vertex_parts(pieces, cut.pack(table, k, b, size="vertices")), table, p)
-    links = p.annotated.filter("parent is not null").select(F.least("vid", "parent").alias("src"), F.greatest("vid", "parent").alias("dst"))
-    parts = baselines.multilevel(links, k, b)
-    alone = p.annotated.join(parts, "vid", "left_anti").select("vid", F.pmod(F.xxhash64("vid"), F.lit(k)).cast("int").alias("part"))
-    pieces = p.annotated.select("vid", F.col("root").alias("piece"))
-    return Partition(parts.unionByName(alone), cut.piece_table(pieces, p.annotated), p)
+    done = keep(cut.objective_cut(p.annotated.withColumn("weight", F.lit(1).cast("long")), k, b, "vertex", method, vertices=p.vertices))
+    return Partition(cut.translate_vertices(done), cut.pieces_from_cut(done), p, done.select("vid", "piece", "part"))
 
 
 def measures(p: Partition, k: int) -> DataFrame:
