@@ -259,26 +259,56 @@ def pack(weights: np.ndarray, k: int, limit: float, method: str = "ffd") -> np.n
 def cut_and_pack(vid: np.ndarray, parent: np.ndarray, weight: np.ndarray, k: int, b: float, grain: int = 4, method: str = "ffd", finer: int = 7) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
     """Top vertex of each vertex's piece, the pieces' tops by id, their parts, and the largest piece that was allowed.
 
-    The grain is doubled, `finer` times at most, until the parts weigh (1 + b) times their share at most; if they never
-    do, the grain with the lightest heaviest part counts.
+    The grain is doubled, `finer` times at most, until the parts weigh (1 + b) times their share at most. If they never
+    do, the same with each piece going to the lightest part, then swaps out of the heaviest; the lightest result counts.
     """
     share = weight.sum() / k
+    cap = (1 + b) * share
     best = None
-    for turn in range(finer if k > 1 else 1):
-        limit = (1 + b) * share / (grain << turn if k > 1 else 1)
-        top = cut_forest(parent, weight, limit)
-        tops = np.flatnonzero(top == np.arange(len(parent)))
-        tops = tops[np.argsort(vid[tops], kind="stable")]
-        heavy = np.bincount(top, weights=weight, minlength=len(parent)).astype(np.int64)[tops]
-        part = pack(heavy, k, (1 + b) * share, method)
-        load = np.bincount(part, weights=heavy, minlength=k).max() if len(tops) else 0
-        if best is None or load < best[0]:
-            best = load, top, tops, part, limit
-        if load <= (1 + b) * share:
-            break
+    for how in (method, "lpt", "swap"):
+        for turn in range(finer if k > 1 else 1):
+            limit = cap / (grain << turn if k > 1 else 1)
+            top = cut_forest(parent, weight, limit)
+            tops = np.flatnonzero(top == np.arange(len(parent)))
+            tops = tops[np.argsort(vid[tops], kind="stable")]
+            heavy = np.bincount(top, weights=weight, minlength=len(parent)).astype(np.int64)[tops]
+            part = pack(heavy, k, cap, "lpt" if how == "swap" else how)
+            if how == "swap":
+                part = swap_out(heavy, part, k, cap)
+            load = np.bincount(part, weights=heavy, minlength=k).max() if len(tops) else 0
+            if best is None or load < best[0]:
+                best = load, top, tops, part, limit
+            if load <= cap or k == 1:
+                return best[1:]
     return best[1:]
 
 
+def swap_out(weights: np.ndarray, part: np.ndarray, k: int, limit: float, rounds: int = 200, most: int = 4_000_000) -> np.ndarray:
+    """Pieces of the heaviest bin change places with lighter ones (or with none) of other bins that stay within the limit."""
+    part = part.copy()
+    load = np.bincount(part, weights=weights, minlength=k).astype(np.int64)
+    for _ in range(rounds):
+        p = int(load.argmax())
+        mine, others = np.flatnonzero(part == p), np.flatnonzero(part != p)
+        if load[p] <= limit or len(mine) * (len(others) + k) > most:
+            break
+        # a change takes `less` from p and gives it to the other bin
+        less = weights[mine][:, None] - np.concatenate([weights[others], np.zeros(k, np.int64)])[None, :]
+        bins = np.concatenate([part[others], np.arange(k)])
+        ok = (less > 0) & (load[bins][None, :] + less < load[p]) & (bins != p)[None, :]
+        if not ok.any():
+            break
+        gain = np.where(ok, np.maximum(load[p] - less, load[bins][None, :] + less), np.iinfo(np.int64).max)
+        i, j = np.unravel_index(int(gain.argmin()), gain.shape)
+        q = int(bins[j])
+        load[p] -= less[i, j]
+        load[q] += less[i, j]
+        part[mine[i]] = q
+        if j < len(others):
+            part[others[j]] = p
+    return part
+
+
 def pieces_of(parent: np.ndarray, part: np.ndarray) -> np.ndarray:
     """Top vertex of the piece of each vertex: the tree falls apart where a vertex's part is not its parent's."""
     ascending(parent)

@@ -2,17 +2,18 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import baselines as kernels
 from ..functions.kernels import adjacency
 from ..storage import keep
-from .order import ORDERS, running_before
+from .order import ORDERS, arithmetic_hash, running_before
 
 EDGE_PARTS = "src long, dst long, part int"
 #: Edges of graphs that the serial baselines take: one task holds them.
@@ -55,7 +56,7 @@ def _in_order(graph: DataFrame, order: str, seed: int = 1) -> DataFrame:
     if order == "natural":
         return graph.select("src", "dst", F.struct(F.lit(0).cast("long"), F.col("src"), F.col("dst")).alias("seq"))
     if order == "random":
-        return graph.select("src", "dst", F.struct(F.xxhash64("src", "dst", F.lit(seed)), F.col("src"), F.col("dst")).alias("seq"))
+        return graph.select("src", "dst", F.struct(arithmetic_hash(F.concat_ws(":", F.lit(seed), "src", "dst")), F.col("src"), F.col("dst")).alias("seq"))
     o = ORDERS[order](graph).select(F.col("vid").alias("src"), "measure")
     return graph.join(o, "src").select("src", "dst", F.struct("measure", "src", "dst").alias("seq"))
 
@@ -78,7 +79,8 @@ def stream_vertices(graph: DataFrame, k: int, order: str = "natural", gamma: flo
         ids, u, v = _local(pdf)
         n = len(ids)
         degree = np.bincount(np.concatenate([u, v]), minlength=n)
-        sequence = {"natural": np.arange(n), "random": np.random.default_rng(seed).permutation(n), "degree": np.lexsort((np.arange(n), degree)), "reverse_degree": np.lexsort((np.arange(n), -degree))}[order]
+        shuffled = [int(hashlib.md5(f"{seed}:{x}".encode()).hexdigest()[:15], 16) for x in ids.tolist()] if order == "random" else degree
+        sequence = {"natural": np.arange(n), "random": np.lexsort((np.arange(n), shuffled)), "degree": np.lexsort((np.arange(n), degree)), "reverse_degree": np.lexsort((np.arange(n), -degree))}[order]
         part = kernels.stream_vertices(*adjacency(u, v, n), k, sequence, gamma, slack, objective)
         yield pd.DataFrame({"vid": ids, "part": part.astype(np.int32)})
 

@@ -79,9 +79,9 @@ def tree_stats(annotated: DataFrame) -> DataFrame:
     return annotated.agg(F.count("*").alias("vertices"), F.count_if(F.col("parent").isNull()).alias("trees"), F.max("supr").alias("depth"))
 
 
-def split_profile(edges: DataFrame) -> DataFrame:
-    """split, edges, vertices of every partition of an edge table."""
-    e = edges.withColumn("split", F.spark_partition_id())
+def split_profile(edges: DataFrame, split=None) -> DataFrame:
+    """split, edges, vertices of every split: a column, or the partitions of the edge table."""
+    e = edges.withColumn("split", F.spark_partition_id() if split is None else split)
     return e.select("split", F.explode(F.array("src", "dst")).alias("vid")).groupBy("split").agg((F.count("*") / 2).cast("long").alias("edges"), F.count_distinct("vid").alias("vertices"))
 
 
@@ -97,6 +97,14 @@ def predict_cost(n: int, m: int, w: int, n_split: int | None = None, alpha: floa
     return n_split + alpha * m / w + math.log2(max(w, 1)) * (n + alpha * n)
 
 
+def bound_report(edge_parts: DataFrame, pieces_table: DataFrame, annotated: DataFrame) -> DataFrame:
+    """volume, bound, their ratio (tightness), and the coarse bound pieces * depth."""
+    one = edge_volume(edge_parts)
+    for other in (volume_bound(pieces_table), piece_stats(pieces_table).select("pieces"), annotated.agg(F.max("supr").alias("depth"))):
+        one = one.join(F.broadcast(other), F.lit(True))
+    return one.select("volume", "bound", F.round(F.col("volume") / F.greatest("bound", F.lit(1)), 6).alias("tightness"), (F.col("pieces") * F.col("depth")).alias("coarse"))
+
+
 def split_invariance(one: DataFrame, other: DataFrame) -> DataFrame:
     """Rows in which two trees differ, counted both ways."""
     a, b = one.select("vid", "parent"), other.select("vid", "parent")

@@ -36,10 +36,10 @@ EDGES = {
 }
 
 
-def tree_ctes(name: str) -> str:
+def tree_ctes(name: str, measure: str = "count(*)") -> str:
     """e edges, d degrees, t tree (vid, measure, parent, k rank, p parent's rank): parents are the least later ranks that a walk through earlier ones reaches."""
     return f"""WITH RECURSIVE e AS MATERIALIZED ({EDGES[name]}),
-d AS MATERIALIZED (SELECT vid, count(*) AS measure, row_number() OVER (ORDER BY count(*), vid) AS k FROM (SELECT src AS vid FROM e UNION ALL SELECT dst FROM e) GROUP BY vid),
+d AS MATERIALIZED (SELECT vid, measure, row_number() OVER (ORDER BY measure, vid) AS k FROM (SELECT vid, ({measure})::BIGINT AS measure FROM (SELECT src AS vid FROM e UNION ALL SELECT dst FROM e) GROUP BY vid)),
 a AS MATERIALIZED (SELECT x.k AS u, y.k AS v FROM e JOIN d x ON src = x.vid JOIN d y ON dst = y.vid UNION ALL SELECT y.k, x.k FROM e JOIN d x ON src = x.vid JOIN d y ON dst = y.vid),
 reach AS (SELECT k AS x, k AS w FROM d UNION SELECT reach.x, a.v FROM reach JOIN a ON reach.w = a.u WHERE reach.w <= reach.x),
 t AS MATERIALIZED (SELECT d.vid, d.measure, z.vid AS parent, d.k, z.k AS p FROM d LEFT JOIN (SELECT x, min(w) AS p FROM reach WHERE w > x GROUP BY x) g ON g.x = d.k LEFT JOIN d z ON z.k = g.p)"""

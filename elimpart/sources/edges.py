@@ -12,6 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.order import ranked
 from .tables import canonical_edges
 
 RECORD = 12
@@ -81,6 +82,58 @@ def read_packed_edges(spark: SparkSession, paths: str | list[str]) -> DataFrame:
     return canonical_edges(files.mapInArrow(get, "a long, b long"), F.col("a"), F.col("b"))
 
 
+def write_packed_tree(tree: DataFrame, path: str) -> DataFrame:
+    """A tree as an array of parents: 8 bytes a vertex in rank order, the parent's rank or -1; path, first rank and vertices of each file."""
+    place = ranked(tree.select("vid", "measure", "parent"), ["measure", "vid"], "rank")
+    up = place.select(F.col("vid").alias("parent"), F.col("rank").alias("up"))
+    rows = place.join(up, "parent", "left").select("rank", F.coalesce("up", F.lit(-1)).cast("long").alias("up"))
+
+    def put(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyarrow import fs
+
+        t = pa.Table.from_batches(list(batches), pa.schema([("rank", pa.int64()), ("up", pa.int64())]))
+        if not t.num_rows:
+            return
+        system, root = fs.FileSystem.from_uri(path)
+        system.create_dir(root, recursive=True)
+        first = t.column("rank")[0].as_py()
+        name = f"{first:015d}.parents"  # the same name when a task is run again
+        with system.open_output_stream(f"{root}/{name}") as out:
+            out.write(t.column("up").to_numpy().astype("<i8").tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array([f"{path}/{name}"]), pa.array([first]), pa.array([t.num_rows])], names=["path", "first", "vertices"])
+
+    return rows.repartitionByRange("rank").sortWithinPartitions("rank").mapInArrow(put, "path string, first long, vertices long")
+
+
+def read_packed_tree(spark: SparkSession, paths: list[str]) -> DataFrame:
+    """rank, up of packed parent arrays; up is null at roots."""
+    files = spark.read.format("binaryFile").load(paths).select("path", "content")
+
+    def get(batches):
+        for b in batches:
+            for name, data in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                up = np.frombuffer(data.as_py(), "<i8")
+                first = int(name.rsplit("/", 1)[-1].split(".")[0])
+                yield pa.RecordBatch.from_arrays([pa.array(first + np.arange(len(up))), pa.array(up, mask=up < 0)], names=["rank", "up"])
+
+    return files.mapInArrow(get, "rank long, up long")
+
+
+def file_bytes(spark: SparkSession, paths: list[str]) -> int:
+    """Bytes of some files, as the file system tells."""
+    return spark.read.format("binaryFile").load(paths).select(F.sum("length")).head()[0] or 0
+
+
+def write_bucketed(graph: DataFrame, table: str, buckets: int = 64) -> None:
+    """A table hashed and sorted by the earlier id, for joins on it without a shuffle."""
+    graph.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src", "dst").saveAsTable(table)
+
+
+def write_runs(runs: DataFrame, path: str) -> None:
+    """Appends run records, a directory a graph."""
+    runs.write.mode("append").partitionBy("graph").parquet(path)
+
+
 def write_parts(parts: DataFrame, path: str) -> None:
     """A directory a part."""
     parts.repartition("part").write.mode("overwrite").partitionBy("part").parquet(path)
