@@ -7,11 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .operators import baselines, cut, metrics
+from .catalog_methods import entries
+from .operators import baselines, metrics
 from .operators import order as orders
 from .operators import tree as trees
 from .plans import oracle
-from .plans.partition import measures, partition_edges, partition_prepared, partition_vertices, prepare
+from .plans.partition import measures, partition_edges, partition_prepared, prepare
 from .plans.workloads import WORKLOADS, dataset_table
 from .sources.edges import adjacency_rows
 from .sources.tables import GRAPHS, graph, load_table
@@ -146,24 +147,6 @@ def _volume_of(name: str, k: int, make: Callable) -> Query:
     return run
 
 
-def _through_vertices(make: Callable) -> Callable:
-    return lambda g, k: cut.vertex_to_edge_parts(g, make(g, k), orders.degree_order(g))
-
-
-def _ordered(name: str, order: str) -> Query:
-    def run(s, d):
-        return measures(partition_prepared(prepare(graph(s, d, name), order), 4), 4)
-    return run
-
-
-def _vertex(method: str, name: str) -> Query:
-    def run(s, d):
-        g = keep(graph(s, d, name))
-        parts = keep(partition_vertices(g, 4, method=method).parts)
-        return metrics.vertex_volume(g, parts).join(F.broadcast(metrics.balance(parts, 4)), F.lit(True))
-    return run
-
-
 # --- relational operators around the methods
 
 def _top_hubs(s, d):
@@ -329,17 +312,10 @@ def queries() -> dict[str, Query]:
         "elimination_violations": _violations("part_supp", lambda p: trees.check_elimination(p.annotated, p.graph)), "sibling_violations": _violations("doc_line", lambda p: trees.check_siblings(p.annotated, p.graph)), "order_violations": _violations("user_prop", lambda p: trees.check_order(p.annotated, p.order)),
         "toy7_tree": _toy_tree, "toy7_attack": _toy_attack, "toy7_parts": _toy_parts,
     }
-    # measures of partitions that SQL does not compute
-    out |= {f"partition_{n}": (lambda s, d, n=n: measures(partition_edges(graph(s, d, n), 4), 4)) for n in ("part_supp", "doc_line", "page_link", "user_prop", "order_part")}
-    out |= {
-        "partition_skeleton_doc_line": lambda s, d: measures(partition_edges(graph(s, d, "doc_line"), 4, cut_strategy="skeleton"), 4), "partition_higher_page_link": lambda s, d: measures(partition_edges(graph(s, d, "page_link"), 4, mode="higher"), 4),
-        "partition_vertices_multilevel": _vertex("multilevel", "doc_line"), "partition_vertices_knapsack": _vertex("knapsack", "page_link"),
-        "baseline_multilevel_cut": _volume_of("doc_line", 4, _through_vertices(baselines.multilevel)), "baseline_multilevel_volume": _volume_of("doc_line", 4, _through_vertices(lambda g, k: baselines.multilevel(g, k, objective="volume"))),
-        "baseline_vertex_stream": _volume_of("doc_line", 4, _through_vertices(baselines.stream_vertices)), "baseline_vertex_stream_volume": _volume_of("doc_line", 4, _through_vertices(lambda g, k: baselines.stream_vertices(g, k, objective="volume"))),
-        "baseline_edge_stream": _volume_of("doc_line", 4, baselines.stream_edges), "baseline_greedy_ingress": _volume_of("doc_line", 4, baselines.greedy_ingress), "baseline_greedy_streams": _volume_of("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4)),
-        "baseline_random_hash": _volume_of("doc_line", 4, lambda g, k: baselines.hash_edges(g, k, 1)),
-    }
-    out |= {f"order_{o}": _ordered("page_link", o) for o in ("reverse_degree", "natural", "random", "betweenness", "approx_betweenness", "kcore", "min_degree")}
+    out["partition_order_part"] = lambda s, d: measures(partition_edges(graph(s, d, "order_part"), 4), 4)
+    out["baseline_greedy_streams"] = _volume_of("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4))
+    out["baseline_random_hash"] = _volume_of("doc_line", 4, lambda g, k: baselines.hash_edges(g, k, 1))
+    out |= {name: query for name, (query, _) in entries().items()}
     return out | WORKLOADS
 
 
@@ -365,7 +341,7 @@ def oracle_sql() -> dict[str, str]:
         "degree_bucket": f"SELECT rank // 50 AS bucket, count(*) AS vertices, sum(measure)::BIGINT AS degrees FROM ({q.ranks('user_prop')}) GROUP BY 1", "top_hubs": f"SELECT vid, measure FROM ({q.degrees('part_supp')}) ORDER BY measure DESC, vid LIMIT 20",
         "isolated_parts": "SELECT p_partkey FROM part WHERE p_partkey NOT IN (SELECT l_partkey FROM lineitem)", "above_mean_degree": f"WITH d AS ({q.degrees('user_prop')}) SELECT vid, measure FROM d WHERE measure > (SELECT avg(measure) FROM d)",
         "triangle_count": f"WITH e AS ({q.EDGES['part_copurchase']}) SELECT count(*) AS triangles FROM e a JOIN e b ON a.dst = b.src JOIN e c ON c.src = a.src AND c.dst = b.dst",
-        "volume_rollup": f"WITH e AS ({ps}), p AS (SELECT src, dst, ((src * 7919 + dst * 104729) % 4)::INTEGER AS part FROM e), i AS (SELECT DISTINCT part, vid FROM (SELECT part, src AS vid FROM p UNION ALL SELECT part, dst FROM p)) SELECT part, kind, count(*) AS instances FROM (SELECT part, (vid % 8)::INTEGER AS kind FROM i) GROUP BY ROLLUP (part, kind)",
+        "volume_rollup": f"WITH e AS ({ps}), p AS (SELECT src, dst, ({q.EDGE_HASH} % 4)::INTEGER AS part FROM e), i AS (SELECT DISTINCT part, vid FROM (SELECT part, src AS vid FROM p UNION ALL SELECT part, dst FROM p)) SELECT part, kind, count(*) AS instances FROM (SELECT part, (vid % 8)::INTEGER AS kind FROM i) GROUP BY ROLLUP (part, kind)",
         "geo_cube": "SELECT r_name, n_name, count(*) AS suppliers FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, n_name)",
         "asof_prev_event": "SELECT event_id, last_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_click FROM events",
         "user_sessions": "SELECT user_id, sum(fresh)::BIGINT AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events) GROUP BY user_id",
@@ -373,7 +349,7 @@ def oracle_sql() -> dict[str, str]:
         "adjacency": f"WITH e AS ({q.EDGES['page_link']}) SELECT vid, count(*) AS degree, min(o) AS first FROM (SELECT src AS vid, dst AS o FROM e UNION ALL SELECT dst, src FROM e) GROUP BY vid",
         "tree_depth_recursive_sql": q.depth("page_link"),
         "top_neighbors": f"WITH e AS ({up}), d AS ({q.degrees('user_prop')}), b AS (SELECT src AS v, dst AS o FROM e UNION ALL SELECT dst, src FROM e) SELECT v, o, r FROM (SELECT v, o, row_number() OVER (PARTITION BY v ORDER BY measure DESC, o)::INTEGER AS r FROM b JOIN d ON o = vid WHERE v % 8 = 5) WHERE r <= 3",
-        "volume_pivot": f"WITH e AS ({up}), r AS (" + " UNION ALL ".join(f"SELECT {k}::INTEGER AS k, '{a}' AS algo, vid, {x} % {k} AS part FROM e, LATERAL (SELECT unnest([src, dst]) AS vid)" for k in (2, 4, 8) for a, x in (("hash", "(src * 7919 + dst * 104729)"), ("hash_vertices", "(src * 7919)"))) + "), v AS (SELECT k, algo, count(DISTINCT (vid, part)) - count(DISTINCT vid) AS volume FROM r GROUP BY k, algo) SELECT k, max(volume) FILTER (WHERE algo = 'hash') AS hash, max(volume) FILTER (WHERE algo = 'hash_vertices') AS hash_vertices FROM v GROUP BY k",
+        "volume_pivot": f"WITH e AS ({up}), r AS (" + " UNION ALL ".join(f"SELECT {k}::INTEGER AS k, '{a}' AS algo, vid, {x} % {k} AS part FROM e, LATERAL (SELECT unnest([src, dst]) AS vid)" for k in (2, 4, 8) for a, x in (("hash", q.EDGE_HASH), ("hash_vertices", q.VERTEX_HASH))) + "), v AS (SELECT k, algo, count(DISTINCT (vid, part)) - count(DISTINCT vid) AS volume FROM r GROUP BY k, algo) SELECT k, max(volume) FILTER (WHERE algo = 'hash') AS hash, max(volume) FILTER (WHERE algo = 'hash_vertices') AS hash_vertices FROM v GROUP BY k",
         "edges_date_slice": q._pair("l_partkey * 8", "l_suppkey * 8 + 1", "lineitem WHERE l_shipdate >= '1995-01-01' AND l_shipdate < '1996-01-01'"), "tables_stats": q.stats(STATS),
         "stream_windows": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS edges FROM events WHERE props IS NOT NULL AND user_id IS NOT NULL AND ts IS NOT NULL GROUP BY 1",
         "split_invariance": "SELECT 0::BIGINT AS differences, w::INTEGER AS w FROM (VALUES (2), (7), (16)) AS x(w)", "partition_keeps_edges": "SELECT 0::BIGINT AS differences", "partition_weight_sum": f"SELECT count(*) AS edges FROM ({up})", "volume_two_forms": "SELECT 0::BIGINT AS difference", "edge_volume_le_bound": "SELECT 1::INTEGER AS holds",
@@ -382,4 +358,4 @@ def oracle_sql() -> dict[str, str]:
         "toy7_attack": "SELECT kept::BIGINT AS kept, largest::BIGINT AS largest FROM (VALUES (1, 1), (2, 1), (3, 1), (4, 2), (5, 3), (6, 3), (7, 7)) AS x(kept, largest)",
         "toy7_parts": "SELECT src::BIGINT AS src, dst::BIGINT AS dst, part::INTEGER AS part FROM (VALUES (1, 6, 0), (2, 6, 0), (2, 7, 0), (6, 7, 0), (3, 4, 1), (3, 7, 1), (4, 5, 1), (5, 7, 1)) AS x(src, dst, part)",
     }
-    return out
+    return out | {name: sql for name, (_, sql) in entries().items()}

@@ -25,20 +25,28 @@ def _whole(batches: Iterator[pd.DataFrame]) -> pd.DataFrame | None:
     return pd.concat(parts, ignore_index=True) if parts else None
 
 
+#: Modulus of the arithmetic hashes: ids that share a factor with the number of parts still spread.
+PRIME = 1_000_003
+
+
+def _spread(x):
+    return F.pmod(x, F.lit(PRIME))
+
+
 def hash_edges(graph: DataFrame, k: int, seed: int | None = None) -> DataFrame:
     """Edges by hash; without a seed by an arithmetic one that any SQL engine has."""
-    h = F.pmod(F.col("src") * 7919 + F.col("dst") * 104729, F.lit(k)) if seed is None else F.pmod(F.xxhash64("src", "dst", F.lit(seed)), F.lit(k))
+    h = F.pmod(_spread(F.pmod("src", F.lit(PRIME)) * 7919 + F.pmod("dst", F.lit(PRIME)) * 104729), F.lit(k)) if seed is None else F.pmod(F.xxhash64("src", "dst", F.lit(seed)), F.lit(k))
     return graph.select("src", "dst", h.cast("int").alias("part"))
 
 
 def hash_vertices(graph: DataFrame, k: int) -> DataFrame:
     """Edges by the hash of the smaller id."""
-    return graph.select("src", "dst", F.pmod(F.col("src") * 7919, F.lit(k)).cast("int").alias("part"))
+    return graph.select("src", "dst", F.pmod(_spread(F.pmod("src", F.lit(PRIME)) * 7919), F.lit(k)).cast("int").alias("part"))
 
 
 def hub_split(oriented: DataFrame, k: int, threshold: int) -> DataFrame:
     """A vertex under the threshold keeps its edges together; the edges between hubs scatter by their other end."""
-    h = lambda c: F.pmod(F.col(c) * 7919, F.lit(k)).cast("int")
+    h = lambda c: F.pmod(_spread(F.pmod(c, F.lit(PRIME)) * 7919), F.lit(k)).cast("int")
     return oriented.select(F.least("lo", "hi").alias("src"), F.greatest("lo", "hi").alias("dst"), F.when(F.col("lo_m") < threshold, h("lo")).otherwise(h("hi")).alias("part"))
 
 

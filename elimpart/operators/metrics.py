@@ -117,6 +117,6 @@ def order_sensitivity(runs: DataFrame) -> DataFrame:
 
 
 def compare(runs: DataFrame, baseline: str, measure: str) -> DataFrame:
-    """Each run's measure over that of the baseline with the same graph and k."""
+    """Each run's measure over that of the baseline with the same graph and k; null where that is 0."""
     base = runs.filter(F.col("algo") == baseline).select("graph", "k", F.col(measure).alias("base"))
-    return runs.join(base, ["graph", "k"]).select("graph", "k", "algo", F.round(F.col(measure) / F.col("base"), 6).alias("ratio"))
+    return runs.join(base, ["graph", "k"]).select("graph", "k", "algo", F.round(F.try_divide(F.col(measure), F.col("base")), 6).alias("ratio"))

@@ -81,7 +81,10 @@ def _parts(name: str, expression: str) -> str:
     return f"WITH e AS ({EDGES[name]}), p AS (SELECT src, dst, ({expression})::INTEGER AS part FROM e), i AS (SELECT DISTINCT vid, part FROM (SELECT src AS vid, part FROM p UNION ALL SELECT dst, part FROM p))"
 
 
-_HASH = "(src * 7919 + dst * 104729) % 8"
+#: The arithmetic hashes of an edge and of its earlier id; the prime keeps ids that share a factor apart.
+EDGE_HASH = "((src % 1000003 * 7919 + dst % 1000003 * 104729) % 1000003)"
+VERTEX_HASH = "(src % 1000003 * 7919 % 1000003)"
+_HASH = f"{EDGE_HASH} % 8"
 
 
 def hash_parts(name: str) -> str:
@@ -109,13 +112,13 @@ def hash_norm(name: str) -> str:
 
 
 def vertex_parts(name: str) -> str:
-    return _parts(name, "src * 7919 % 8") + " SELECT * FROM p"
+    return _parts(name, f"{VERTEX_HASH} % 8") + " SELECT * FROM p"
 
 
 def hub_parts(name: str, threshold: int) -> str:
     return f"""WITH e AS ({EDGES[name]}), d AS (SELECT vid, count(*) AS m FROM (SELECT src AS vid FROM e UNION ALL SELECT dst FROM e) GROUP BY vid),
 o AS (SELECT src, dst, CASE WHEN (x.m, src) < (y.m, dst) THEN src ELSE dst END AS lo, CASE WHEN (x.m, src) < (y.m, dst) THEN dst ELSE src END AS hi, CASE WHEN (x.m, src) < (y.m, dst) THEN x.m ELSE y.m END AS lo_m FROM e JOIN d x ON src = x.vid JOIN d y ON dst = y.vid)
-SELECT src, dst, (CASE WHEN lo_m < {threshold} THEN lo * 7919 % 8 ELSE hi * 7919 % 8 END)::INTEGER AS part FROM o"""
+SELECT src, dst, (CASE WHEN lo_m < {threshold} THEN {VERTEX_HASH.replace('src', 'lo')} % 8 ELSE {VERTEX_HASH.replace('src', 'hi')} % 8 END)::INTEGER AS part FROM o"""
 
 
 def chunk_parts(name: str, k: int) -> str:

@@ -91,9 +91,10 @@ def write_packed_tree(tree: DataFrame, path: str) -> DataFrame:
     def put(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyarrow import fs
 
-        t = pa.Table.from_batches(list(batches), pa.schema([("rank", pa.int64()), ("up", pa.int64())]))
-        if not t.num_rows:
+        held = [b for b in batches if b.num_rows]
+        if not held:
             return
+        t = pa.Table.from_batches(held)
         system, root = fs.FileSystem.from_uri(path)
         system.create_dir(root, recursive=True)
         first = t.column("rank")[0].as_py()
