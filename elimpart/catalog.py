@@ -315,11 +315,11 @@ def queries() -> dict[str, Query]:
     out["partition_order_part"] = lambda s, d: measures(partition_edges(graph(s, d, "order_part"), 4), 4)
     out["baseline_greedy_streams"] = _volume_of("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4))
     out["baseline_random_hash"] = _volume_of("doc_line", 4, lambda g, k: baselines.hash_edges(g, k, 1))
-    out |= {name: query for name, (query, _) in entries().items()}
-    return out | WORKLOADS
+    return out | WORKLOADS | {name: query for name, (query, _) in entries().items()}
 
 
-STATS = ["part_supp", "cust_part", "order_part", "user_prop", "geo_tree", "page_link"]
+#: Graphs of the dataset table: all that SQL derives.
+STATS = list(oracle.EDGES)
 
 
 def oracle_sql() -> dict[str, str]:

@@ -14,6 +14,7 @@ from .operators import order as orders
 from .operators import tree as trees
 from .plans import cut_oracle, more_oracle, oracle, stream_oracle
 from .plans.partition import measures, partition_edges, partition_many, partition_prepared, partition_vertices, prepare
+from .plans.workloads import WORKLOADS
 from .sources import edges as files
 from .sources.tables import PART, encode_vertices, graph, load_table, page_links
 from .storage import keep, shared_folder
@@ -252,12 +253,6 @@ def _compared(s, d):
     return metrics.compare(reduce(DataFrame.unionByName, runs), "hash", "volume")
 
 
-def _hub_spread(s, d):
-    from .plans.workloads import hub_spread
-
-    return hub_spread(s, d, "doc_line", 8, 5)
-
-
 def _degree_all(s, d):
     """Every part with its degree, 0 for those of no edge."""
     parts = load_table(s, d, "part").select((F.col("p_partkey") * 8).alias("vid"))
@@ -404,7 +399,11 @@ def entries() -> dict[str, tuple[Query, str]]:
         "greedy_edge_parts": (_edge_parts("page_link", lambda g: baselines.greedy_ingress(g, 4)), t.greedy("page_link", 4) + " SELECT src, dst, part FROM ep"),
         "stream_order_volumes": (stream_volumes, m.stream_volumes("page_link", 4, STREAM_ORDERS)),
         "order_sensitivity": (lambda s, d: metrics.order_sensitivity(stream_volumes(s, d)), m.sensitivity("page_link", 4, STREAM_ORDERS)),
-        "hub_spread": (_hub_spread, m.hub_spread("doc_line", 8, 5)),
+        "w11_volume_by_stream": (WORKLOADS["w11_volume_by_stream"], m.volume_by_stream("page_link", KS, ("natural", "random"))),
+        "w13_tree_sizes": (WORKLOADS["w13_tree_sizes"], m.file_ratios(("page_link", "doc_line", "user_prop", "part_supp"))),
+        "w16_invariance": (WORKLOADS["w16_invariance"], m.no_differences("page_link", (2, 3, 7, 16), (2, 8))),
+        "w17_stream_orders": (WORKLOADS["w17_stream_orders"], m.stream_orders("doc_line", 4, STREAM_ORDERS)),
+        "w20_hub_spread": (WORKLOADS["w20_hub_spread"], m.hub_spread("doc_line", 8, 5)),
         "split_profile": (_split_profile, f"SELECT split, (count(*) / 2)::BIGINT AS edges, count(DISTINCT vid) AS vertices FROM (SELECT ((src + dst) % 5)::INTEGER AS split, unnest([src, dst]) AS vid FROM ({o.EDGES['user_prop']})) GROUP BY split"),
         "predicted_cost": (_predicted, f"WITH x AS (SELECT count(*)::DOUBLE AS n, (sum(measure) / 2)::DOUBLE AS m FROM ({o.degrees('part_supp')})) SELECT w::INTEGER AS w, round(least(n, floor(2 * m / w)) + 4 * m / w + log2(w) * (n + 4 * n), 3) AS steps FROM x, (VALUES (1), (2), (4), (8)) AS y(w)"),
         "compared_runs": (_compared, _compared_sql()),

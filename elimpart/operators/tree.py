@@ -87,7 +87,8 @@ def split_edges(edges: DataFrame, w: int, split: str = "random") -> DataFrame:
     raise ValueError(split)
 
 
-def _parents(rows: DataFrame, order: DataFrame) -> DataFrame:
+def finished(rows: DataFrame, order: DataFrame) -> DataFrame:
+    """The tree of merged forest rows, with the vertices that have no parent."""
     return order.select("vid", "measure").join(rows.select(F.col("lo").alias("vid"), F.col("hi").alias("parent")), "vid", "left")
 
 
@@ -104,19 +105,19 @@ def elimination_tree(
     """
     edges = keep(orient(graph, order)) if oriented is None else oriented
     if strategy == "rewrite":
-        return _parents(_rewrite(edges), order)
+        return finished(_rewrite(edges), order)
     if strategy == "msf":
         edges = spanning_edges(edges)
     if strategy == "auto":
         n = order.count() if vertices is None else vertices
         strategy = "kernel" if fan_in * n <= single else "hybrid"
     if strategy == "hybrid":
-        return _parents(_hybrid(edges, w, single, max_edges_per_task), order)
+        return finished(_hybrid(edges, w, single, max_edges_per_task), order)
     if split or w:
         edges = split_edges(edges, w or max(1, -(-edges.count() // max_edges_per_task)), split or "random")
     trees = map_trees(edges, max_edges_per_task)
     n = w or max(1, trees.rdd.getNumPartitions())
-    return _parents(merge_trees(trees, n, fan_in, max_edges_per_task), order)
+    return finished(merge_trees(trees, n, fan_in, max_edges_per_task), order)
 
 
 def _hybrid(edges: DataFrame, w: int | None, single: int = SINGLE_TASK_ROWS, max_edges_per_task: int = MAX_EDGES_PER_TASK, max_rounds: int = 1000) -> DataFrame:

@@ -124,3 +124,30 @@ KNN = """WITH v AS MATERIALIZED (SELECT vec_id, list_transform(e, lambda x: x /
 s AS (SELECT a.vec_id AS x, b.vec_id AS y, round(list_dot_product(a.e, b.e), 6) AS s FROM v a JOIN v b ON a.vec_id <> b.vec_id),
 r AS (SELECT x, y, row_number() OVER (PARTITION BY x ORDER BY s DESC, y) AS r FROM s)
 SELECT DISTINCT least(x, y) AS src, greatest(x, y) AS dst FROM r WHERE r <= 3"""
+
+
+def _phase_rows(graph: str, algo: str, sql: str) -> str:
+    """Run rows of a query of k, volume and imbalance."""
+    return " UNION ALL ".join(f"SELECT '{graph}' AS graph, '{algo}' AS algo, k::INTEGER AS k, 0::INTEGER AS w, '{p}' AS phase, {p}::DOUBLE AS value FROM ({sql})" for p in ("volume", "imbalance"))
+
+
+def volume_by_stream(name: str, ks: tuple[int, ...], streams: tuple[str, ...]) -> str:
+    """The tree and the vertex stream in several orders against the number of parts."""
+    rows = [_phase_rows(name, "tree", cut_oracle.volumes(name, ks))]
+    for k in ks:
+        rows += [_phase_rows(name, f"vertex_stream/{o}", f"SELECT {k} AS k, volume, imbalance FROM ({stream_oracle.vertex_stream(name, k, order=o) + stream_oracle.THROUGH + stream_oracle.volume(k)})") for o in streams]
+    return " UNION ALL ".join(rows)
+
+
+def stream_orders(name: str, k: int, orders: tuple[str, ...]) -> str:
+    row = lambda algo, phase, sql: f"SELECT '{name}' AS graph, '{algo}' AS algo, {k}::INTEGER AS k, 0::INTEGER AS w, '{phase}' AS phase, volume::DOUBLE AS value FROM ({sql})"
+    return " UNION ALL ".join([row("tree", "volume", cut_oracle.partition(name, k)), *[row(algo, f"volume_{o}", f"SELECT volume FROM ({stream_volumes(name, k, (o,))}) WHERE algo = '{algo}'") for o in orders for algo in ("vertex_stream", "greedy_ingress", "edge_stream")]])
+
+
+def file_ratios(names: tuple[str, ...]) -> str:
+    one = lambda n: f"SELECT '{n}' AS graph, phase, CASE phase WHEN 'graph_bytes' THEN m * 12 WHEN 'tree_bytes' THEN n * 8 ELSE (m * 12) / (n * 8) END AS value FROM (SELECT count(*)::DOUBLE AS n, (sum(measure) / 2)::DOUBLE AS m FROM ({degrees(n)})), (VALUES ('graph_bytes'), ('tree_bytes'), ('ratio')) AS x(phase)"
+    return f"SELECT graph, 'tree' AS algo, 0::INTEGER AS k, 0::INTEGER AS w, phase, value FROM ({' UNION ALL '.join(map(one, names))})"
+
+
+def no_differences(name: str, ws: tuple[int, ...], fan_ins: tuple[int, ...]) -> str:
+    return f"SELECT '{name}' AS graph, policy || '/' || f AS algo, 0::INTEGER AS k, w::INTEGER AS w, 'differences' AS phase, 0::DOUBLE AS value FROM (VALUES ('random'), ('contiguous')) AS a(policy), (SELECT unnest({list(ws)}) AS w), (SELECT unnest({list(fan_ins)}) AS f)"

@@ -8,9 +8,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import baselines, cut, metrics, order as orders, tree as trees
+from ..sources import edges as files
 from ..sources.tables import GRAPHS, graph
-from ..storage import keep
-from .partition import partition_prepared, prepare
+from ..storage import forget, keep, shared_folder
+from .partition import partition_edges, partition_prepared, partition_vertices, prepare
 
 RUN = "graph string, algo string, k int, w int, phase string, value double"
 
@@ -30,6 +31,9 @@ def _timed(make) -> tuple[DataFrame, float]:
     return out, time.perf_counter() - t
 
 
+KS = (2, 5, 10, 20, 30)
+
+
 def edge_partitioners(g: DataFrame, k: int, order: str = "natural") -> dict:
     """The baselines of the quality comparison; vertex partitions become edge partitions by degree weight."""
     degree = orders.degree_order(g)
@@ -44,60 +48,119 @@ def edge_partitioners(g: DataFrame, k: int, order: str = "natural") -> dict:
     }
 
 
-def runtime_vs_scale(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "user_prop", "order_part"), workers: tuple[int, ...] = (1, 4), k: int = 2) -> DataFrame:
-    """Seconds of a partition against vertices + edges, by splits."""
+def _stored(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """The graph as a file: the paper's times begin with one."""
+    return keep(graph(spark, sf_dir, name))
+
+
+def runtime_vs_scale(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "user_prop", "part_supp", "order_part"), workers: tuple[int, ...] = (1, 6), k: int = 2) -> DataFrame:
+    """Seconds of a partition against vertices + edges, by splits."""
     rows = []
     for name in names:
-        g = keep(graph(spark, sf_dir, name))
+        g = _stored(spark, sf_dir, name)
         for w in workers:
             t = time.perf_counter()
             p = prepare(g, w=w, split="random")
-            partition_prepared(p, k).parts.agg(F.count("*")).head()
+            keep(partition_prepared(p, k).parts)
             rows += [(name, "tree", k, w, "seconds", time.perf_counter() - t), (name, "tree", k, w, "size", p.edges + p.vertices)]
     return _runs(spark, rows)
 
 
-def phase_breakdown(spark: SparkSession, sf_dir: str, name: str = "order_part", workers: tuple[int, ...] = (1, 2, 8), k: int = 4, fan_in: int = 8) -> DataFrame:
-    """Seconds of load, sort, map and reduce (tree), annotate and cut, by splits."""
+def _phases(g: DataFrame, k: int, w: int, fan_in: int) -> dict:
+    """Seconds of load, sort, map, reduce, annotate and cut with w splits merged fan_in at a time."""
+    seconds, at = {}, time.perf_counter()
+
+    def lap(name, out):
+        nonlocal at
+        seconds[name], at = time.perf_counter() - at, time.perf_counter()
+        return out
+
+    g = lap("load", keep(g))
+    o = lap("sort", keep(orders.degree_order(g)))
+    e = lap("orient", keep(orders.orient(g, o)))
+    m = lap("map", keep(trees.map_trees(trees.split_edges(e, w))))
+    t = lap("reduce", keep(trees.finished(trees.merge_trees(m, w, fan_in), o)))
+    a = lap("annotate", keep(trees.annotate(t, e)))
+    lap("cut", keep(cut.cut_and_pack(a, k, 0.03)))
+    return seconds
+
+
+def phase_breakdown(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("order_part", "cust_part"), workers: tuple[int, ...] = (1, 2, 4, 8), k: int = 4, fan_ins: tuple[int, ...] = (8,)) -> DataFrame:
+    """Seconds of each phase, and the steps that the cost formula predicts, by splits and fan-in."""
     rows = []
-    for w in workers:
-        p = prepare(graph(spark, sf_dir, name), w=w, split="random", fan_in=fan_in)
-        part = partition_prepared(p, k)
-        rows += [(name, "tree", k, w, phase, s) for phase, s in (p.seconds | part.seconds).items()]
+    for name in names:
+        g = _stored(spark, sf_dir, name)
+        n, m = orders.degree_order(g).count(), g.count()
+        for w in workers:
+            for f in fan_ins:
+                rows += [(name, f"tree/{f}", k, w, phase, s) for phase, s in _phases(g, k, w, f).items()]
+            rows.append((name, "tree", k, w, "predicted_steps", metrics.predict_cost(n, m, w)))
     return _runs(spark, rows)
 
 
-def out_of_memory(spark: SparkSession, sf_dir: str, name: str = "order_part", parts: int = 10) -> DataFrame:
-    """The graph in working sets of a tenth of its edges, merged in rounds of two, and all at once; and their difference."""
-    g = keep(graph(spark, sf_dir, name))
+def out_of_memory(spark: SparkSession, sf_dir: str, name: str = "order_part", parts: int = 10, at_once: int = 2) -> DataFrame:
+    """All edges in one task's memory, and working sets of a tenth of them, two tasks taking one after another; and their difference."""
+    g = _stored(spark, sf_dir, name)
     o = keep(orders.degree_order(g))
-    whole, s1 = _timed(lambda: trees.elimination_tree(g, o, w=1))
-    pieces, s2 = _timed(lambda: trees.elimination_tree(g, o, w=parts, fan_in=2, split="random"))
-    return _runs(spark, [(name, "whole", 0, 1, "seconds", s1), (name, "working_sets", 0, parts, "seconds", s2), (name, "working_sets", 0, parts, "differences", _value(metrics.split_invariance(whole, pieces)))])
+    m = g.count()
+    whole, s1 = _timed(lambda: trees.elimination_tree(g, o, w=1, max_edges_per_task=m + 1))
+    pieces, s2 = _timed(lambda: trees.elimination_tree(g, o, w=at_once, fan_in=2, split="random", max_edges_per_task=-(-m // parts)))
+    return _runs(spark, [(name, "whole", 0, 1, "seconds", s1), (name, "working_sets", 0, at_once, "seconds", s2), (name, "working_sets", 0, at_once, "differences", _value(metrics.split_invariance(whole, pieces)))])
 
 
-def runtime_vs_k(spark: SparkSession, sf_dir: str, name: str = "user_prop", ks: tuple[int, ...] = (2, 10)) -> DataFrame:
-    """Seconds against the number of parts; the tree is built once for all of them."""
-    g = keep(graph(spark, sf_dir, name))
+def runtime_vs_k(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("user_prop", "cust_supp"), ks: tuple[int, ...] = KS, algos: tuple[str, ...] = ("vertex_stream", "edge_stream", "multilevel_cut")) -> DataFrame:
+    """Seconds from the stored graph to the stored edge partition against the number of parts. The tree is built once for all of them."""
+    rows = []
+    for name in names:
+        g = _stored(spark, sf_dir, name)
+        t = time.perf_counter()
+        p = prepare(g)
+        rows.append((name, "tree", 0, 0, "prepare", time.perf_counter() - t))
+        for k in ks:
+            rows.append((name, "tree", k, 0, "seconds", _timed(lambda p=p, k=k: partition_prepared(p, k).parts)[1]))
+            made = edge_partitioners(g, k)
+            rows += [(name, a, k, 0, "seconds", _timed(made[a])[1]) for a in algos]
+    return _runs(spark, rows)
+
+
+def ingest_share(spark: SparkSession, sf_dir: str, name: str = "part_copurchase", ks: tuple[int, ...] = KS) -> DataFrame:
+    """The serial stream against the number of parts, with the seconds of loading the graph apart, beside the tree."""
+    g, load = _timed(lambda: graph(spark, sf_dir, name))
+    rows = [(name, "both", 0, 0, "ingest", load)]
+    t = time.perf_counter()
     p = prepare(g)
-    rows = [(name, "tree", 0, 0, phase, s) for phase, s in p.seconds.items()]
+    rows.append((name, "tree", 0, 0, "prepare", time.perf_counter() - t))
     for k in ks:
-        rows.append((name, "tree", k, 0, "cut", partition_prepared(p, k).seconds["cut"]))
-        for algo, make in (("vertex_stream", lambda k=k: baselines.stream_vertices(g, k)), ("edge_stream", lambda k=k: baselines.stream_edges(g, k)), ("multilevel", lambda k=k: baselines.multilevel(g, k))):
-            rows.append((name, algo, k, 0, "seconds", _timed(make)[1]))
+        rows.append((name, "vertex_stream", k, 0, "seconds", _timed(lambda k=k: baselines.stream_vertices(g, k))[1]))
+        rows.append((name, "tree", k, 0, "seconds", _timed(lambda k=k: partition_prepared(p, k).parts)[1]))
     return _runs(spark, rows)
 
 
-def volume_vs_k(spark: SparkSession, sf_dir: str, name: str = "doc_line", ks: tuple[int, ...] = (2, 8), algos: tuple[str, ...] | None = None, order: str = "natural") -> DataFrame:
-    """Volume and imbalance against the number of parts, the tree against the baselines."""
-    g = keep(graph(spark, sf_dir, name))
+def bipartition(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line", "user_prop", "part_supp")) -> DataFrame:
+    """Seconds and volume of two parts against the size of the graph: tree, multilevel, vertex stream."""
+    rows = []
+    for name in names:
+        g = _stored(spark, sf_dir, name)
+        made = {"tree": lambda g=g: partition_edges(g, 2).parts} | {a: m for a, m in edge_partitioners(g, 2).items() if a in ("multilevel_cut", "vertex_stream")}
+        for algo, make in made.items():
+            parts, s = _timed(make)
+            rows += [(name, algo, 2, 0, "seconds", s), (name, algo, 2, 0, "volume", _value(metrics.edge_volume(parts))), (name, algo, 2, 0, "edges", parts.count())]
+    return _runs(spark, rows)
+
+
+def volume_vs_k(spark: SparkSession, sf_dir: str, name: str = "doc_line", ks: tuple[int, ...] = KS, algos: tuple[str, ...] | None = None, streams: tuple[str, ...] = ("natural",)) -> DataFrame:
+    """Volume and imbalance against the number of parts, the tree against the baselines, one-pass ones by stream order."""
+    g = _stored(spark, sf_dir, name)
     p = prepare(g)
     rows = []
     for k in ks:
-        made = {"tree": lambda k=k: partition_prepared(p, k).parts} | edge_partitioners(g, k, order)
-        for algo in algos or made:
-            parts = keep(made[algo]())
+        made = {"tree": lambda k=k: partition_prepared(p, k).parts}
+        for o in streams:
+            made |= {f"{a}/{o}" if len(streams) > 1 else a: m for a, m in edge_partitioners(g, k, o).items() if algos is None or a in algos}
+        for algo, make in made.items():
+            parts = keep(make())
             rows += [(name, algo, k, 0, "volume", _value(metrics.edge_volume(parts))), (name, algo, k, 0, "imbalance", _value(metrics.balance(parts, k)))]
+            forget(parts)
     return _runs(spark, rows)
 
 
@@ -106,23 +169,34 @@ def volume_pivot(runs: DataFrame) -> DataFrame:
     return runs.filter("phase = 'volume'").groupBy("k").pivot("algo").agg(F.first("value"))
 
 
-def better_orders(spark: SparkSession, sf_dir: str, name: str = "page_link", k: int = 4, names: tuple[str, ...] = ("degree", "approx_betweenness", "kcore", "random")) -> DataFrame:
-    """Tree depth, volume and area under the attack curve by vertex order."""
-    g = keep(graph(spark, sf_dir, name))
+def better_orders(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line"), ks: tuple[int, ...] = (2, 5, 10)) -> DataFrame:
+    """Tree depth, volume and area under the attack curve by vertex order, multilevel beside.
+
+    Sequential betweenness takes one vertex a step on graphs of up to 500 vertices, else a hundredth of them.
+    """
     rows = []
-    for o in names:
-        p = prepare(g, o)
-        parts = keep(partition_prepared(p, k).parts)
-        rows += [(name, o, k, 0, "depth", _value(trees.tree_depth(p.annotated))), (name, o, k, 0, "volume", _value(metrics.edge_volume(parts))), (name, o, k, 0, "attack_area", _value(trees.attack_curve(p.annotated).agg(F.avg("largest"))))]
+    for name in names:
+        g = _stored(spark, sf_dir, name)
+        n = orders.degree_order(g).count()
+        made = {o: orders.ORDERS[o] for o in ("degree", "betweenness", "approx_betweenness", "kcore", "random")}
+        made["sequential_betweenness"] = lambda g, n=n: orders.sequential_betweenness_order(g, 1 if n <= 500 else n // 100)
+        for o, make in made.items():
+            p = prepare(g, keep(make(g)))
+            rows += [(name, o, 0, 0, "depth", _value(trees.tree_depth(p.annotated))), (name, o, 0, 0, "attack_area", _value(trees.attack_curve(p.annotated).agg(F.avg("largest"))))]
+            rows += [(name, o, k, 0, "volume", _value(metrics.edge_volume(partition_prepared(p, k).parts))) for k in ks]
+        rows += [(name, "multilevel", k, 0, "volume", _value(metrics.edge_volume(edge_partitioners(g, k)["multilevel_cut"]()))) for k in ks]
     return _runs(spark, rows)
 
 
-def tree_sizes(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line", "user_prop")) -> DataFrame:
-    """Bytes of the graph file over those of the tree file."""
+def tree_sizes(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line", "user_prop", "part_supp")) -> DataFrame:
+    """Bytes of the graph as a packed file, of its tree as an array of parents, and their ratio."""
     rows = []
     for name in names:
-        p = prepare(graph(spark, sf_dir, name))
-        rows.append((name, "tree", 0, 0, "ratio", p.edges * 12 / (p.vertices * 8)))
+        g, path = _stored(spark, sf_dir, name), shared_folder(spark)
+        t = trees.elimination_tree(g, keep(orders.degree_order(g)))
+        a = files.file_bytes(spark, [r["path"] for r in files.write_packed_edges(g, f"{path}/edges").collect()])
+        b = files.file_bytes(spark, [r["path"] for r in files.write_packed_tree(t, f"{path}/tree").collect()])
+        rows += [(name, "tree", 0, 0, "graph_bytes", a), (name, "tree", 0, 0, "tree_bytes", b), (name, "tree", 0, 0, "ratio", a / b)]
     return _runs(spark, rows)
 
 
@@ -153,6 +227,7 @@ def stream_orders(spark: SparkSession, sf_dir: str, name: str = "doc_line", k: i
     for o in ("natural", "random", "degree", "reverse_degree"):
         rows.append((name, "vertex_stream", k, 0, f"volume_{o}", _value(metrics.edge_volume(cut.vertex_to_edge_parts(g, baselines.stream_vertices(g, k, o), d)))))
         rows.append((name, "greedy_ingress", k, 0, f"volume_{o}", _value(metrics.edge_volume(baselines.greedy_ingress(g, k, order=o)))))
+        rows.append((name, "edge_stream", k, 0, f"volume_{o}", _value(metrics.edge_volume(baselines.stream_edges(g, k, o)))))
     return _runs(spark, rows)
 
 
@@ -188,35 +263,44 @@ def hub_spread(spark: SparkSession, sf_dir: str, name: str = "doc_line", k: int
     return r.join(ranked, "vid").groupBy(bucket.alias("bucket")).agg(F.count("*").alias("vertices"), F.round(F.avg("measure"), 3).alias("mean_degree"), F.round(F.avg("replicas"), 4).alias("mean_parts"))
 
 
-def objectives(spark: SparkSession, sf_dir: str, name: str = "page_link", k: int = 4) -> DataFrame:
-    """Volume with edges mapped to the lower and the higher end, and of the vertex partition."""
-    from .partition import partition_vertices
-
-    g = keep(graph(spark, sf_dir, name))
-    p = prepare(g)
-    rows = [(name, mode, k, 0, "volume", _value(metrics.edge_volume(partition_prepared(p, k, mode=mode).parts))) for mode in ("lower", "higher")]
-    v = keep(partition_vertices(g, k).parts)
-    rows += [(name, "vertex", k, 0, "volume", _value(metrics.vertex_volume(g, v))), (name, "vertex", k, 0, "cut", _value(metrics.edge_cut(g, v)))]
+def objectives(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("page_link", "doc_line"), k: int = 4) -> DataFrame:
+    """Volume, bound and imbalance with edges mapped to the lower and the higher end, and of the vertex partition."""
+    rows = []
+    for name in names:
+        g = _stored(spark, sf_dir, name)
+        p = prepare(g)
+        made = {mode: partition_prepared(p, k, mode=mode) for mode in ("lower", "higher")} | {"vertex": partition_vertices(g, k)}
+        for mode, q in made.items():
+            parts = keep(q.parts)
+            volume = metrics.vertex_volume(g, parts) if mode == "vertex" else metrics.edge_volume(parts)
+            rows += [(name, mode, k, 0, "volume", _value(volume)), (name, mode, k, 0, "bound", _value(metrics.volume_bound(q.pieces))), (name, mode, k, 0, "imbalance", _value(metrics.balance(parts, k)))]
     return _runs(spark, rows)
 
 
-def ingest_share(spark: SparkSession, sf_dir: str, name: str = "user_prop", k: int = 30) -> DataFrame:
-    """The serial stream against the tree, with the seconds of loading the graph apart."""
-    g, load = _timed(lambda: graph(spark, sf_dir, name))
-    _, stream = _timed(lambda: baselines.stream_vertices(g, k))
-    t = time.perf_counter()
-    keep(partition_prepared(prepare(g), k).parts)
-    return _runs(spark, [(name, "both", k, 0, "ingest", load), (name, "vertex_stream", k, 0, "seconds", stream), (name, "tree", k, 0, "seconds", time.perf_counter() - t)])
-
-
 def _with(workload, **options):
     return lambda spark, sf_dir: workload(spark, sf_dir, **options)
 
 
 WORKLOADS = {
-    "w1_runtime_vs_scale": runtime_vs_scale, "w2_phase_breakdown": phase_breakdown, "w3_phase_breakdown_large": _with(phase_breakdown, name="part_copurchase", workers=(1, 4)), "w4_out_of_memory": out_of_memory,
-    "w5_splits_by_fan_in": _with(phase_breakdown, workers=(4,), fan_in=2), "w6_runtime_vs_k": runtime_vs_k, "w7_ingest_share": ingest_share, "w8_bipartition": _with(runtime_vs_scale, names=("doc_line",), workers=(2,), k=2),
-    "w9_volume_vs_k": volume_vs_k, "w10_volume_vs_k_dense": _with(volume_vs_k, name="user_prop", ks=(4,)), "w11_volume_random_stream": _with(volume_vs_k, name="page_link", ks=(4,), algos=("tree", "vertex_stream"), order="random"),
-    "w12_better_orders": better_orders, "w13_tree_sizes": tree_sizes, "w14_balance": _with(volume_vs_k, name="page_link", ks=(3,), algos=("tree", "greedy_ingress", "edge_stream")), "w15_split_skew": split_skew, "w16_invariance": invariance, "w17_stream_orders": stream_orders,
-    "w19_chordal_growth": chordal_growth, "w20_hub_spread": hub_spread, "w21_objectives": objectives,
+    "w1_runtime_vs_scale": runtime_vs_scale,
+    "w2_phase_breakdown": phase_breakdown,
+    "w3_phase_breakdown_large": _with(phase_breakdown, names=("part_copurchase",), workers=(1, 2, 4, 8)),
+    "w4_out_of_memory": out_of_memory,
+    "w5_splits_by_fan_in": _with(phase_breakdown, names=("order_part",), workers=(3, 6, 12, 24), fan_ins=(2, 4)),
+    "w6_runtime_vs_k": runtime_vs_k,
+    "w7_ingest_share": ingest_share,
+    "w8_bipartition": bipartition,
+    "w9_volume_vs_k": volume_vs_k,
+    "w10_volume_vs_k_dense": _with(volume_vs_k, name="user_prop"),
+    "w11_volume_by_stream": _with(volume_vs_k, name="page_link", algos=("vertex_stream",), streams=("natural", "random")),
+    "w11_volume_by_stream_large": _with(volume_vs_k, name="order_part", algos=("vertex_stream",), streams=("natural", "random")),
+    "w12_better_orders": better_orders,
+    "w13_tree_sizes": tree_sizes,
+    "w14_balance": _with(volume_vs_k, name="page_link", ks=(3, 10)),
+    "w15_split_skew": split_skew,
+    "w16_invariance": _with(invariance, ws=(2, 3, 7, 16), fan_ins=(2, 8)),
+    "w17_stream_orders": stream_orders,
+    "w19_chordal_growth": chordal_growth,
+    "w20_hub_spread": hub_spread,
+    "w21_objectives": objectives,
 }
