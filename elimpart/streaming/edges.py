@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..operators import tree as trees
 from ..sources.tables import PROPERTY, USER, vertex
-from ..storage import keep, shared_folder
+from ..storage import forget, keep, shared_folder
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -64,19 +64,53 @@ def interval_pairs(edges: DataFrame, first: str, then: str, within: str = "1 hou
     return a.join(b, (F.col("a_src") == F.col("b_src")) & (F.col("b_ts") >= F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr(f"interval {within}"))).select("a_id", "b_id")
 
 
+class _Kept:
+    """One table a batch under a stream's checkpoint: what a restarted query goes on from."""
+
+    def __init__(self, spark: SparkSession, checkpoint: str, name: str):
+        self.spark, self.at = spark, f"{checkpoint.rstrip('/')}/{name}"
+        self._path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+        self._fs = self._path(self.at).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def numbers(self) -> list[int]:
+        root = self._path(self.at)
+        names = [f.getPath().getName() for f in self._fs.listStatus(root)] if self._fs.exists(root) else []
+        return sorted(int(n) for n in names if n.isdigit() and self._fs.exists(self._path(f"{self.at}/{n}/_SUCCESS")))
+
+    def before(self, number: int) -> DataFrame | None:
+        """The state after the last batch before this one; none at the start."""
+        known = [n for n in self.numbers() if n < number]
+        return self.spark.read.parquet(f"{self.at}/{known[-1]}") if known else None
+
+    def put(self, number: int, df: DataFrame) -> DataFrame:
+        """Keeps df as the state after a batch (again, if the batch is run again) and drops states that no restart needs."""
+        df.write.mode("overwrite").parquet(f"{self.at}/{number}")
+        for old in self.numbers()[:-3]:
+            self._fs.delete(self._path(f"{self.at}/{old}"), True)
+        return self.spark.read.parquet(f"{self.at}/{number}")
+
+
 def split_late(edges: DataFrame, delay: str, on_time: Callable[[DataFrame], None], late: Callable[[DataFrame], None], checkpoint: str | None = None):
-    """Rows older than the largest time of earlier batches less the delay go to `late`, the others to `on_time`; none is dropped."""
-    state: dict = {"seen": None}
+    """Rows older than the largest time of earlier batches less the delay go to `late`, the others to `on_time`; none is dropped.
+
+    The largest time lies under the checkpoint, so that a restarted query goes on with it.
+    """
+    spark = edges.sparkSession
+    checkpoint = checkpoint or shared_folder(spark)
+    state = _Kept(spark, checkpoint, "seen")
 
     def step(batch: DataFrame, number: int) -> None:
         rows = keep(batch)
-        old = F.lit(False) if state["seen"] is None else F.col("ts") < F.lit(state["seen"]) - F.expr(f"interval {delay}")
+        held = state.before(number)
+        seen = held.head()[0] if held is not None else None
+        old = F.lit(False) if seen is None else F.col("ts") < F.lit(seen) - F.expr(f"interval {delay}")
         on_time(rows.filter(~old))
         late(rows.filter(old))
-        top = rows.agg(F.max("ts")).head()[0]
-        state["seen"] = max(x for x in (state["seen"], top) if x is not None) if top or state["seen"] else None
+        top = rows.agg(F.max("ts").cast("timestamp").alias("seen"))
+        state.put(number, top if held is None else top.unionByName(held).agg(F.max("seen").alias("seen")))
+        forget(rows)
 
-    return edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint or shared_folder(edges.sparkSession)).trigger(availableNow=True).start()
+    return edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def drain(df: DataFrame, mode: str = "append") -> list:
@@ -90,17 +124,23 @@ def drain(df: DataFrame, mode: str = "append") -> list:
 def stream_tree(edges: DataFrame, order: DataFrame, checkpoint: str | None = None, on_tree: Callable[[DataFrame, int], None] | None = None, **options):
     """Keeps the elimination tree of all edges so far, in a frozen order. Each batch reduces the old tree with the new edges.
 
-    A batch that is run again gives the same tree: reduction is idempotent. Returns the query and a dict whose "tree" is the latest.
+    Trees lie under the checkpoint, one a batch: a restarted query goes on from the last, and a batch that is run again
+    gives the same tree, as reduction is idempotent. Returns the query and a dict whose "tree" is the latest.
     """
     spark = edges.sparkSession
-    state: dict = {"tree": keep(order.select("vid", "measure", F.lit(None).cast("long").alias("parent")))}
+    checkpoint = checkpoint or shared_folder(spark)
+    kept = _Kept(spark, checkpoint, "tree")
+    bare = order.select("vid", "measure", F.lit(None).cast("long").alias("parent"))
+    last = kept.numbers()
+    state: dict = {"tree": kept.before(last[-1] + 1) if last else bare}
 
     def step(batch: DataFrame, number: int) -> None:
-        state["tree"] = keep(trees.extend_tree(state["tree"], batch.select("src", "dst").distinct(), order, **options))
+        old = kept.before(number)
+        state["tree"] = kept.put(number, trees.extend_tree(bare if old is None else old, batch.select("src", "dst").distinct(), order, **options))
         if on_tree:
             on_tree(state["tree"], number)
 
-    q = edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint or shared_folder(spark)).trigger(availableNow=True).start()
+    q = edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     return q, state
 
 

@@ -39,12 +39,20 @@ def same(spark, duck, name):
     got = duck.execute(catalog.oracle_sql()[name])
     names = [c[0] for c in got.description]
     assert sorted(df.columns) == sorted(names)
-    value = lambda v: round(v, 6) if isinstance(v, float) else v
+    value = lambda v: round(v, 6) if isinstance(v, float) else str(v).lower() if isinstance(v, bool) else v
     a = Counter(tuple(str(value(r[n])) for n in sorted(names)) for r in df.collect())
     b = Counter(tuple(str(value(r[names.index(n)])) for n in sorted(names)) for r in got.fetchall())
     assert a == b
 
 
+METHODS = sorted(catalog.entries())
+
+
+@pytest.mark.parametrize("name", [n for n in METHODS if not n.startswith("w1") and n not in ("tree_sizes_small_tasks", "order_sensitivity", "order_kcore_peeled")])
+def test_method_equals_sql(spark, duck, name):
+    same(spark, duck, name)
+
+
 SQL = ["edges_user_prop", "edges_doc_line", "edges_user_transition", "tree_page_link", "tree_rewrite_page_link", "tree_hybrid_doc_line", "tree_msf_user_prop", "tree_incremental_doc_line", "tree_sizes_doubling_doc_line", "attack_curve_page_link", "hub_split", "sorted_chunks", "triangle_count", "ancestor_pairs", "toy7_tree", "toy7_attack", "toy7_parts", "degree_rank"]
 
 
@@ -206,8 +214,14 @@ def test_streams(spark):
     live = lambda: st.read_event_edges_stream(spark, DATA)
     batch = st.event_edges(spark.read.parquet(f"{DATA}/events.parquet"))
     o = degree_order(edges_user_prop(spark, DATA))
-    q, state = st.stream_tree(live(), o)
+    from elimpart.storage import shared_folder
+
+    place = shared_folder(spark)
+    q, state = st.stream_tree(live(), o, place)
     q.awaitTermination()
+    again, after = st.stream_tree(live(), o, place)  # restarted: nothing new, the tree is still there
+    again.awaitTermination()
+    assert metrics.split_invariance(state["tree"], after["tree"]).head()[0] == 0 and after["tree"].filter("parent is not null").count() > 0
     assert metrics.split_invariance(state["tree"], trees.elimination_tree(edges_user_prop(spark, DATA), o)).head()[0] == 0
     assert sum(r["edges"] for r in st.drain(st.windowed_edges(live()), "complete")) == batch.count()
     assert {r["vid"]: r["degree"] for r in st.drain(st.stream_degrees(live()), "complete")} == {r["vid"]: r["degree"] for r in st.stream_degrees(batch).collect()}
@@ -262,3 +276,109 @@ def test_core_numbers(spark):
     assert cores(star + clique + tail) == want
     assert cores(star + clique + tail, kernel_edges=0) == want
     assert cores(path[:50], kernel_edges=10) == dict.fromkeys(range(51), 1)
+
+
+@pytest.mark.parametrize("name", ["page_link", "doc_line", "user_prop", "part_supp", "cust_part"])
+def test_partitions_keep_their_balance(spark, name):
+    p = prepare(GRAPHS[name](spark, "/root/testdata/sf0.01"))
+    for k in (2, 5, 10, 30):
+        assert metrics.balance(partition_prepared(p, k).parts, k).head()[0] <= 0.03
+
+
+@pytest.mark.parametrize("strategy", ["kernel", "doubling"])
+def test_far_ids_do_not_lose_bits(spark, strategy):
+    far = (1 << 62) + 1
+    g, o = catalog.toy(spark)
+    g, o = g.select((F.col("src") + far).alias("src"), (F.col("dst") + far).alias("dst")), o.select((F.col("vid") + far).alias("vid"), "measure")
+    t = trees.elimination_tree(g, o)
+    a = {r["vid"] - far: (r["parent"] and r["parent"] - far, r["supr"], r["subt"], r["root"] - far) for r in trees.annotate(t, strategy=strategy).collect()}
+    assert a == {1: (6, 3, 1, 7), 2: (6, 3, 1, 7), 3: (4, 4, 1, 7), 4: (5, 3, 2, 7), 5: (7, 2, 3, 7), 6: (7, 2, 3, 7), 7: (None, 1, 7, 7)}
+
+
+def test_no_forest_is_an_error(spark):
+    from elimpart.functions import kernels
+
+    for kernel in (kernels.root_paths, kernels.roots, lambda p: kernels.preorder(p, np.ones(2, np.int64)), lambda p: kernels.cut_forest(p, np.ones(2, np.int64), 1)):
+        with pytest.raises(ValueError):
+            kernel(np.array([1, 0]))
+    loose = spark.createDataFrame([(1, 1, 2), (2, 2, 9)], "vid long, measure long, parent long")
+    with pytest.raises(Exception, match="no vertex of the tree"):
+        trees.annotate(loose).collect()
+
+
+def test_blocks_of_a_merge_lie_in_partitions_of_their_own(spark):
+    splits = spark.createDataFrame([(s, s, s, s + 100, s + 100) for s in range(64)], trees.EDGES)
+    block = F.floor(F.col("split") / 8).cast("int")
+    counts = splits.repartitionById(8, block).select(F.spark_partition_id().alias("p"), block.alias("b")).distinct().collect()
+    assert sorted((r["p"], r["b"]) for r in counts) == [(i, i) for i in range(8)]
+    assert trees.merge_trees(splits, 64).count() == 64
+
+
+@pytest.mark.parametrize("most", [1, 7, 10_000])
+def test_working_sets_in_a_task_give_the_same_tree(spark, most):
+    g = GRAPHS["page_link"](spark, DATA)
+    o = orders.degree_order(g)
+    assert parents(trees.elimination_tree(g, o, w=2, max_edges_per_task=most)) == parents(trees.elimination_tree(g, o, strategy="rewrite"))
+
+
+def test_strategies_for_graphs_beyond_a_task(spark):
+    g = GRAPHS["doc_line"](spark, DATA)
+    o = orders.degree_order(g)
+    e = orders.orient(g, o)
+    small, big = (trees.annotate(trees.elimination_tree(g, o, oriented=e, single=n), e, single=n) for n in (10**9, 5))
+    assert {tuple(r) for r in small.select("vid", "parent", "supr", "subt", "subtree_weight", "root").collect()} == {tuple(r) for r in big.select("vid", "parent", "supr", "subt", "subtree_weight", "root").collect()}
+    assert {r["pre"] for r in big.collect()} == set(range(small.count()))
+
+
+def test_many_pieces_are_packed_in_groups(spark):
+    t = spark.range(5000).select(F.col("id").alias("piece"), (F.col("id") % 7 + 1).alias("weight")).unionByName(spark.createDataFrame([(9000, 4000), (9001, 3000)], "piece long, weight long"))
+    packed = cut.pack(t, 5, 0.03, most=100).join(t, "piece")
+    load = {r["part"]: r["n"] for r in packed.groupBy("part").agg(F.sum("weight").alias("n")).collect()}
+    assert packed.count() == 5002 and len(load) == 5 and max(load.values()) <= 1.03 * sum(load.values()) / 5
+
+
+@pytest.mark.parametrize("mode", ["higher", "vertex"])
+def test_objectives_equal_search(spark, mode):
+    """On small trees the exact cut costs what trying every set of cuts finds, and its volume keeps under the cost."""
+    from itertools import product
+
+    from elimpart.functions import kernels
+
+    r = np.random.default_rng(7)
+    for n in (5, 8, 11):
+        parent = np.array([int(r.integers(i + 1, min(n, i + 4))) if i + 1 < n else -1 for i in range(n)])
+        subt, supr = kernels.subtree_sums(parent, np.ones(n, np.int64)), kernels.root_paths(parent)
+        weight = r.integers(0, 4, n) if mode == "higher" else np.ones(n, np.int64)
+        cost, limit = cut.OBJECTIVES[mode](supr, subt), max(4, int(weight.sum() // 2))
+        total, top = kernels.tree_knapsack(parent, cost, limit, weight)
+        best = np.inf
+        for cuts in product((False, True), repeat=n - 1):
+            at = np.arange(n)
+            for v in range(n - 2, -1, -1):
+                at[v] = v if cuts[v] else at[parent[v]]
+            if np.bincount(at, weights=weight, minlength=n).max() <= limit:
+                best = min(best, sum(cost[v] for v in range(n - 1) if cuts[v]))
+        assert total == best and np.bincount(top, weights=weight, minlength=n).max() <= limit
+
+
+def test_a_cluster_without_a_shared_folder_is_an_error():
+    from types import SimpleNamespace
+
+    from elimpart.storage import shared_folder
+
+    none = SimpleNamespace(get=lambda *a: None)
+    session = lambda master: SimpleNamespace(conf=none, sparkContext=SimpleNamespace(getConf=lambda: none, master=master))
+    for master in ("yarn", "spark://h:7077", "k8s://h", "local-cluster[2,1,1024]"):
+        with pytest.raises(RuntimeError):
+            shared_folder(session(master))
+    assert shared_folder(session("local[2]")) and shared_folder(session("local"))
+
+
+def test_better_orders_make_better_trees(spark):
+    """What the sequential betweenness order is for: shallower trees, and a faster falling attack curve, than by degree."""
+    g = GRAPHS["page_link"](spark, "/root/testdata/sf0.01")
+    depth, area = {}, {}
+    for o in ("degree", "sequential_betweenness", "random"):
+        a = prepare(g, o).annotated
+        depth[o], area[o] = trees.tree_depth(a).head()[0], trees.attack_curve(a).agg(F.avg("largest")).head()[0]
+    assert depth["sequential_betweenness"] < depth["degree"] < depth["random"] and area["sequential_betweenness"] < area["degree"] < area["random"]
