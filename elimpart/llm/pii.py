@@ -8,7 +8,8 @@ time linear in the text (possessive quantifiers; a match can only begin where a
 the last match ended) and no stack.
 
 Kinds email, ip, card and phone are the base kinds: a match that passes its check is a span, whatever its score. Kinds
-iban (mod 97) and ssn are added; they need a score of ACCEPT.
+iban (mod 97), ssn and secret (long runs of letters and digits that are not monotonous) are added; they need a score of
+ACCEPT, which the last two only reach where a word that tells of them stands before.
 
 Defined cases: a null text is an empty one; no spans give an empty list; repeated rows are answered each; matches of
 different kinds may overlap and all count; an empty table gives no rows. Equal column names are replaced.
@@ -61,6 +62,11 @@ def _iban_ok(m: Column) -> Column:
     return F.length(s).between(15, 34) & (rest == 1)
 
 
+def _secret_ok(m: Column) -> Column:
+    """Letters and digits, eight different ones at least."""
+    return m.rlike("[0-9]") & m.rlike("[A-Za-z]") & (F.size(F.array_distinct(F.split(m, ""))) >= 8)
+
+
 def _always(m: Column) -> Column:
     return F.lit(True)
 
@@ -86,6 +92,7 @@ KINDS = (
     Kind("phone", r"\+[0-9][ ().0-9-]+[0-9]", _phone_ok, lambda t: t.contains("+"), 0.6, "phone|tel|call|mobile"),
     Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}(?![A-Za-z0-9])", _iban_ok, lambda t: t.rlike("[A-Z]{2}[0-9]{2} ?[A-Z0-9]"), 0.8, "iban|account|bank", False),
     Kind("ssn", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", _always, lambda t: t.rlike("[0-9]{3}-[0-9]{2}-[0-9]{4}"), 0.5, "ssn|social|security", False),
+    Kind("secret", r"(?<![A-Za-z0-9_])[A-Za-z0-9_]{24,128}+(?![A-Za-z0-9_])", _secret_ok, lambda t: t.rlike("(?i)token|secret|passw|api[_ -]?key|bearer|credential"), 0.5, "token|secret|passw|api[_ -]?key|bearer|credential", False),
 )
 
 SPAN = "struct<kind:string,start:int,end:int,score:double>"
