@@ -9,8 +9,8 @@ All of it is built-in functions; there is no Python on the executors.
    blocks of one more pass as hold the rest, the last of them cut to the words still wanted. So every source's words
    are its target to the word, however small it is. The output is a row of slots, SHARD to a shard.
 3. For each shard the counts of the sources are drawn: a multinomial draw, one uniform number a slot, with the sources'
-   shares of all slots. The draws of all shards together miss a source's slots by about their square root; that surplus
-   is dealt, slot by slot, to the sources that were drawn too seldom.
+   shares of all slots. The draws of all shards together miss a source's slots by about their square root; that surplus,
+   taken from pseudorandom places, is dealt, slot by slot, to the sources that were drawn too seldom.
 4. A source's slots are numbered through all shards; number r means pass r div blocks, and within a pass the number is
    sent through that pass's own pseudorandom permutation of the block numbers (swap-or-not, exact on any size).
 5. Slots and documents meet in a join on source and block number.
@@ -134,7 +134,9 @@ def draw(spark, plan: DataFrame, slots: int, sources: int = 1, shard: int = SHAR
     over, under = F.greatest(F.col("got") - F.col("slots"), F.lit(0)), F.greatest(F.col("slots") - F.col("got"), F.lit(0))
     total = keep(total.select("src", "slots", "got", F.coalesce(F.sum(over).over(every), F.lit(0)).alias("over"), under.alias("lack"), F.coalesce(F.sum(under).over(every), F.lit(0)).alias("under")))
     lacking = total.filter("lack > 0").select(F.col("src").alias("to"), "got", "under", F.explode(F.sequence(F.lit(0).cast("long"), F.col("lack") - 1)).alias("j")).select("to", (F.col("under") + F.col("j")).alias("k"), (F.col("got") + F.col("j")).alias("new"))
-    rows = rows.join(_few(total.select("src", "slots", "over"), sources), "src")
+    rows = rows.join(_few(total.select("src", "slots", "got", "over"), sources), "src")
+    # which of its numbers a source drawn too often gives away is drawn too, so that no shard loses more than others
+    rows = rows.withColumn("r", F.when(F.col("got") > F.col("slots"), permuted(F.col("r"), F.col("got"), _pass_key(F.lit(-1), seed))).otherwise(F.col("r")))
     fits = rows.filter("r < slots").select("shard", "slot", "src", "r")
     dealt = rows.filter("r >= slots").withColumn("k", F.col("over") + F.col("r") - F.col("slots")).join(lacking, "k").select("shard", "slot", F.col("to").alias("src"), F.col("new").alias("r"))
     rows = fits.unionByName(dealt).join(_few(plan.select("src", "blocks", "slots", "cut"), sources), "src")
