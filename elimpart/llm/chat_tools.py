@@ -68,7 +68,10 @@ def valid(tool: Column, args: Column, schemas: dict = SCHEMAS) -> Column:
     for name, fields in schemas.items():
         ok = F.forall(names, lambda k: k.isin(*fields))  # noqa: B023
         for f, (kind, required) in fields.items():
-            member = F.try_variant_get(v, "$['" + f.replace("\\", "\\\\").replace("'", "\\'") + "']", "variant")
+            mark = '"' if "'" in f else "'"
+            if mark in f:
+                raise ValueError(f"an argument's name has both kinds of quotes: {f}")
+            member = F.try_variant_get(v, f"$[{mark}{f}{mark}]", "variant")
             ok = ok & F.when(F.array_contains(names, f), _kind(member) == kind).otherwise(not required)
         out = F.when(tool == name, (_kind(v) == "object") & F.coalesce(ok, F.lit(False))).otherwise(out)
     return F.coalesce(out, F.lit(False))
