@@ -465,7 +465,7 @@ def join(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles and component_id (least doc_id that links reach) of every row of docs."""
     every, nodes = groups(docs)
     rooted = every.filter("n > 0").join(nodes, "node", "left").select("doc_id", "n", F.coalesce("root", "node").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    least = keep(rooted.groupBy("root").agg(F.min("doc_id").alias("component_id")))  # stored, so that the join may split a large group's rows
     out = rooted.join(least, "root").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return out.unionByName(every.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
@@ -478,7 +478,7 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     """
     every, nodes = groups(docs)
     rooted = every.filter("n > 0").join(nodes, "node", "left").select("doc_id", "node", F.coalesce("root", "node").alias("root"))
-    sizes = rooted.groupBy("root").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).filter("rows > 1")
+    sizes = keep(rooted.groupBy("root").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).filter("rows > 1"))
     names = docs.columns
     taken = {c.lower() for c in names}
     node, root, least, spread = (next(n for n in (f"{base}_{k}" for k in range(len(names) + 1)) if n not in taken) for base in ("node", "root", "least", "spread"))
