@@ -11,13 +11,18 @@ import os
 import sys
 import tempfile
 import time
+from functools import reduce
 from pathlib import Path
 
 ROOT = str(Path(__file__).resolve().parent)
 sys.path.insert(0, ROOT)
 os.environ["PYTHONPATH"] = ROOT + os.pathsep + os.environ.get("PYTHONPATH", "")
 
-GRAPHS = ("order_part", "cust_part", "part_copurchase", "user_prop", "doc_line")
+#: all_trade joins the graphs of TRADE, whose vertices share ids: the largest graph that the given tables make.
+GRAPHS = ("order_part", "cust_part", "part_copurchase", "user_prop", "doc_line", "all_trade")
+TRADE = ("order_part", "cust_part", "part_copurchase", "cust_supp", "part_supp", "supp_coship", "cust_order")
+#: Graphs on which the serial baselines run beside the tree.
+COMPARED = ("user_prop", "doc_line")
 OTHERS = ("edge_volume_hash", "degree_table", "triangle_count", "tree_part_supp", "volume_rollup")
 
 
@@ -36,6 +41,7 @@ def main() -> None:
     from elimpart import catalog
     from elimpart.operators import baselines, metrics
     from elimpart.plans.partition import partition_prepared, prepare
+    from elimpart.plans.workloads import edge_partitioners
     from elimpart.sources.tables import graph
     from elimpart.storage import keep
 
@@ -46,9 +52,9 @@ def main() -> None:
 
     catalog.flagship(spark, sf_dir).collect()  # start workers, compile code
     seconds: dict[str, float] = {}
-    phases, volumes = {}, {}
+    phases, volumes, more_seconds = {}, {}, set()  # the serial baselines and the joint graph stay out of the total
     for name in GRAPHS:
-        g = keep(graph(spark, sf_dir, name))
+        g = keep(graph(spark, sf_dir, name) if name != "all_trade" else reduce(lambda a, b: a.unionByName(b), [graph(spark, sf_dir, n) for n in TRADE]))
         held = {}
 
         def run(g=g, held=held) -> None:
@@ -61,10 +67,23 @@ def main() -> None:
         phases[name] = {k: round(v, 3) for k, v in held["seconds"].items()} | {"edges": held["p"].edges, "edges_per_second": round(held["p"].edges / seconds[f"partition_{name}"])}
         more = held["p"]
         seconds[f"again_k2_{name}"] = timed(lambda more=more: keep(partition_prepared(more, 2).parts))
-        volumes[name] = {"tree": metrics.edge_volume(held["parts"]).head()[0], "hash": metrics.edge_volume(baselines.hash_edges(g, 10, 1)).head()[0]}
+        made = {"tree": lambda held=held: held["parts"], "hash": lambda g=g: baselines.hash_edges(g, 10, 1)}
+        if name in COMPARED:
+            made |= {a: m for a, m in edge_partitioners(g, 10).items() if a in ("vertex_stream", "multilevel_cut")}
+        volumes[name] = {}
+        for algo, make in made.items():
+            t = time.perf_counter()
+            parts = make() if algo == "tree" else keep(make())
+            if algo not in ("tree", "hash"):
+                seconds[f"{algo}_{name}"] = time.perf_counter() - t
+                more_seconds.add(f"{algo}_{name}")
+            volumes[name][algo] = {"volume": metrics.edge_volume(parts).head()[0], "imbalance": metrics.balance(parts, 10).head()[0]}
+        if name == "all_trade":
+            more_seconds |= {f"partition_{name}", f"again_k2_{name}"}
     for name in OTHERS:
         seconds[name] = timed(lambda name=name: catalog.queries()[name](spark, sf_dir).agg(F.count("*")).collect())
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": sf_dir.rsplit("sf", 1)[-1], "phases": phases, "volume_k10": volumes}))
+    total = sum(v for k, v in seconds.items() if k not in more_seconds)
+    print(json.dumps({"metric": "total_seconds", "value": round(total, 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "not_in_total": sorted(more_seconds), "sf": sf_dir.rsplit("sf", 1)[-1], "phases": phases, "volume_k10": volumes}))
     spark.stop()
 
 

@@ -173,12 +173,12 @@ def _above_mean(s, d):
 
 
 def _triangles(s, d):
-    """Wedges on the earlier end of both edges, closed by a third: hubs are never the centre, so wedges stay few."""
+    """Common later neighbours of the ends of every edge, by degree order: no vertex has many later ones, so the lists that move stay short."""
     g = keep(graph(s, d, "part_copurchase"))
-    e = orders.orient(g, orders.degree_order(g)).select("lo", "hi", "hi_m")
-    wedge = e.join(e.select("lo", F.col("hi").alias("top"), F.col("hi_m").alias("top_m")), "lo").filter((F.col("hi_m") < F.col("top_m")) | ((F.col("hi_m") == F.col("top_m")) & (F.col("hi") < F.col("top"))))
-    close = e.select(F.col("lo").alias("hi"), F.col("hi").alias("top"))
-    return wedge.join(close, ["hi", "top"], "left_semi").agg(F.count("*").alias("triangles"))
+    e = orders.orient(g, orders.degree_order(g)).select("lo", "hi")
+    later = keep(e.groupBy("lo").agg(F.collect_list("hi").alias("later")))
+    ends = later.select(F.explode("later").alias("hi"), "later").join(later.select(F.col("lo").alias("hi"), F.col("later").alias("further")), "hi")
+    return ends.agg(F.sum(F.size(F.array_intersect("later", "further"))).alias("triangles"))
 
 
 def _rollup(s, d):
@@ -289,8 +289,14 @@ def queries() -> dict[str, Query]:
     out: dict[str, Query] = {f"edges_{n}": _g(n) for n in GRAPHS}
     out |= {f"tree_{n}": _tree(n) for n in TREES}
     out |= {
-        "tree_rewrite_page_link": _tree("page_link", strategy="rewrite"), "tree_hybrid_doc_line": _tree("doc_line", strategy="hybrid"), "tree_msf_user_prop": _tree("user_prop", strategy="msf"), "tree_game_page_link": _game,
-        "tree_splits_part_supp": _tree("part_supp", w=7, fan_in=2, split="random"), "tree_incremental_doc_line": _incremental, "tree_udtf_page_link": _udtf, "tree_stream_user_prop": _stream_tree,
+        "tree_rewrite_page_link": _tree("page_link", strategy="rewrite"),
+        "tree_hybrid_doc_line": _tree("doc_line", strategy="hybrid"),
+        "tree_msf_user_prop": _tree("user_prop", strategy="msf"),
+        "tree_game_page_link": _game,
+        "tree_splits_part_supp": _tree("part_supp", w=7, fan_in=2, split="random"),
+        "tree_incremental_doc_line": _incremental,
+        "tree_udtf_page_link": _udtf,
+        "tree_stream_user_prop": _stream_tree,
     }
     for n in ("page_link", "doc_line", "user_prop", "geo_tree"):
         out[f"tree_depth_{n}"] = _annotated(n, trees.tree_depth)
@@ -302,15 +308,50 @@ def queries() -> dict[str, Query]:
         out[f"subtree_weights_{n}"] = _annotated(n, lambda a: a.select("vid", "weight", "subtree_weight"))
     out["tree_sizes_doubling_doc_line"] = _annotated("doc_line", lambda a: a.select("vid", "supr", "subt"), "doubling")
     out |= {
-        "hash_edges": _hashed("part_supp", lambda p: p), "edge_volume_hash": _hashed("part_supp", metrics.edge_volume), "volume_by_part_hash": _hashed("part_supp", metrics.volume_by_part), "balance_hash": _hashed("part_supp", lambda p: metrics.balance(p, 8)),
-        "replication_hash": _hashed("part_supp", metrics.replication_factor), "edge_volume_norm_hash": _hashed("part_supp", metrics.edge_volume_norm), "hash_vertices": lambda s, d: baselines.hash_vertices(graph(s, d, "part_supp"), 8), "hub_split": _hub, "sorted_chunks": _chunks,
-        "edge_cut_mod": lambda s, d: metrics.edge_cut(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))), "vertex_volume_mod": lambda s, d: metrics.vertex_volume(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))),
-        "degree_table": lambda s, d: orders.degree_order(graph(s, d, "cust_part")), "degree_rank": lambda s, d: orders.with_dense_rank(orders.degree_order(graph(s, d, "user_prop"))),
-        "degree_quantiles": _quantiles, "degree_bucket": _degree_bucket, "top_hubs": _top_hubs, "isolated_parts": _isolated, "above_mean_degree": _above_mean, "triangle_count": _triangles, "volume_rollup": _rollup, "geo_cube": _geo_cube,
-        "asof_prev_event": _asof, "user_sessions": _sessions, "top_neighbors": _top_neighbors, "approx_endpoints": _approx_endpoints, "sampled_tree": _sampled_tree, "tree_depth_recursive_sql": _depth_sql, "ancestor_pairs": _ancestors, "adjacency": _adjacency, "volume_pivot": _pivot, "edges_date_slice": _date_slice, "tables_stats": lambda s, d: dataset_table(s, d, STATS), "stream_windows": _stream_windows,
-        "split_invariance": _invariance, "partition_keeps_edges": _kept_edges, "partition_weight_sum": _weight_sum, "volume_two_forms": _two_forms, "edge_volume_le_bound": _within_bound,
-        "elimination_violations": _violations("part_supp", lambda p: trees.check_elimination(p.annotated, p.graph)), "sibling_violations": _violations("doc_line", lambda p: trees.check_siblings(p.annotated, p.graph)), "order_violations": _violations("user_prop", lambda p: trees.check_order(p.annotated, p.order)),
-        "toy7_tree": _toy_tree, "toy7_attack": _toy_attack, "toy7_parts": _toy_parts,
+        "hash_edges": _hashed("part_supp", lambda p: p),
+        "edge_volume_hash": _hashed("part_supp", metrics.edge_volume),
+        "volume_by_part_hash": _hashed("part_supp", metrics.volume_by_part),
+        "balance_hash": _hashed("part_supp", lambda p: metrics.balance(p, 8)),
+        "replication_hash": _hashed("part_supp", metrics.replication_factor),
+        "edge_volume_norm_hash": _hashed("part_supp", metrics.edge_volume_norm),
+        "hash_vertices": lambda s, d: baselines.hash_vertices(graph(s, d, "part_supp"), 8),
+        "hub_split": _hub,
+        "sorted_chunks": _chunks,
+        "edge_cut_mod": lambda s, d: metrics.edge_cut(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))),
+        "vertex_volume_mod": lambda s, d: metrics.vertex_volume(graph(s, d, "part_supp"), _mod(graph(s, d, "part_supp"))),
+        "degree_table": lambda s, d: orders.degree_order(graph(s, d, "cust_part")),
+        "degree_rank": lambda s, d: orders.with_dense_rank(orders.degree_order(graph(s, d, "user_prop"))),
+        "degree_quantiles": _quantiles,
+        "degree_bucket": _degree_bucket,
+        "top_hubs": _top_hubs,
+        "isolated_parts": _isolated,
+        "above_mean_degree": _above_mean,
+        "triangle_count": _triangles,
+        "volume_rollup": _rollup,
+        "geo_cube": _geo_cube,
+        "asof_prev_event": _asof,
+        "user_sessions": _sessions,
+        "top_neighbors": _top_neighbors,
+        "approx_endpoints": _approx_endpoints,
+        "sampled_tree": _sampled_tree,
+        "tree_depth_recursive_sql": _depth_sql,
+        "ancestor_pairs": _ancestors,
+        "adjacency": _adjacency,
+        "volume_pivot": _pivot,
+        "edges_date_slice": _date_slice,
+        "tables_stats": lambda s, d: dataset_table(s, d, STATS),
+        "stream_windows": _stream_windows,
+        "split_invariance": _invariance,
+        "partition_keeps_edges": _kept_edges,
+        "partition_weight_sum": _weight_sum,
+        "volume_two_forms": _two_forms,
+        "edge_volume_le_bound": _within_bound,
+        "elimination_violations": _violations("part_supp", lambda p: trees.check_elimination(p.annotated, p.graph)),
+        "sibling_violations": _violations("doc_line", lambda p: trees.check_siblings(p.annotated, p.graph)),
+        "order_violations": _violations("user_prop", lambda p: trees.check_order(p.annotated, p.order)),
+        "toy7_tree": _toy_tree,
+        "toy7_attack": _toy_attack,
+        "toy7_parts": _toy_parts,
     }
     out["partition_order_part"] = lambda s, d: measures(partition_edges(graph(s, d, "order_part"), 4), 4)
     out["baseline_greedy_streams"] = _volume_of("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4))
@@ -326,20 +367,47 @@ def oracle_sql() -> dict[str, str]:
     q = oracle
     out = {f"edges_{n}": sql for n, sql in q.EDGES.items()}
     out |= {f"tree_{n}": q.tree(n) for n in TREES}
-    out |= {"tree_rewrite_page_link": q.tree("page_link"), "tree_hybrid_doc_line": q.tree("doc_line"), "tree_msf_user_prop": q.tree("user_prop"), "tree_game_page_link": q.tree("page_link"), "tree_splits_part_supp": q.tree("part_supp"), "tree_incremental_doc_line": q.tree("doc_line"), "tree_udtf_page_link": q.tree("page_link"), "tree_stream_user_prop": q.tree("user_prop")}
+    out |= {
+        "tree_rewrite_page_link": q.tree("page_link"),
+        "tree_hybrid_doc_line": q.tree("doc_line"),
+        "tree_msf_user_prop": q.tree("user_prop"),
+        "tree_game_page_link": q.tree("page_link"),
+        "tree_splits_part_supp": q.tree("part_supp"),
+        "tree_incremental_doc_line": q.tree("doc_line"),
+        "tree_udtf_page_link": q.tree("page_link"),
+        "tree_stream_user_prop": q.tree("user_prop"),
+    }
     for n in ("page_link", "doc_line", "user_prop", "geo_tree"):
         out[f"tree_depth_{n}"], out[f"tree_sizes_{n}"] = q.depth(n), q.sizes(n)
     for n in ("page_link", "doc_line"):
-        out |= {f"level_histogram_{n}": q.levels(n), f"attack_curve_{n}": q.attack(n), f"components_{n}": q.roots(n), f"subtree_weights_{n}": q.weights(n)}
+        out |= {
+            f"level_histogram_{n}": q.levels(n),
+            f"attack_curve_{n}": q.attack(n),
+            f"components_{n}": q.roots(n),
+            f"subtree_weights_{n}": q.weights(n),
+        }
     ps, up = q.EDGES["part_supp"], q.EDGES["user_prop"]
     zero = "SELECT 0::BIGINT AS violations"
     out |= {
         "tree_sizes_doubling_doc_line": q.sizes("doc_line"),
-        "hash_edges": q.hash_parts("part_supp"), "edge_volume_hash": q.hash_volume("part_supp"), "volume_by_part_hash": q.hash_by_part("part_supp"), "balance_hash": q.hash_balance("part_supp"), "replication_hash": q.hash_replication("part_supp"), "edge_volume_norm_hash": q.hash_norm("part_supp"),
-        "hash_vertices": q.vertex_parts("part_supp"), "hub_split": q.hub_parts("part_supp", 40), "sorted_chunks": q.chunk_parts("user_prop", 8), "edge_cut_mod": q.mod_cut("part_supp"), "vertex_volume_mod": q.mod_volume("part_supp"),
-        "degree_table": q.degrees("cust_part"), "degree_rank": q.ranks("user_prop"), "degree_quantiles": f"SELECT quantile_cont(measure, 0.5)::DOUBLE AS p50, quantile_cont(measure, 0.9)::DOUBLE AS p90, quantile_cont(measure, 0.99)::DOUBLE AS p99 FROM ({q.degrees('part_supp')})",
-        "degree_bucket": f"SELECT rank // 50 AS bucket, count(*) AS vertices, sum(measure)::BIGINT AS degrees FROM ({q.ranks('user_prop')}) GROUP BY 1", "top_hubs": f"SELECT vid, measure FROM ({q.degrees('part_supp')}) ORDER BY measure DESC, vid LIMIT 20",
-        "isolated_parts": "SELECT p_partkey FROM part WHERE p_partkey NOT IN (SELECT l_partkey FROM lineitem)", "above_mean_degree": f"WITH d AS ({q.degrees('user_prop')}) SELECT vid, measure FROM d WHERE measure > (SELECT avg(measure) FROM d)",
+        "hash_edges": q.hash_parts("part_supp"),
+        "edge_volume_hash": q.hash_volume("part_supp"),
+        "volume_by_part_hash": q.hash_by_part("part_supp"),
+        "balance_hash": q.hash_balance("part_supp"),
+        "replication_hash": q.hash_replication("part_supp"),
+        "edge_volume_norm_hash": q.hash_norm("part_supp"),
+        "hash_vertices": q.vertex_parts("part_supp"),
+        "hub_split": q.hub_parts("part_supp", 40),
+        "sorted_chunks": q.chunk_parts("user_prop", 8),
+        "edge_cut_mod": q.mod_cut("part_supp"),
+        "vertex_volume_mod": q.mod_volume("part_supp"),
+        "degree_table": q.degrees("cust_part"),
+        "degree_rank": q.ranks("user_prop"),
+        "degree_quantiles": f"SELECT quantile_cont(measure, 0.5)::DOUBLE AS p50, quantile_cont(measure, 0.9)::DOUBLE AS p90, quantile_cont(measure, 0.99)::DOUBLE AS p99 FROM ({q.degrees('part_supp')})",
+        "degree_bucket": f"SELECT rank // 50 AS bucket, count(*) AS vertices, sum(measure)::BIGINT AS degrees FROM ({q.ranks('user_prop')}) GROUP BY 1",
+        "top_hubs": f"SELECT vid, measure FROM ({q.degrees('part_supp')}) ORDER BY measure DESC, vid LIMIT 20",
+        "isolated_parts": "SELECT p_partkey FROM part WHERE p_partkey NOT IN (SELECT l_partkey FROM lineitem)",
+        "above_mean_degree": f"WITH d AS ({q.degrees('user_prop')}) SELECT vid, measure FROM d WHERE measure > (SELECT avg(measure) FROM d)",
         "triangle_count": f"WITH e AS ({q.EDGES['part_copurchase']}) SELECT count(*) AS triangles FROM e a JOIN e b ON a.dst = b.src JOIN e c ON c.src = a.src AND c.dst = b.dst",
         "volume_rollup": f"WITH e AS ({ps}), p AS (SELECT src, dst, ({q.EDGE_HASH} % 4)::INTEGER AS part FROM e), i AS (SELECT DISTINCT part, vid FROM (SELECT part, src AS vid FROM p UNION ALL SELECT part, dst FROM p)) SELECT part, kind, count(*) AS instances FROM (SELECT part, (vid % 8)::INTEGER AS kind FROM i) GROUP BY ROLLUP (part, kind)",
         "geo_cube": "SELECT r_name, n_name, count(*) AS suppliers FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, n_name)",
@@ -350,10 +418,17 @@ def oracle_sql() -> dict[str, str]:
         "tree_depth_recursive_sql": q.depth("page_link"),
         "top_neighbors": f"WITH e AS ({up}), d AS ({q.degrees('user_prop')}), b AS (SELECT src AS v, dst AS o FROM e UNION ALL SELECT dst, src FROM e) SELECT v, o, r FROM (SELECT v, o, row_number() OVER (PARTITION BY v ORDER BY measure DESC, o)::INTEGER AS r FROM b JOIN d ON o = vid WHERE v % 8 = 5) WHERE r <= 3",
         "volume_pivot": f"WITH e AS ({up}), r AS (" + " UNION ALL ".join(f"SELECT {k}::INTEGER AS k, '{a}' AS algo, vid, {x} % {k} AS part FROM e, LATERAL (SELECT unnest([src, dst]) AS vid)" for k in (2, 4, 8) for a, x in (("hash", q.EDGE_HASH), ("hash_vertices", q.VERTEX_HASH))) + "), v AS (SELECT k, algo, count(DISTINCT (vid, part)) - count(DISTINCT vid) AS volume FROM r GROUP BY k, algo) SELECT k, max(volume) FILTER (WHERE algo = 'hash') AS hash, max(volume) FILTER (WHERE algo = 'hash_vertices') AS hash_vertices FROM v GROUP BY k",
-        "edges_date_slice": q._pair("l_partkey * 8", "l_suppkey * 8 + 1", "lineitem WHERE l_shipdate >= '1995-01-01' AND l_shipdate < '1996-01-01'"), "tables_stats": q.stats(STATS),
+        "edges_date_slice": q._pair("l_partkey * 8", "l_suppkey * 8 + 1", "lineitem WHERE l_shipdate >= '1995-01-01' AND l_shipdate < '1996-01-01'"),
+        "tables_stats": q.stats(STATS),
         "stream_windows": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS edges FROM events WHERE props IS NOT NULL AND user_id IS NOT NULL AND ts IS NOT NULL GROUP BY 1",
-        "split_invariance": "SELECT 0::BIGINT AS differences, w::INTEGER AS w FROM (VALUES (2), (7), (16)) AS x(w)", "partition_keeps_edges": "SELECT 0::BIGINT AS differences", "partition_weight_sum": f"SELECT count(*) AS edges FROM ({up})", "volume_two_forms": "SELECT 0::BIGINT AS difference", "edge_volume_le_bound": "SELECT 1::INTEGER AS holds",
-        "elimination_violations": zero, "sibling_violations": zero, "order_violations": zero,
+        "split_invariance": "SELECT 0::BIGINT AS differences, w::INTEGER AS w FROM (VALUES (2), (7), (16)) AS x(w)",
+        "partition_keeps_edges": "SELECT 0::BIGINT AS differences",
+        "partition_weight_sum": f"SELECT count(*) AS edges FROM ({up})",
+        "volume_two_forms": "SELECT 0::BIGINT AS difference",
+        "edge_volume_le_bound": "SELECT 1::INTEGER AS holds",
+        "elimination_violations": zero,
+        "sibling_violations": zero,
+        "order_violations": zero,
         "toy7_tree": "SELECT vid::BIGINT AS vid, vid::BIGINT AS measure, parent::BIGINT AS parent FROM (VALUES (1, 6), (2, 6), (3, 4), (4, 5), (5, 7), (6, 7), (7, NULL)) AS x(vid, parent)",
         "toy7_attack": "SELECT kept::BIGINT AS kept, largest::BIGINT AS largest FROM (VALUES (1, 1), (2, 1), (3, 1), (4, 2), (5, 3), (6, 3), (7, 7)) AS x(kept, largest)",
         "toy7_parts": "SELECT src::BIGINT AS src, dst::BIGINT AS dst, part::INTEGER AS part FROM (VALUES (1, 6, 0), (2, 6, 0), (2, 7, 0), (6, 7, 0), (3, 4, 1), (3, 7, 1), (4, 5, 1), (5, 7, 1)) AS x(src, dst, part)",

@@ -139,16 +139,13 @@ def root_paths(parent: np.ndarray) -> np.ndarray:
 
 
 def subtree_sums(parent: np.ndarray, value: np.ndarray) -> np.ndarray:
-    """Sum of value over each vertex's subtree. Level by level from the deepest."""
-    out = value.astype(np.int64).copy()
-    depth = root_paths(parent)
-    order = np.argsort(-depth, kind="stable")
-    bounds = np.flatnonzero(np.diff(depth[order])) + 1
-    for level in np.split(order, bounds):
-        up = parent[level]
-        ok = up >= 0
-        np.add.at(out, up[ok], out[level[ok]])
-    return out
+    """Sum of value over each vertex's subtree. Children come before their parents, so one pass in rank order does; deep trees cost no more."""
+    ascending(parent)
+    out = value.astype(np.int64).tolist()
+    for v, p in enumerate(parent.tolist()):
+        if p >= 0:
+            out[p] += out[v]
+    return np.array(out, np.int64)
 
 
 def roots(parent: np.ndarray) -> np.ndarray:

@@ -96,7 +96,15 @@ def elimination_tree(
     graph: DataFrame, order: DataFrame, w: int | None = None, fan_in: int = 8, strategy: str = "auto", split: str | None = None, max_edges_per_task: int = MAX_EDGES_PER_TASK,
     oriented: DataFrame | None = None, vertices: int | None = None, single: int = SINGLE_TASK_ROWS,
 ) -> DataFrame:
-    """The elimination tree of graph in the order, by one of four ways to the same tree.
+    """The elimination tree of graph in the order: `reduced` rows, and the vertices without a parent."""
+    return finished(reduced(graph, order, w, fan_in, strategy, split, max_edges_per_task, oriented, vertices, single), order)
+
+
+def reduced(
+    graph: DataFrame, order: DataFrame, w: int | None = None, fan_in: int = 8, strategy: str = "auto", split: str | None = None, max_edges_per_task: int = MAX_EDGES_PER_TASK,
+    oriented: DataFrame | None = None, vertices: int | None = None, single: int = SINGLE_TASK_ROWS,
+) -> DataFrame:
+    """The tree's edges (lo, its parent hi, with measures), by one of four ways to the same tree.
 
     kernel: a forest a split, merged in rounds to one task; hybrid: hashed by earlier endpoint and reduced again, to the
     fixpoint if need be; rewrite: relational rounds, no kernel at all; msf: Boruvka rounds to a spanning forest first.
@@ -105,19 +113,19 @@ def elimination_tree(
     """
     edges = keep(orient(graph, order)) if oriented is None else oriented
     if strategy == "rewrite":
-        return finished(_rewrite(edges), order)
+        return _rewrite(edges)
     if strategy == "msf":
         edges = spanning_edges(edges)
     if strategy == "auto":
         n = order.count() if vertices is None else vertices
         strategy = "kernel" if fan_in * n <= single else "hybrid"
     if strategy == "hybrid":
-        return finished(_hybrid(edges, w, single, max_edges_per_task), order)
+        return _hybrid(edges, w, single, max_edges_per_task)
     if split or w:
         edges = split_edges(edges, w or max(1, -(-edges.count() // max_edges_per_task)), split or "random")
     trees = map_trees(edges, max_edges_per_task)
     n = w or max(1, trees.rdd.getNumPartitions())
-    return finished(merge_trees(trees, n, fan_in, max_edges_per_task), order)
+    return merge_trees(trees, n, fan_in, max_edges_per_task)
 
 
 def _hybrid(edges: DataFrame, w: int | None, single: int = SINGLE_TASK_ROWS, max_edges_per_task: int = MAX_EDGES_PER_TASK, max_rounds: int = 1000) -> DataFrame:
@@ -244,20 +252,43 @@ def annotate(tree: DataFrame, oriented: DataFrame | None = None, strategy: str =
         strategy = "kernel" if (tree.count() if vertices is None else vertices) <= single else "doubling"
     t = edge_weights(tree, oriented) if oriented is not None else tree.withColumn("weight", F.lit(0).cast("long"))
     if strategy == "doubling":
-        return _doubling(t)
-
-    def work(table: pa.Table) -> pa.Table:
-        vid, parent, m, weight = arrays(table, "measure", "weight")
-        subt = kernels.subtree_sums(parent, np.ones(len(vid), np.int64))
-        up = pa.array(vid[parent], mask=parent < 0)
-        return pa.table([vid, m, up, weight, kernels.root_paths(parent), subt, kernels.subtree_sums(parent, weight), vid[kernels.roots(parent)], kernels.preorder(parent, subt)], names=_ANNOTATED)
+        return _doubling(keep(t))
 
-    return in_one_task(t.select("vid", "measure", "parent", "weight"), work, ANNOTATED)
+    return in_one_task(t.select("vid", "measure", "parent", "weight"), _annotated, ANNOTATED)
 
 
 _ANNOTATED = [c.split()[0] for c in ANNOTATED.split(", ")]
 
 
+def _annotated(table: pa.Table) -> pa.Table:
+    vid, parent, m, weight = arrays(table, "measure", "weight")
+    subt = kernels.subtree_sums(parent, np.ones(len(vid), np.int64))
+    up = pa.array(vid[parent], mask=parent < 0)
+    return pa.table([vid, m, up, weight, kernels.root_paths(parent), subt, kernels.subtree_sums(parent, weight), vid[kernels.roots(parent)], kernels.preorder(parent, subt)], names=_ANNOTATED)
+
+
+def annotate_reduced(rows: DataFrame, order: DataFrame, oriented: DataFrame) -> DataFrame:
+    """annotate of `reduced` rows for trees of one task: order, parents and weights meet there, not in joins."""
+    part = lambda kind, df, vid, x: df.select(F.lit(kind).alias("kind"), F.col(vid).alias("vid"), F.col(x).cast("long").alias("x"))
+    weights = oriented.groupBy("lo").agg(F.count("*").alias("n"))
+    every = part(0, order, "vid", "measure").unionByName(part(1, rows, "lo", "hi")).unionByName(part(2, weights, "lo", "n"))
+
+    def work(table: pa.Table) -> pa.Table:
+        kind, v, x = (table.column(c).to_numpy() for c in ("kind", "vid", "x"))
+        vid, by = v[kind == 0], np.argsort(v[kind == 0])
+        up, has, weight = np.zeros(len(vid), np.int64), np.zeros(len(vid), bool), np.zeros(len(vid), np.int64)
+        for k in (1, 2):
+            at = by[np.minimum(np.searchsorted(vid[by], v[kind == k]), max(len(vid) - 1, 0))] if len(vid) else np.zeros(0, np.int64)
+            if (vid[at] != v[kind == k]).any():
+                raise ValueError("an edge's end has no place in the order")
+            (up if k == 1 else weight)[at] = x[kind == k]
+            if k == 1:
+                has[at] = True
+        return _annotated(pa.table([pa.array(vid), pa.array(x[kind == 0]), pa.array(up, mask=~has), pa.array(weight)], names=["vid", "measure", "parent", "weight"]))
+
+    return in_one_task(every, work, ANNOTATED)
+
+
 def _doubling(tree: DataFrame) -> DataFrame:
     """Pointers jump twice as far each round; sums travel along to the ancestors they reach. Vertices that have arrived move no more."""
     jump = keep(tree.select("vid", F.col("parent").alias("up"), F.lit(1).cast("long").alias("supr"), F.col("vid").alias("root")))

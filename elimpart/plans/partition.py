@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -23,10 +24,13 @@ class Prepared:
     order: DataFrame
     oriented: DataFrame
     annotated: DataFrame
-    edges: int
     vertices: int
     seconds: dict = field(default_factory=dict)
 
+    @cached_property
+    def edges(self) -> int:
+        return self.oriented.count()
+
 
 @dataclass
 class Partition:
@@ -40,26 +44,26 @@ class Partition:
 
 
 def prepare(graph: DataFrame, order: str | DataFrame = "degree", vertices: DataFrame | None = None, strategy: str = "auto", w: int | None = None, annotation: str = "auto", **options) -> Prepared:
-    """The part of the work that does not depend on the number of parts. Phases are cut by tables in the shared folder, and timed."""
+    """The part of the work that does not depend on the number of parts. Phases are cut by tables in the shared folder, and timed;
+    "tree" is map, reduce and annotation in one job."""
     seconds, at = {}, time.perf_counter()
 
     def lap(name: str) -> None:
         nonlocal at
         seconds[name], at = time.perf_counter() - at, time.perf_counter()
 
-    g = keep(graph)
+    g = graph if hasattr(graph, "_kept_at") else keep(graph)  # a stored graph is not stored again
     lap("load")
     o = keep(orders.degree_order(g, vertices) if order == "degree" else orders.ORDERS[order](g) if isinstance(order, str) else order)
     lap("sort")
     e = keep(orders.orient(g, o))
-    n, m = o.count(), e.count()
+    n = o.count()
     lap("orient")
-    t = keep(trees.elimination_tree(g, o, w=w, strategy=strategy, oriented=e, vertices=n, **options))
+    rows = trees.reduced(g, o, w=w, strategy=strategy, oriented=e, vertices=n, **options)
+    one_task = annotation == "kernel" or (annotation == "auto" and n <= trees.SINGLE_TASK_VERTICES)
+    a = keep(trees.annotate_reduced(rows, o, e) if one_task else trees.annotate(trees.finished(rows, o), e, "doubling"))
     lap("tree")
-    a = keep(trees.annotate(t, e, annotation, vertices=n))
-    forget(t)
-    lap("annotate")
-    return Prepared(g, o, e, a, m, n, seconds)
+    return Prepared(g, o, e, a, n, seconds)
 
 
 def partition_prepared(p: Prepared, k: int, b: float = 0.03, grain: int = GRAIN, method: str = "ffd", mode: str = "lower", cut_strategy: str = "auto", cut_weight: str = "edges") -> Partition:
