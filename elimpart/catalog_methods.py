@@ -333,12 +333,21 @@ def _stream(make: Callable, mode: str, schema: str) -> Query:
     return run
 
 
+def _updates(s, d):
+    """Running degrees in update mode: a vertex's last row holds its degree."""
+    from .streaming.edges import drain, read_event_edges_stream, stream_degrees
+
+    rows = drain(stream_degrees(read_event_edges_stream(s, d)), "update")
+    return s.createDataFrame([tuple(r) for r in rows], "vid long, degree long").groupBy("vid").agg(F.max("degree").alias("degree"))
+
+
 def _streams() -> dict[str, Query]:
     from .streaming import edges as st
 
     text = lambda c, fmt="yyyy-MM-dd HH:mm:ss": F.date_format(c, fmt).alias(c)
     return {
         "stream_degrees": _stream(lambda s, d, e: st.stream_degrees(e), "complete", "vid long, degree long"),
+        "stream_degrees_updates": _updates,
         "stream_dedup": _stream(lambda s, d, e: st.dedup_edges(st.with_edge_watermark(e, "1000 days")).select("src", "dst"), "append", "src long, dst long"),
         "stream_keyed": _stream(lambda s, d, e: st.keyed_edges(e, keep(orders.degree_order(graph(s, d, "user_prop")))).select("event_id", "src_m", "dst_m"), "append", "event_id long, src_m long, dst_m long"),
         "stream_intervals": _stream(lambda s, d, e: st.interval_pairs(st.with_edge_watermark(e), "click", "purchase"), "append", "a_id long, b_id long"),

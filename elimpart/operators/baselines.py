@@ -12,12 +12,12 @@ from pyspark.sql import functions as F
 
 from ..functions import baselines as kernels
 from ..functions.kernels import adjacency
-from ..storage import keep
-from .order import ORDERS, arithmetic_hash, running_before
+from ..storage import forget, keep
+from .order import ORDERS, arithmetic_hash, endpoints, running_before
 
 EDGE_PARTS = "src long, dst long, part int"
-#: Edges of graphs that the serial baselines take: one task holds them.
-ONE_TASK_EDGES = 100_000_000
+#: Edges of graphs that one task partitions by levels; vertices of the core that the joins leave to it.
+ONE_TASK_EDGES, CORE = 20_000_000, 30_000
 
 
 def _whole(batches: Iterator[pd.DataFrame]) -> pd.DataFrame | None:
@@ -121,8 +121,16 @@ def greedy_ingress(graph: DataFrame, k: int, streams: int = 1, order: str = "nat
     return rows.sortWithinPartitions("seq").select("src", "dst").mapInPandas(run, EDGE_PARTS)
 
 
-def multilevel(graph: DataFrame, k: int, b: float = 0.03, objective: str = "cut", seed: int = 3, weights: DataFrame | None = None) -> DataFrame:
-    """vid, part by coarsening, partitioning the core and refining; one task holds the graph. weights: vid, weight (1 if missing)."""
+def multilevel(graph: DataFrame, k: int, b: float = 0.03, objective: str = "cut", seed: int = 3, weights: DataFrame | None = None, strategy: str = "auto") -> DataFrame:
+    """vid, part by coarsening, partitioning the core and refining. weights: vid, weight (1 if missing).
+
+    task: one task holds the graph; spread: matching rounds and moves are joins, only the core goes to one task; auto:
+    task for up to ONE_TASK_EDGES edges.
+    """
+    if strategy == "auto":
+        strategy = "task" if graph.count() <= ONE_TASK_EDGES else "spread"
+    if strategy == "spread":
+        return _spread_levels(graph, k, b, objective, seed, weights)
     rows = graph.select("src", "dst", F.lit(None).cast("long").alias("weight"))
     if weights is not None:  # the weights travel as rows of their own
         rows = rows.unionByName(weights.select(F.col("vid").alias("src"), F.col("vid").alias("dst"), F.col("weight").cast("long")))
@@ -144,3 +152,80 @@ def multilevel(graph: DataFrame, k: int, b: float = 0.03, objective: str = "cut"
         yield pd.DataFrame({"vid": ids, "part": part.astype(np.int32)})
 
     return rows.coalesce(1).sortWithinPartitions("src", "dst").mapInPandas(run, "vid long, part int")
+
+
+def _both_ways(edges: DataFrame) -> DataFrame:
+    return edges.select("a", "b", "w").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"), "w"))
+
+
+def _matched(edges: DataFrame, nodes: DataFrame, most: float, turn: int) -> DataFrame:
+    """vid, lead of vertices that are each other's heaviest neighbour and together weigh `most` at most; the smaller id leads."""
+    noise = F.xxhash64(F.least("a", "b"), F.greatest("a", "b"), F.lit(turn))
+    best = _both_ways(edges).groupBy("a").agg(F.max(F.struct("w", noise.alias("x"), "b")).alias("m")).select("a", F.col("m.b").alias("b"))
+    back = best.select(F.col("a").alias("b"), F.col("b").alias("back"))
+    pairs = best.join(back, "b").filter((F.col("back") == F.col("a")) & (F.col("a") < F.col("b"))).select("a", "b")
+    weight = lambda c: nodes.select(F.col("vid").alias(c), F.col("weight").alias(f"w_{c}"))
+    pairs = pairs.join(weight("a"), "a").join(weight("b"), "b").filter(F.col("w_a") + F.col("w_b") <= most)
+    return pairs.select(F.col("b").alias("vid"), F.col("a").alias("lead"))
+
+
+def _moved(edges: DataFrame, parts: DataFrame, k: int, cap: float, turn: int) -> DataFrame:
+    """parts (vid, weight, part) after vertices went where more of their edges lead, highest gain first while the part has room.
+
+    Moves go to higher parts in even turns and to lower in odd ones, so that neighbours do not change places.
+    """
+    near = _both_ways(edges).join(parts.select(F.col("vid").alias("b"), F.col("part").alias("to")), "b").groupBy(F.col("a").alias("vid"), "to").agg(F.sum("w").alias("tie"))
+    own = near.join(parts, "vid")
+    at_home = own.filter("to = part").select("vid", F.col("tie").alias("home"))
+    away = own.filter(F.col("to") > F.col("part") if turn % 2 == 0 else F.col("to") < F.col("part")).groupBy("vid", "weight", "part").agg(F.max(F.struct("tie", -F.col("to"))).alias("m"))
+    moves = away.join(at_home, "vid", "left").select("vid", "weight", (-F.col("m.col2")).alias("to"), (F.coalesce("home", F.lit(0)) - F.col("m.tie")).alias("loss")).filter("loss < 0")
+    load = parts.groupBy(F.col("part").alias("to")).agg(F.sum("weight").alias("load"))
+    queued = running_before(moves, ["to"], ["loss", "vid"], "weight", "before").join(F.broadcast(load), "to", "left")
+    go = queued.filter(F.coalesce("load", F.lit(0)) + F.col("before") + F.col("weight") <= cap).select("vid", "to")
+    return parts.join(go, "vid", "left").select("vid", "weight", F.coalesce("to", "part").cast("int").alias("part"))
+
+
+def _spread_levels(graph: DataFrame, k: int, b: float, objective: str, seed: int, weights: DataFrame | None, core: int | None = None, rounds: int = 40, passes: int = 4) -> DataFrame:
+    """Matching rounds until the core fits a task, its parts, and moves while the levels are undone."""
+    core = CORE if core is None else core
+    edges = keep(graph.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(1).cast("long").alias("w")))
+    every = endpoints(graph).distinct()
+    nodes = every.withColumn("weight", F.lit(1).cast("long")) if weights is None else every.join(weights.select("vid", F.col("weight").cast("long")), "vid", "left").select("vid", F.coalesce("weight", F.lit(1)).alias("weight"))
+    nodes = keep(nodes)
+    n, total = nodes.agg(F.count("*"), F.coalesce(F.sum("weight"), F.lit(0))).head()
+    levels = []
+    for turn in range(rounds):
+        if n <= max(core, 8 * k):
+            break
+        pairs = keep(_matched(edges, nodes, total / (4 * k), turn))
+        up = lambda df, c: df.join(pairs.select(F.col("vid").alias(c), "lead"), c, "left").withColumn(c, F.coalesce("lead", c)).drop("lead")  # noqa: B023, E731
+        met = up(up(edges, "a"), "b").filter("a <> b").select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "w")
+        levels.append((edges, nodes, pairs))
+        edges, nodes = keep(met.groupBy(F.col("x").alias("a"), F.col("y").alias("b")).agg(F.sum("w").alias("w"))), keep(up(nodes, "vid").groupBy("vid").agg(F.sum("weight").alias("weight")))
+        before, n = n, nodes.count()
+        if n > 0.95 * before:
+            break
+    cap = max((1 + b) * total / k, nodes.agg(F.coalesce(F.max("weight"), F.lit(0))).head()[0])
+    rows = edges.select("a", "b", "w", F.lit(True).alias("edge")).unionByName(nodes.select(F.col("vid").alias("a"), F.col("vid").alias("b"), F.col("weight").alias("w"), F.lit(False).alias("edge")))
+
+    def run(batches):
+        pdf = _whole(batches)
+        if pdf is None:
+            return
+        pdf = pdf.sort_values(["a", "b"], ignore_index=True)
+        own, e = pdf[~pdf["edge"]], pdf[pdf["edge"]]
+        ids = own["a"].to_numpy(np.int64)
+        u, v = (np.searchsorted(ids, e[c].to_numpy(np.int64)) for c in ("a", "b"))
+        part = kernels.multilevel(u, v, len(ids), k, b, objective, own["w"].to_numpy(np.int64), seed, cost=e["w"].to_numpy(np.int64))
+        yield pd.DataFrame({"vid": ids, "weight": own["w"].to_numpy(np.int64), "part": part.astype(np.int32)})
+
+    parts = keep(rows.repartition(1).mapInPandas(run, "vid long, weight long, part int"))
+    for edges, nodes, pairs in reversed(levels):
+        home = nodes.join(pairs, "vid", "left").select("vid", "weight", F.coalesce("lead", "vid").alias("lead"))
+        parts = keep(home.join(parts.select(F.col("vid").alias("lead"), "part"), "lead").select("vid", "weight", "part"))
+        for turn in range(passes):
+            later = keep(_moved(edges, parts, k, cap, turn))
+            forget(parts)
+            parts = later
+        forget(edges, nodes, pairs)
+    return parts.select("vid", "part")

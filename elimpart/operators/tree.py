@@ -163,7 +163,7 @@ def _rewrite(edges: DataFrame, max_rounds: int = 100_000) -> DataFrame:
 def spanning_edges(edges: DataFrame, rounds: int = 3) -> DataFrame:
     """Edges that Boruvka rounds leave: those chosen, and those that still join different groups."""
     e = keep(edges.withColumn("a", F.col("lo")).withColumn("b", F.col("hi")))
-    chosen = None
+    chosen = None  # tables of the rounds hold what was chosen, so they stay
     weight = F.struct("hi_m", "hi", "lo_m", "lo")
     for _ in range(rounds):
         ends = e.select(F.col("a").alias("g"), weight.alias("w"), F.col("b").alias("o")).unionByName(e.select(F.col("b").alias("g"), weight.alias("w"), F.col("a").alias("o")))
@@ -173,7 +173,8 @@ def spanning_edges(edges: DataFrame, rounds: int = 3) -> DataFrame:
         hook = keep(best.join(best.select(F.col("g").alias("o"), F.col("o").alias("oo")), "o").select("g", F.when((F.col("oo") == F.col("g")) & (F.col("g") < F.col("o")), F.col("g")).otherwise(F.col("o")).alias("up")))
         while True:
             more = keep(hook.join(hook.select(F.col("g").alias("up"), F.col("up").alias("top")), "up").select("g", F.col("top").alias("up"), (F.col("top") != F.col("up")).alias("moved")))
-            hook = more.select("g", "up")
+            forget(hook)
+            hook = more
             if more.filter("moved").isEmpty():
                 break
         e = keep(e.join(hook.select(F.col("g").alias("a"), F.col("up").alias("ta")), "a").join(hook.select(F.col("g").alias("b"), F.col("up").alias("tb")), "b").filter("ta <> tb").select("lo", "lo_m", "hi", "hi_m", F.col("ta").alias("a"), F.col("tb").alias("b")))

@@ -151,3 +151,5 @@ def file_ratios(names: tuple[str, ...]) -> str:
 
 def no_differences(name: str, ws: tuple[int, ...], fan_ins: tuple[int, ...]) -> str:
     return f"SELECT '{name}' AS graph, policy || '/' || f AS algo, 0::INTEGER AS k, w::INTEGER AS w, 'differences' AS phase, 0::DOUBLE AS value FROM (VALUES ('random'), ('contiguous')) AS a(policy), (SELECT unnest({list(ws)}) AS w), (SELECT unnest({list(fan_ins)}) AS f)"
+
+STREAMS["stream_degrees_updates"] = STREAMS["stream_degrees"]

@@ -31,6 +31,10 @@ class Prepared:
     def edges(self) -> int:
         return self.oriented.count()
 
+    def close(self) -> None:
+        """Deletes the stored tables of the preparation; partitions from it that are not stored yet go with them."""
+        forget(self.order, self.oriented, self.annotated)
+
 
 @dataclass
 class Partition:

@@ -382,3 +382,17 @@ def test_better_orders_make_better_trees(spark):
         a = prepare(g, o).annotated
         depth[o], area[o] = trees.tree_depth(a).head()[0], trees.attack_curve(a).agg(F.avg("largest")).head()[0]
     assert depth["sequential_betweenness"] < depth["degree"] < depth["random"] and area["sequential_betweenness"] < area["degree"] < area["random"]
+
+
+def test_levels_by_joins(spark, monkeypatch):
+    from elimpart.operators import baselines
+
+    g = GRAPHS["doc_line"](spark, "/root/testdata/sf0.01")
+    monkeypatch.setattr(baselines, "CORE", 150)
+    parts = baselines.multilevel(g, 4, strategy="spread")
+    n = orders.endpoints(g).distinct().count()
+    assert parts.count() == parts.select("vid").distinct().count() == n
+    assert metrics.balance(parts, 4).head()[0] <= 0.2
+    spread, one = (metrics.edge_cut(g, p).head()[0] for p in (parts, baselines.multilevel(g, 4)))
+    mod = metrics.edge_cut(g, parts.select("vid", F.pmod("vid", F.lit(4)).cast("int").alias("part"))).head()[0]
+    assert spread <= max(3 * one, 0.3 * mod)
