@@ -36,8 +36,8 @@ ROUNDS = 12
 SEED = 17
 WORD = r"[^\x20\x09-\x0D]+"
 
-#: Cells in which a drawn number's source is looked up; shards in a group of the prefix sums over shards.
-CELLS, GROUP = 1024, 1024
+#: Cells in which a drawn number's source is looked up; shards in a group of the prefix sums over shards; slots a task makes.
+CELLS, GROUP, TASK = 1024, 1024, 1 << 16
 #: Up to this many sources the table of sources is broadcast; beyond, the same equi-joins shuffle.
 BROADCAST_SOURCES = 10_000
 
@@ -126,6 +126,7 @@ def draw(spark, plan: DataFrame, slots: int, sources: int = 1, shard: int = SHAR
     groups = counts.groupBy("src", "group").agg(F.sum("n").alias("s")).select("src", "group", F.coalesce(F.sum("s").over(past("src").orderBy("group")), F.lit(0)).alias("base"))
     inside, lead = (F.coalesce(F.sum("n").over(w), F.lit(0)) for w in (past("src", "group").orderBy("shard"), past("shard").orderBy("src")))
     rows = counts.withColumn("inside", inside).withColumn("lead", lead).join(groups, ["src", "group"])
+    rows = rows.repartition(max(1, -(-slots // TASK)), "shard")  # few rows here, a slot each below
     rows = rows.select("shard", "src", "lead", (F.col("base") + F.col("inside")).alias("earlier"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("j"))
     rows = rows.select("shard", (F.col("lead") + F.col("j")).alias("slot"), "src", (F.col("earlier") + F.col("j")).alias("r"))
     # what was drawn beyond a source's slots goes to the sources that lack some, number by number
@@ -137,6 +138,7 @@ def draw(spark, plan: DataFrame, slots: int, sources: int = 1, shard: int = SHAR
     rows = rows.join(_few(total.select("src", "slots", "got", "over"), sources), "src")
     # which of its numbers a source drawn too often gives away is drawn too, so that no shard loses more than others
     rows = rows.withColumn("r", F.when(F.col("got") > F.col("slots"), permuted(F.col("r"), F.col("got"), _pass_key(F.lit(-1), seed))).otherwise(F.col("r")))
+    rows = keep(rows.select("shard", "slot", "src", "r", "slots", "over"))
     fits = rows.filter("r < slots").select("shard", "slot", "src", "r")
     dealt = rows.filter("r >= slots").withColumn("k", F.col("over") + F.col("r") - F.col("slots")).join(lacking, "k").select("shard", "slot", F.col("to").alias("src"), F.col("new").alias("r"))
     rows = fits.unionByName(dealt).join(_few(plan.select("src", "blocks", "slots", "cut"), sources), "src")
