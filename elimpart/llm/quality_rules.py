@@ -121,18 +121,21 @@ RULES = (
 )
 
 
-def judge(texts: Texts, column: pa.Array, rules: tuple[Rule, ...]) -> np.ndarray:
-    """Number of the first rule that rejects each text, -1 where all pass; later rules see only the rest."""
+def judge(texts: Texts, column: pa.Array, rules: tuple[Rule, ...], known: Facts | None = None) -> np.ndarray:
+    """Number of the first rule that rejects each text, -1 where all pass; later rules see only the rest.
+
+    With facts that are wanted of all texts in any case, the rules read those, and nothing is cut out.
+    """
     out = np.full(texts.n, -1, np.int32)
     left, open_ = np.arange(texts.n), np.ones(texts.n, bool)
-    facts = Facts(texts)
+    facts = known or Facts(texts)
     for k, rule in enumerate(rules):
         if not open_.any():
             break
         bad = np.broadcast_to(rule.test(facts), len(left)) & open_
         out[left[bad]] = k
         open_ &= ~bad
-        if open_.mean() <= 1 - WORTH and open_.any():
+        if known is None and open_.mean() <= 1 - WORTH and open_.any():
             left, open_ = left[open_], np.ones(int(open_.sum()), bool)
             facts = Facts(Texts(column.take(pa.array(left))))
     return out
@@ -165,35 +168,27 @@ def plan(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample: int = SAMPLE)
     return sorted(rows, key=lambda r: (-r["rejects"] / max(r["seconds"], 1e-9), r["rule"]))
 
 
-def cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, order: list[str] | None = None) -> DataFrame:
-    """docs with rejected_by (the first rejecting rule in the order run, null where kept) and kept; equal names are replaced."""
+#: Counts that `cascade` can return beside its verdict.
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+
+
+def cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, order: list[str] | None = None, counted: bool = False) -> DataFrame:
+    """docs with rejected_by (the first rejecting rule in the order run, null where kept) and kept; with counted, also COUNTS of
+    the whole text. Equal names are replaced."""
     names = order or [p["rule"] for p in plan(docs, rules)]
     by = {r.name: r for r in rules}
     ordered = tuple(by[n] for n in names)
-    base = without(docs, "rejected_by", "kept")
-    schema = plus(base, rejected_by=T.StringType(), kept=T.BooleanType())
+    more = COUNTS if counted else ()
+    base = without(docs, "rejected_by", "kept", *more)
+    schema = plus(base, rejected_by=T.StringType(), kept=T.BooleanType(), **{n: T.LongType() for n in more})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         labels = np.array([r.name for r in ordered] + [None], object)
         for batch in batches:
             for rows, texts in chunks(batch, "text"):
                 column = rows.column(rows.schema.get_field_index("text"))
-                first = judge(texts, column, ordered)
-                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(labels[first], pa.string()), pa.array(first < 0)], names=[*rows.schema.names, "rejected_by", "kept"])
-
-    return base.mapInArrow(run, schema)
-
-
-def counts(docs: DataFrame) -> DataFrame:
-    """docs with n_words, word_chars, n_symbols, n_dup_lines and n_repeat_words of the whole text; equal names are replaced."""
-    new = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    base = without(docs, *new)
-    schema = plus(base, **{n: T.LongType() for n in new})
-
-    def run(batches):
-        for batch in batches:
-            for rows, texts in chunks(batch, "text"):
-                f = Facts(texts)
-                yield pa.RecordBatch.from_arrays([*rows.columns, *[pa.array(getattr(f, n), pa.int64()) for n in new]], names=[*rows.schema.names, *new])
+                facts = Facts(texts) if counted else None
+                first = judge(texts, column, ordered, facts)
+                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(labels[first], pa.string()), pa.array(first < 0), *[pa.array(getattr(facts, n), pa.int64()) for n in more]], names=[*rows.schema.names, "rejected_by", "kept", *more])
 
     return base.mapInArrow(run, schema)

@@ -109,7 +109,7 @@ def test_rules_equal_sql_and_ignore_order(spark):
 
 
 def test_rules_on_odd_rows(spark):
-    out = quality_rules.counts(quality_rules.cascade(odd(spark).withColumn("kept", F.lit("old"))))
+    out = quality_rules.cascade(odd(spark).withColumn("kept", F.lit("old")), counted=True)
     assert out.columns == ["doc_id", "text", "source", "score", "rejected_by", "kept", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
     rows = out.collect()
     assert len(rows) == len(ODD)

@@ -390,7 +390,7 @@ def clashing(spark, *names):
 
 def test_rules_and_grades_replace_clashing_columns(spark):
     docs, labels = (spark.read.parquet(f"{DATA}/{t}.parquet") for t in ("documents", "labels"))
-    out = quality_rules.counts(quality_rules.cascade(clashing(spark, "kept", "n_words", "rejected_by")))
+    out = quality_rules.cascade(clashing(spark, "kept", "n_words", "rejected_by"), counted=True)
     assert out.count() == len(ODD) and [c for c in out.columns if out.columns.count(c) > 1] == [] and dict(out.dtypes)["kept"] == "boolean"
     out = toxicity.grade(clashing(spark, "severity", "Grade", "rejected"), toxicity.fit(docs, labels))
     assert out.columns[-3:] == ["severity", "grade", "rejected"] and "Grade" not in out.columns and out.count() == len(ODD)
