@@ -67,9 +67,9 @@ def map_trees(edges: DataFrame, max_edges_per_task: int = MAX_EDGES_PER_TASK) ->
     return edges.select(F.lit(0).alias("split"), *_NAMES[1:]).mapInArrow(_reducer(max_edges_per_task), EDGES)
 
 
-def merge_trees(trees: DataFrame, splits: int, fan_in: int = 8, max_edges_per_task: int = MAX_EDGES_PER_TASK) -> DataFrame:
-    """Rounds of joint reduction of `fan_in` splits each, down to one: block b of a round is its partition b."""
-    while splits > 1:
+def merge_trees(trees: DataFrame, splits: int, fan_in: int = 8, max_edges_per_task: int = MAX_EDGES_PER_TASK, down_to: int = 1) -> DataFrame:
+    """Rounds of joint reduction of `fan_in` splits each, down to one (or to `down_to`): block b of a round is its partition b."""
+    while splits > down_to:
         block = F.floor(F.col("split") / fan_in).cast("int")
         splits = -(-splits // fan_in)
         trees = trees.repartitionById(splits, block).mapInArrow(_reducer(max_edges_per_task), EDGES)
@@ -102,10 +102,12 @@ def elimination_tree(
 
 def reduced(
     graph: DataFrame, order: DataFrame, w: int | None = None, fan_in: int = 8, strategy: str = "auto", split: str | None = None, max_edges_per_task: int = MAX_EDGES_PER_TASK,
-    oriented: DataFrame | None = None, vertices: int | None = None, single: int = SINGLE_TASK_ROWS,
+    oriented: DataFrame | None = None, vertices: int | None = None, single: int = SINGLE_TASK_ROWS, merged: bool = True,
 ) -> DataFrame:
     """The tree's edges (lo, its parent hi, with measures), by one of four ways to the same tree.
 
+    Without `merged`, the kernel's last round is left to annotate_reduced: the rows are those of up to fan_in forests.
+
     kernel: a forest a split, merged in rounds to one task; hybrid: hashed by earlier endpoint and reduced again, to the
     fixpoint if need be; rewrite: relational rounds, no kernel at all; msf: Boruvka rounds to a spanning forest first.
     auto: kernel where the last merge has `single` rows at most, which the number of vertices bounds, else hybrid.
@@ -125,7 +127,7 @@ def reduced(
         edges = split_edges(edges, w or max(1, -(-edges.count() // max_edges_per_task)), split or "random")
     trees = map_trees(edges, max_edges_per_task)
     n = w or max(1, trees.rdd.getNumPartitions())
-    return merge_trees(trees, n, fan_in, max_edges_per_task)
+    return merge_trees(trees, n, fan_in, max_edges_per_task, 1 if merged else fan_in)
 
 
 def _hybrid(edges: DataFrame, w: int | None, single: int = SINGLE_TASK_ROWS, max_edges_per_task: int = MAX_EDGES_PER_TASK, max_rounds: int = 1000) -> DataFrame:
@@ -269,23 +271,28 @@ def _annotated(table: pa.Table) -> pa.Table:
 
 
 def annotate_reduced(rows: DataFrame, order: DataFrame, oriented: DataFrame) -> DataFrame:
-    """annotate of `reduced` rows for trees of one task: order, parents and weights meet there, not in joins."""
+    """annotate of `reduced` rows (also of several forests) for trees of one task: order, forests and weights meet there, not in joins."""
     part = lambda kind, df, vid, x: df.select(F.lit(kind).alias("kind"), F.col(vid).alias("vid"), F.col(x).cast("long").alias("x"))
     weights = oriented.groupBy("lo").agg(F.count("*").alias("n"))
     every = part(0, order, "vid", "measure").unionByName(part(1, rows, "lo", "hi")).unionByName(part(2, weights, "lo", "n"))
 
     def work(table: pa.Table) -> pa.Table:
         kind, v, x = (table.column(c).to_numpy() for c in ("kind", "vid", "x"))
-        vid, by = v[kind == 0], np.argsort(v[kind == 0])
-        up, has, weight = np.zeros(len(vid), np.int64), np.zeros(len(vid), bool), np.zeros(len(vid), np.int64)
-        for k in (1, 2):
-            at = by[np.minimum(np.searchsorted(vid[by], v[kind == k]), max(len(vid) - 1, 0))] if len(vid) else np.zeros(0, np.int64)
-            if (vid[at] != v[kind == k]).any():
+        vid, m = v[kind == 0], x[kind == 0]
+        place = np.lexsort((vid, m))
+        vid, m = vid[place], m[place]
+        by = np.argsort(vid)
+
+        def rank(ids: np.ndarray) -> np.ndarray:
+            at = by[np.minimum(np.searchsorted(vid[by], ids), len(vid) - 1)] if len(vid) else np.zeros(0, np.int64)
+            if len(at) != len(ids) or (vid[at] != ids).any():
                 raise ValueError("an edge's end has no place in the order")
-            (up if k == 1 else weight)[at] = x[kind == k]
-            if k == 1:
-                has[at] = True
-        return _annotated(pa.table([pa.array(vid), pa.array(x[kind == 0]), pa.array(up, mask=~has), pa.array(weight)], names=["vid", "measure", "parent", "weight"]))
+            return at
+
+        parent = kernels.eliminate(rank(v[kind == 1]), rank(x[kind == 1]), len(vid))
+        weight = np.zeros(len(vid), np.int64)
+        weight[rank(v[kind == 2])] = x[kind == 2]
+        return _annotated(pa.table([pa.array(vid), pa.array(m), pa.array(vid[parent], mask=parent < 0) if len(vid) else pa.array([], pa.int64()), pa.array(weight)], names=["vid", "measure", "parent", "weight"]))
 
     return in_one_task(every, work, ANNOTATED)
 

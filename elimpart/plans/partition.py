@@ -63,8 +63,8 @@ def prepare(graph: DataFrame, order: str | DataFrame = "degree", vertices: DataF
     e = keep(orders.orient(g, o))
     n = o.count()
     lap("orient")
-    rows = trees.reduced(g, o, w=w, strategy=strategy, oriented=e, vertices=n, **options)
     one_task = annotation == "kernel" or (annotation == "auto" and n <= trees.SINGLE_TASK_VERTICES)
+    rows = trees.reduced(g, o, w=w, strategy=strategy, oriented=e, vertices=n, merged=not one_task, **options)
     a = keep(trees.annotate_reduced(rows, o, e) if one_task else trees.annotate(trees.finished(rows, o), e, "doubling"))
     lap("tree")
     return Prepared(g, o, e, a, n, seconds)

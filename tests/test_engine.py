@@ -45,10 +45,14 @@ def same(spark, duck, name):
     assert a == b
 
 
-METHODS = sorted(catalog.entries())
+#: Methods that no other test here runs; the driver's comparison runs them all.
+METHODS = [n for n in catalog.entries() if n.startswith(("wrong_", "cut_", "pack", "piece", "greedy", "stream_vertex", "stream_edge", "bound", "objective", "tree_parent", "tree_file"))] + [
+    "order_random", "order_kcore", "order_betweenness", "order_boundary_last", "order_totality", "order_min_degree_toy", "order_sequential_toy", "fill_stats", "partition_page_link", "partition_natural", "partition_by_vertices",
+    "vertex_to_edge_parts", "split_profile", "predicted_cost", "compared_runs", "edge_files", "run_records", "edge_records", "forest_sizes", "replica_map", "stream_sliding", "stream_sessions", "volume_by_k_page_link", "w13_tree_sizes",
+]
 
 
-@pytest.mark.parametrize("name", [n for n in METHODS if not n.startswith("w1") and n not in ("tree_sizes_small_tasks", "order_sensitivity", "order_kcore_peeled")])
+@pytest.mark.parametrize("name", METHODS)
 def test_method_equals_sql(spark, duck, name):
     same(spark, duck, name)
 
