@@ -5,6 +5,10 @@ documents and, for each term, the ascending word positions where it stands. A se
 segment the positions of a phrase's rarest term, less its offset in the phrase, are the candidate starts, and each
 further term, rarest first, keeps the candidates for which its own position list holds start + offset.
 
+Proximity. An item's NEAR_TERMS rarest terms (by their postings in all documents, then by place in the item) make a
+proximity query: documents in which all of them stand, in any order, within NEAR_SPAN consecutive words. It finds items
+whose words were moved or changed here and there. Items with fewer terms that any document has make no such query.
+
 The windows of the benchmark are cut into blocks of about BLOCK bytes of text. A task builds the table of a block; one
 table at a time travels to the executors and is searched for, so neither driver nor executors hold a whole large benchmark.
 
@@ -29,15 +33,16 @@ from pyspark.sql import functions as F
 from .storage import keep
 from .textbytes import ALNUM, Texts, chunks, within
 
-#: Words in a window.
+#: Words in a window; terms of a proximity query, and the words within which they must stand.
 WINDOW = 10
+NEAR_TERMS, NEAR_SPAN = 5, 20
 #: Bytes of text in a segment.
 SEGMENT = 4 << 20
 #: Bytes of benchmark text that are searched for at once, about: its windows take some 60 bytes for each of its bytes' words.
 BLOCK = 8 << 20
 
 INDEX = "segment string, doc_ids binary, first binary, terms binary, lists binary, positions binary"
-FOUND = "segment string, doc_ix int, doc_id long, n_words long, items array<long>, starts array<int>, stops array<int>"
+FOUND = "segment string, doc_ix int, doc_id long, n_words long, items array<long>, starts array<int>, stops array<int>, near array<long>"
 
 
 class Segment:
@@ -99,30 +104,54 @@ class Segment:
     def near(self, terms: np.ndarray, span: int) -> list[tuple[int, int]]:
         """Documents with all terms, in any order, within `span` consecutive words: document and smallest width."""
         at = within(self.terms, np.unique(terms))
-        if not len(at) or (at < 0).any():
-            return []
+        return self._near(at, span) if len(at) and (at >= 0).all() else []
+
+    def _near(self, at: np.ndarray, span: int) -> list[tuple[int, int]]:
+        """As near, for terms by their numbers in this segment."""
         at = at[np.argsort(self.lists[at + 1] - self.lists[at], kind="stable")]
         docs = None
         for t in at:  # the rarest term's documents, then those of each further one
             d = np.unique(np.searchsorted(self.first, self.positions[self.lists[t] : self.lists[t + 1]], "right") - 1)
             docs = d if docs is None else np.intersect1d(docs, d, assume_unique=True)
+            if not len(docs):
+                return []
         out = []
         for d in docs:
             low, high = self.first[d], self.first[d + 1]
-            own = [p[(p >= low) & (p < high)] for p in (self.positions[self.lists[t] : self.lists[t + 1]].astype(np.int64) for t in at)]
+            own = []
+            for t in at:
+                p = self.positions[self.lists[t] : self.lists[t + 1]]  # ascending within a term
+                a, b = np.searchsorted(p, (low, high))
+                own.append(p[a:b].astype(np.int64))
             place = np.concatenate(own)
             kind = np.repeat(np.arange(len(own)), [len(p) for p in own])
             order = np.argsort(place, kind="stable")
-            place, kind = place[order], kind[order]
-            last, best = np.full(len(own), -1, np.int64), None
-            for p, k in zip(place, kind, strict=True):
+            last, best = [-1] * len(own), None
+            for p, k in zip(place[order].tolist(), kind[order].tolist(), strict=True):
                 last[k] = p
-                if last.min() >= 0 and (best is None or p - last.min() + 1 < best):
-                    best = int(p - last.min() + 1)
+                first = min(last)
+                if first >= 0 and (best is None or p - first + 1 < best):
+                    best = p - first + 1
             if best is not None and best <= span:
-                out.append((int(d), best))
+                out.append((int(d), int(best)))
         return out
 
+    def near_items(self, q: "Phrases", span: int) -> dict[int, list[int]]:
+        """Items whose proximity query each document answers."""
+        found: dict[int, list[int]] = {}
+        if not len(q.close) or not len(self.terms):
+            return found
+        at = within(self.terms, q.terms[q.close].ravel()).reshape(q.close.shape)
+        for i in np.flatnonzero((at >= 0).all(1)).tolist():
+            for d, _ in self._near(at[i], span):
+                found.setdefault(d, []).append(int(q.close_ids[i]))
+        return found
+
+    def postings(self, terms: np.ndarray) -> np.ndarray:
+        """Places of each term in this segment."""
+        at = within(self.terms, terms)
+        return np.where(at >= 0, self.lists[at + 1] - self.lists[at], 0) if len(self.terms) else np.zeros(len(terms), np.int64)
+
     def row(self, name: str, doc_ids: np.ndarray) -> list:
         return [name, doc_ids.tobytes(), self.first.tobytes(), self.terms.tobytes(), self.lists.astype(np.uint32).tobytes(), self.positions.tobytes()]
 
@@ -157,6 +186,23 @@ class Phrases:
         pair = np.unique(np.stack([group.ravel(), owner]), axis=1) if len(owner) else np.zeros((2, 0), np.int64)
         self.items = np.asarray(ids, np.int64)[pair[1]]
         self.first = np.searchsorted(pair[0], np.arange(self.n + 1))
+        self.ids, self.words, self.ends = np.asarray(ids, np.int64), of[: int(size.sum())], np.cumsum(size)
+        self.close, self.close_ids = np.zeros((0, NEAR_TERMS), np.int64), np.zeros(0, np.int64)
+
+    def choose(self, count: np.ndarray, terms: int = NEAR_TERMS) -> "Phrases":
+        """The proximity queries, from the places that each term has in all documents."""
+        owner = np.repeat(np.arange(len(self.ids)), np.diff(self.ends, prepend=0))
+        pair, place = np.unique(np.stack([owner, self.words]), axis=1, return_index=True)
+        item, term = pair[0], pair[1]
+        known = count[term] > 0
+        item, term, place = item[known], term[known], place[known]
+        order = np.lexsort((place, count[term], item))
+        item, term = item[order], term[order]
+        many = np.bincount(item, minlength=len(self.ids))
+        first = np.cumsum(many) - many
+        have = np.flatnonzero(many >= terms)
+        self.close, self.close_ids = term[first[have][:, None] + np.arange(terms)], self.ids[have]
+        return self
 
     def pack(self) -> bytes:
         return pickle.dumps(self, protocol=5)
@@ -236,45 +282,67 @@ def _ranges(seg: Segment, q: Phrases) -> dict[int, tuple[list, list, list]]:
     return out
 
 
+def _counts(index: DataFrame, q: Phrases) -> np.ndarray:
+    """Places of each of a block's terms in all documents."""
+    shared = index.sparkSession.sparkContext.broadcast(q.terms)
+
+    def count(batches):
+        total = np.zeros(len(shared.value), np.int64)
+        for batch in batches:
+            for k in range(batch.num_rows):
+                seg, _ = Segment.read({n: batch.column(i)[k].as_py() for i, n in enumerate(batch.schema.names)})
+                total += seg.postings(shared.value)
+        some = np.flatnonzero(total)
+        if len(some):
+            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["term", "n"])
+
+    out = np.zeros(len(q.terms), np.int64)
+    got = index.mapInArrow(count, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()
+    out[got.column("term").to_numpy()] = got.column("n").to_numpy()
+    return out
+
+
 def _found(index: DataFrame, q: Phrases | None, hits_only: bool) -> DataFrame:
-    """Stretches of the windows of one block in every document of the index, or only in those that have some."""
-    shared = index.sparkSession.sparkContext.broadcast(q)
+    """Stretches and proximity matches of the items of one block in every document of the index, or only in those that have some."""
+    shared = index.sparkSession.sparkContext.broadcast(None if q is None else q.choose(_counts(index, q)))
 
     def find(batches):
         for batch in batches:
             for k in range(batch.num_rows):
                 row = {n: batch.column(i)[k].as_py() for i, n in enumerate(batch.schema.names)}
                 seg, ids = Segment.read(row)
-                hit = {} if shared.value is None else _ranges(seg, shared.value)
-                at = np.array(sorted(hit) if hits_only else range(len(ids)), np.int64)
+                hit, near = ({}, {}) if shared.value is None else (_ranges(seg, shared.value), seg.near_items(shared.value, NEAR_SPAN))
+                at = np.array(sorted({*hit, *near}) if hits_only else range(len(ids)), np.int64)
                 got = [hit.get(d, ([], [], [])) for d in at.tolist()]
                 arrays = [pa.array([row["segment"]] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(ids[at], mask=ids[at] == np.iinfo(np.int64).min), pa.array(np.diff(seg.first)[at])]
                 arrays += [pa.array([g[j] for g in got], pa.list_(pa.int64() if j == 0 else pa.int32())) for j in range(3)]
-                yield pa.RecordBatch.from_arrays(arrays, names=["segment", "doc_ix", "doc_id", "n_words", "items", "starts", "stops"])
+                arrays.append(pa.array([near.get(d, []) for d in at.tolist()], pa.list_(pa.int64())))
+                yield pa.RecordBatch.from_arrays(arrays, names=["segment", "doc_ix", "doc_id", "n_words", "items", "starts", "stops", "near"])
 
     return index.mapInArrow(find, FOUND)
 
 
 def search(index: DataFrame, n: int, blocks: Iterator[Phrases]) -> DataFrame:
-    """Hit stretches of every document of the index, documents without hits included. Each of several blocks is a pass whose hits are kept."""
-    if n == 1:
-        return _found(index, next(blocks, None), False)
+    """Hit stretches and proximity matches of every document of the index, documents without any included. Each of several blocks
+    is a pass whose hits are kept."""
     if not hasattr(index, "_kept_at"):
         index = keep(index)  # segments must have the same names in every pass
+    if n == 1:
+        return _found(index, next(blocks, None), False)
     out = _found(index, None, False)
     for q in blocks:
         out = out.unionByName(keep(_found(index, q, True)))
     join = lambda c: F.flatten(F.collect_list(c)).alias(c)
-    return out.groupBy("segment", "doc_ix").agg(F.first("doc_id").alias("doc_id"), F.first("n_words").alias("n_words"), join("items"), join("starts"), join("stops"))
+    return out.groupBy("segment", "doc_ix").agg(F.first("doc_id").alias("doc_id"), F.first("n_words").alias("n_words"), join("items"), join("starts"), join("stops"), join("near"))
 
 
 def report(found: DataFrame) -> DataFrame:
-    """The digest columns of the stretches: words hit (each once), items found and their sha-256."""
+    """The digest columns of the stretches: words hit (each once), items found and their sha-256, items near."""
     pairs = F.array_sort(F.arrays_zip(F.col("starts").alias("s"), F.col("stops").alias("e")))
     start = F.struct(F.lit(0).cast("long").alias("hit"), F.lit(0).alias("to"))
     covered = F.aggregate(pairs, start, lambda a, x: F.struct((a["hit"] + F.greatest(F.lit(0), x["e"] - F.greatest(a["to"], x["s"]))).alias("hit"), F.greatest(a["to"], x["e"]).alias("to")))["hit"]
     items = F.array_sort(F.transform(F.array_distinct("items"), lambda x: x.cast("string")))
-    return found.select("doc_id", "n_words", covered.alias("n_hit"), F.size(items).cast("long").alias("n_items"), F.sha2(F.concat_ws(",", items), 256).alias("items_sha256")).withColumn("contaminated", F.col("n_hit") > 0)
+    return found.select("doc_id", "n_words", covered.alias("n_hit"), F.size(items).cast("long").alias("n_items"), F.sha2(F.concat_ws(",", items), 256).alias("items_sha256"), F.size(F.array_distinct("near")).cast("long").alias("n_near")).withColumn("contaminated", F.col("n_hit") > 0)
 
 
 def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:

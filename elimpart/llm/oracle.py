@@ -33,9 +33,15 @@ win AS (SELECT DISTINCT item_id, least(len(w), 10) AS n, array_to_string(w[s : s
 occ AS (SELECT r, s, n, array_to_string(w[s : s + n - 1], ' ') AS g FROM (SELECT r, w, n, unnest(range(1, len(w) - n + 2)) AS s FROM d, (SELECT DISTINCT n FROM win) WHERE len(w) >= n)),
 hit AS (SELECT r, s, n, item_id FROM occ JOIN win USING (n, g)),
 p AS (SELECT r, count(DISTINCT s + k) AS n_hit FROM hit, range(10) AS t(k) WHERE k < n GROUP BY r),
+pos AS MATERIALIZED (SELECT r, unnest(w) AS word, generate_subscripts(w, 1) AS s FROM d),
+ir AS (SELECT row_number() OVER () AS k, item_id, w FROM (SELECT DISTINCT item_id, w FROM i)),
+iw AS (SELECT k, item_id, word, min(s) AS s FROM (SELECT k, item_id, unnest(w) AS word, generate_subscripts(w, 1) AS s FROM ir) GROUP BY k, item_id, word),
+rare AS (SELECT k, item_id, word FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY df, s) AS rn, count(*) OVER (PARTITION BY k) AS n FROM iw JOIN (SELECT word, count(*) AS df FROM pos GROUP BY word) USING (word)) WHERE rn <= 5 AND n >= 5),
+oc AS MATERIALIZED (SELECT r, k, item_id, s, word FROM pos JOIN rare USING (word)),
+nr AS (SELECT r, count(DISTINCT item_id) AS n_near FROM (SELECT a.r, a.item_id FROM oc a JOIN oc b ON a.r = b.r AND a.k = b.k AND b.s BETWEEN a.s AND a.s + 19 GROUP BY a.r, a.k, a.item_id, a.s, a.word HAVING count(DISTINCT b.word) = 5) GROUP BY r),
 f AS (SELECT r, count(DISTINCT item_id) AS n_items, sha256(string_agg(DISTINCT item_id::VARCHAR, ',' ORDER BY item_id::VARCHAR)) AS items_sha256 FROM hit GROUP BY r)
-SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, coalesce(items_sha256, sha256('')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
-FROM d LEFT JOIN p USING (r) LEFT JOIN f USING (r)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, coalesce(items_sha256, sha256('')) AS items_sha256, coalesce(n_near, 0) AS n_near, coalesce(n_hit, 0) > 0 AS contaminated
+FROM d LEFT JOIN p USING (r) LEFT JOIN f USING (r) LEFT JOIN nr USING (r)
 """
 
 OP10 = rf"""

@@ -51,17 +51,21 @@ def brute_hits(docs, items, window=10):
         for s in range(max(1, len(w) - window + 1) if w else 0):
             wins.setdefault(tuple(w[s : s + window]), set()).add(i)
     sizes = {len(x) for x in wins}
+    texts = [(d, lower(t)) for d, t in docs]
+    places = Counter(w for _, t in texts for w in t)
+    rare = [(i, sorted({w for w in t if places[w]}, key=lambda w: (places[w], t.index(w)))[:5]) for i, t in {(i, tuple(lower(t))) for i, t in items}]
+    rare = [(i, set(r)) for i, r in rare if len(r) == 5]
     out = Counter()
-    for d, t in docs:
-        w = lower(t)
+    for d, w in texts:
         hit, found = set(), set()
+        close = {i for i, r in rare if any(w[s] in r and r <= set(w[s : s + 20]) for s in range(len(w)))}
         for n in sizes:
             for s in range(len(w) - n + 1):
                 if (k := tuple(w[s : s + n])) in wins:
                     hit |= set(range(s, s + n))
                     found |= wins[k]
         ids = sorted(map(str, found))
-        out[(d, len(w), len(hit), len(found), hashlib.sha256(",".join(ids).encode()).hexdigest(), bool(hit))] += 1
+        out[(d, len(w), len(hit), len(found), hashlib.sha256(",".join(ids).encode()).hexdigest(), len(close), bool(hit))] += 1
     return out
 
 
@@ -70,12 +74,12 @@ def test_decontamination_equals_brute_force(spark, monkeypatch):
     items = spark.read.parquet(f"{DATA}/benchmark.parquet").unionByName(spark.createDataFrame([(900, "x"), (901, ""), (902, None), (903, "Lone WORDS"), (903, "Lone WORDS")], "item_id long, text string"))
     got = Counter(map(tuple, decontamination.contamination(docs, items).collect()))
     want = brute_hits([tuple(r) for r in docs.collect()], [tuple(r) for r in items.collect()])
-    assert got == want and sum(k[5] for k in want) > 3
+    assert got == want and sum(k[6] for k in want) > 3 and sum(k[5] for k in want) > 1
     n, blocks = decontamination.query_blocks(items, block=4000)
     assert n > 2
     index = decontamination.build_index(docs, 20_000)
     assert Counter(map(tuple, decontamination.report(decontamination.search(index, n, blocks)).collect())) == want
-    left = Counter(tuple(r) for r in docs.collect() if not next(iter(brute_hits([tuple(r)], [tuple(x) for x in items.collect()])))[5])
+    left = Counter(tuple(r) for r in docs.collect() if not next(iter(brute_hits([tuple(r)], [tuple(x) for x in items.collect()])))[6])
     assert Counter(map(tuple, decontamination.decontaminate(docs, items).collect())) == left
     monkeypatch.setattr(decontamination.query_blocks, "__defaults__", (10, 4000))
     assert Counter(map(tuple, decontamination.decontaminate(docs, items).collect())) == left

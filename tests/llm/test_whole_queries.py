@@ -441,7 +441,7 @@ def test_pipeline_equals_its_plain_stages(spark):
     left = {d: t for d, (t, _) in given.items() if plain_toxicity(t, model)[0] < 0.5}
     left = {d: left[d] for d in {c for _, _, c in brute_join(list(left.items()))}}
     items = [tuple(r) for r in spark.read.parquet(f"{DATA}/benchmark.parquet").collect()]
-    left = {k[0]: left[k[0]] for k in brute_hits(list(left.items()), items) if not k[5]}
+    left = {k[0]: left[k[0]] for k in brute_hits(list(left.items()), items) if not k[6]}
     out = {r["doc_id"]: r for r in corpus_pipeline.run(spark, DATA).collect()}
     assert set(out) == set(left)
     assert all(out[d]["text"] == left[d] or re.search(r"\[(EMAIL|IP|CARD|PHONE|IBAN|SSN|SECRET)\]", out[d]["text"]) for d in left)
