@@ -53,4 +53,19 @@ reach AS (SELECT r, r AS o FROM d UNION SELECT reach.r, b FROM reach JOIN links
 SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, c.component_id FROM d LEFT JOIN n USING (r) JOIN (SELECT reach.r, min(doc_id) AS component_id FROM reach JOIN d ON d.r = reach.o GROUP BY reach.r) c USING (r)
 """
 
-ORACLES = {"op1_decontaminate": OP1, "op3_quality_rules": OP3, "op5_warc": OP5, "op10_jaccard_join": OP10}
+OP9 = """
+WITH c AS (SELECT conv_id::VARCHAR AS conv_id, turn::BIGINT AS turn, role, coalesce(text, '') AS text FROM conversations),
+u AS (SELECT conv_id, turn, min(text) AS text, count(*) AS copies, turn - 2 * row_number() OVER (PARTITION BY conv_id, turn % 2 ORDER BY turn) AS run FROM c WHERE role = 'user' AND conv_id IS NOT NULL AND turn IS NOT NULL GROUP BY conv_id, turn),
+l AS (SELECT *, row_number() OVER (PARTITION BY conv_id, turn % 2, run ORDER BY turn) - 1 AS level FROM u),
+a AS (SELECT conv_id, turn - 1 AS turn, min(text) AS text FROM c WHERE role = 'assistant' AND conv_id IS NOT NULL AND turn IS NOT NULL GROUP BY conv_id, turn)
+SELECT coalesce(l.conv_id, a.conv_id) AS conv_id, 'call-' || coalesce(l.turn, a.turn) AS call_id, CASE WHEN l.turn IS NULL THEN 'orphan' ELSE 'call' END AS kind, l.turn, l.level,
+  l.turn IS NOT NULL AS is_call, l.turn IS NOT NULL AND a.turn IS NOT NULL AS linked, l.turn IS NOT NULL AS valid, coalesce(l.copies, 0) AS copies, a.turn + 1 AS result_turn,
+  '{"arguments":' || CASE WHEN l.turn IS NULL THEN 'null' ELSE '{"prompt":' || to_json(l.text)::VARCHAR || '}' END || ',"call_id":"call-' || coalesce(l.turn, a.turn) || '","name":' || CASE WHEN l.turn IS NULL THEN 'null' ELSE '"respond"' END
+    || ',"result":' || coalesce(to_json(a.text)::VARCHAR, 'null') || '}' AS json
+FROM l FULL JOIN a ON l.conv_id = a.conv_id AND l.turn = a.turn
+UNION ALL
+SELECT conv_id::VARCHAR, NULL, 'message', turn::BIGINT, NULL, false, false, false, 1, NULL, '{"content":' || coalesce(to_json(text)::VARCHAR, 'null') || ',"role":' || coalesce(to_json(role)::VARCHAR, 'null') || '}'
+FROM conversations WHERE coalesce(role NOT IN ('user', 'assistant'), true) OR conv_id IS NULL OR turn IS NULL
+"""
+
+ORACLES = {"op9_tool_calls": OP9, "op1_decontaminate": OP1, "op3_quality_rules": OP3, "op5_warc": OP5, "op10_jaccard_join": OP10}
