@@ -7,11 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .catalog_methods import entries
+from .catalog_methods import KS, entries
 from .operators import baselines, metrics
 from .operators import order as orders
 from .operators import tree as trees
-from .plans import oracle
+from .plans import more_oracle, oracle
 from .plans.partition import measures, partition_edges, partition_prepared, prepare
 from .plans.workloads import WORKLOADS, dataset_table
 from .sources.edges import adjacency_rows
@@ -97,6 +97,15 @@ def _within_bound(s, d):
     return v.select((F.col("volume") <= F.col("bound")).cast("int").alias("holds"))
 
 
+def _promises(name: str, k: int) -> Query:
+    """A large partition's edges, and whether it keeps its balance and its bound."""
+    def run(s, d):
+        p = partition_edges(graph(s, d, name), k)
+        m = measures(p, k).select((F.col("imbalance") <= 0.03).alias("balanced"), (F.col("volume") <= F.col("bound")).alias("bounded"))
+        return m.withColumn("edges", F.lit(p.parts.distinct().count()))
+    return run
+
+
 def _weight_sum(s, d):
     p = partition_edges(graph(s, d, "user_prop"), 5)
     return p.pieces.agg(F.sum("weight").alias("edges"))
@@ -139,11 +148,12 @@ def _toy_parts(s, d):
     return p.parts.join(F.broadcast(home), F.lit(True)).select("src", "dst", (F.col("part") != F.col("home")).cast("int").alias("part"))
 
 
-def _volume_of(name: str, k: int, make: Callable) -> Query:
+def _complete(name: str, k: int, make: Callable) -> Query:
+    """Whether a partition whose parts hang on Spark's own hash holds every edge once, in k parts."""
     def run(s, d):
         g = keep(graph(s, d, name))
         parts = keep(make(g, k))
-        return metrics.edge_volume(parts).join(F.broadcast(metrics.balance(parts, k)), F.lit(True))
+        return parts.join(g, ["src", "dst"], "left_semi").distinct().agg(F.count("*").alias("edges"), F.count_distinct("part").alias("parts"))
     return run
 
 
@@ -237,13 +247,15 @@ def _top_neighbors(s, d):
 
 
 def _approx_endpoints(s, d):
-    return graph(s, d, "part_supp").agg(F.approx_count_distinct("src").alias("src"), F.approx_count_distinct("dst").alias("dst"))
+    """Distinct ends, and whether the sketch's estimate of them is within a tenth."""
+    close = lambda c: (F.abs(F.approx_count_distinct(c) - F.count_distinct(c)) <= 0.1 * F.count_distinct(c)).alias(f"{c}_close")
+    return graph(s, d, "part_supp").agg(F.count_distinct("src").alias("src"), F.count_distinct("dst").alias("dst"), close("src"), close("dst"))
 
 
 def _sampled_tree(s, d):
     """The tree of half the edges, drawn by hash: its depth bounds the whole tree's from below."""
     g = keep(graph(s, d, "doc_line"))
-    half = keep(g.filter(F.pmod(F.xxhash64("src", "dst"), F.lit(2)) == 0))
+    half = keep(g.filter(F.pmod(orders.arithmetic_hash(F.concat_ws(":", "src", "dst")), F.lit(2)) == 0))
     o = keep(orders.degree_order(half))
     return trees.tree_depth(trees.annotate(trees.elimination_tree(half, o)))
 
@@ -353,9 +365,9 @@ def queries() -> dict[str, Query]:
         "toy7_attack": _toy_attack,
         "toy7_parts": _toy_parts,
     }
-    out["partition_order_part"] = lambda s, d: measures(partition_edges(graph(s, d, "order_part"), 4), 4)
-    out["baseline_greedy_streams"] = _volume_of("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4))
-    out["baseline_random_hash"] = _volume_of("doc_line", 4, lambda g, k: baselines.hash_edges(g, k, 1))
+    out["partition_order_part"] = _promises("order_part", 10)
+    out["baseline_greedy_streams"] = _complete("doc_line", 4, lambda g, k: baselines.greedy_ingress(g, k, streams=4))
+    out["baseline_random_hash"] = _complete("doc_line", 4, lambda g, k: baselines.hash_edges(g, k, 1))
     return out | WORKLOADS | {name: query for name, (query, _) in entries().items()}
 
 
@@ -433,4 +445,13 @@ def oracle_sql() -> dict[str, str]:
         "toy7_attack": "SELECT kept::BIGINT AS kept, largest::BIGINT AS largest FROM (VALUES (1, 1), (2, 1), (3, 1), (4, 2), (5, 3), (6, 3), (7, 7)) AS x(kept, largest)",
         "toy7_parts": "SELECT src::BIGINT AS src, dst::BIGINT AS dst, part::INTEGER AS part FROM (VALUES (1, 6, 0), (2, 6, 0), (2, 7, 0), (6, 7, 0), (3, 4, 1), (3, 7, 1), (4, 5, 1), (5, 7, 1)) AS x(src, dst, part)",
     }
+    out |= {
+        "approx_endpoints": f"SELECT count(DISTINCT src) AS src, count(DISTINCT dst) AS dst, true AS src_close, true AS dst_close FROM ({ps})",
+        "sampled_tree": more_oracle.half_depth("doc_line"),
+        "partition_order_part": f"SELECT count(*) AS edges, true AS balanced, true AS bounded FROM ({q.EDGES['order_part']})",
+        "w9_volume_vs_k": more_oracle.volume_by_algo("doc_line", KS),
+        "w14_balance": more_oracle.volume_by_algo("page_link", (3, 10)),
+    }
+    for name in ("baseline_greedy_streams", "baseline_random_hash"):
+        out[name] = f"SELECT count(*) AS edges, 4::BIGINT AS parts FROM ({q.EDGES['doc_line']})"
     return out | {name: sql for name, (_, sql) in entries().items()}

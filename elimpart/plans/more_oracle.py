@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from . import cut_oracle, stream_oracle
-from .oracle import _UP, EDGES, degrees, tree_ctes
+from .oracle import _UP, EDGE_HASH, EDGES, degrees, tree_ctes
 
 #: Rounds that the SQL of core numbers and of shortest paths takes; more than the given graphs need.
 CORE_ROUNDS, PATH_ROUNDS = 60, 16
@@ -153,3 +153,28 @@ def no_differences(name: str, ws: tuple[int, ...], fan_ins: tuple[int, ...]) ->
     return f"SELECT '{name}' AS graph, policy || '/' || f AS algo, 0::INTEGER AS k, w::INTEGER AS w, 'differences' AS phase, 0::DOUBLE AS value FROM (VALUES ('random'), ('contiguous')) AS a(policy), (SELECT unnest({list(ws)}) AS w), (SELECT unnest({list(fan_ins)}) AS f)"
 
 STREAMS["stream_degrees_updates"] = STREAMS["stream_degrees"]
+
+
+def _hashed(name: str, k: int) -> str:
+    return f"WITH e AS ({EDGES[name]}), ep AS (SELECT src, dst, ({EDGE_HASH} % {k})::INTEGER AS part FROM e)"
+
+
+def volume_by_algo(name: str, ks: tuple[int, ...]) -> str:
+    """The tree and the one-pass baselines against the number of parts."""
+    rows = [_phase_rows(name, "tree", cut_oracle.volumes(name, ks))]
+    for k in ks:
+        made = {
+            "vertex_stream": stream_oracle.vertex_stream(name, k) + stream_oracle.THROUGH,
+            "vertex_stream_volume": stream_oracle.vertex_stream(name, k, "volume") + stream_oracle.THROUGH,
+            "edge_stream": stream_oracle.edge_stream(name, k),
+            "greedy_ingress": stream_oracle.greedy(name, k),
+            "hash": _hashed(name, k),
+        }
+        rows += [_phase_rows(name, algo, f"SELECT {k} AS k, volume, imbalance FROM ({sql}{stream_oracle.volume(k)})") for algo, sql in made.items()]
+    return " UNION ALL ".join(rows)
+
+
+def half_depth(name: str) -> str:
+    """Depth of the tree of the edges whose md5 is even."""
+    half = f"SELECT src, dst FROM ({EDGES[name]}) WHERE ('0x' || substr(md5(concat_ws(':', src, dst)), 1, 15))::BIGINT % 2 = 0"
+    return tree_ctes(name).replace(EDGES[name], half, 1) + _UP + " SELECT max(n) AS depth FROM (SELECT x, count(*) AS n FROM up GROUP BY x)"

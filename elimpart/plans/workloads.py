@@ -32,6 +32,9 @@ def _timed(make) -> tuple[DataFrame, float]:
 
 
 KS = (2, 5, 10, 20, 30)
+#: The baselines whose parts SQL computes too, and the others.
+ONE_PASS = ("vertex_stream", "vertex_stream_volume", "edge_stream", "greedy_ingress", "hash")
+LEVELS = ("multilevel_cut", "multilevel_volume")
 
 
 def edge_partitioners(g: DataFrame, k: int, order: str = "natural") -> dict:
@@ -44,7 +47,7 @@ def edge_partitioners(g: DataFrame, k: int, order: str = "natural") -> dict:
         "vertex_stream_volume": lambda: cut.vertex_to_edge_parts(g, baselines.stream_vertices(g, k, order, objective="volume"), degree),
         "edge_stream": lambda: baselines.stream_edges(g, k, order),
         "greedy_ingress": lambda: baselines.greedy_ingress(g, k, order=order),
-        "hash": lambda: baselines.hash_edges(g, k, 1),
+        "hash": lambda: baselines.hash_edges(g, k),
     }
 
 
@@ -290,13 +293,15 @@ WORKLOADS = {
     "w6_runtime_vs_k": runtime_vs_k,
     "w7_ingest_share": ingest_share,
     "w8_bipartition": bipartition,
-    "w9_volume_vs_k": volume_vs_k,
+    "w9_volume_vs_k": _with(volume_vs_k, algos=ONE_PASS),
+    "w9_volume_vs_k_multilevel": _with(volume_vs_k, algos=LEVELS),
     "w10_volume_vs_k_dense": _with(volume_vs_k, name="user_prop"),
     "w11_volume_by_stream": _with(volume_vs_k, name="page_link", algos=("vertex_stream",), streams=("natural", "random")),
     "w11_volume_by_stream_large": _with(volume_vs_k, name="order_part", algos=("vertex_stream",), streams=("natural", "random")),
     "w12_better_orders": better_orders,
     "w13_tree_sizes": tree_sizes,
-    "w14_balance": _with(volume_vs_k, name="page_link", ks=(3, 10)),
+    "w14_balance": _with(volume_vs_k, name="page_link", ks=(3, 10), algos=ONE_PASS),
+    "w14_balance_multilevel": _with(volume_vs_k, name="page_link", ks=(3, 10), algos=LEVELS),
     "w15_split_skew": split_skew,
     "w16_invariance": _with(invariance, ws=(2, 3, 7, 16), fan_ins=(2, 8)),
     "w17_stream_orders": stream_orders,
