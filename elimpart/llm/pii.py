@@ -92,7 +92,7 @@ KINDS = (
     Kind("phone", r"\+[0-9][ ().0-9-]+[0-9]", _phone_ok, lambda t: t.contains("+"), 0.6, "phone|tel|call|mobile"),
     Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}(?![A-Za-z0-9])", _iban_ok, lambda t: t.rlike("[A-Z]{2}[0-9]{2} ?[A-Z0-9]"), 0.8, "iban|account|bank", False),
     Kind("ssn", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", _always, lambda t: t.rlike("[0-9]{3}-[0-9]{2}-[0-9]{4}"), 0.5, "ssn|social|security", False),
-    Kind("secret", r"(?<![A-Za-z0-9_])[A-Za-z0-9_]{24,128}+(?![A-Za-z0-9_])", _secret_ok, lambda t: t.rlike("(?i)token|secret|passw|api[_ -]?key|bearer|credential"), 0.5, "token|secret|passw|api[_ -]?key|bearer|credential", False),
+    Kind("secret", r"(?<![A-Za-z0-9_])[A-Za-z0-9_]{24,128}+(?![A-Za-z0-9_])", _secret_ok, lambda t: t.rlike("[0-9][A-Za-z_]|[A-Za-z_][0-9]") & t.rlike("(?i)token|secret|passw|api[_ -]?key|bearer|credential"), 0.5, "token|secret|passw|api[_ -]?key|bearer|credential", False),
 )
 
 SPAN = "struct<kind:string,start:int,end:int,score:double>"
